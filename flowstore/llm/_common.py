@@ -5,6 +5,9 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import numpy as np
+import pyarrow as pa
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -49,3 +52,26 @@ def join_small(df: DataFrame, small: DataFrame, on: Column, rows: int, key: Colu
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
+
+
+def groups_of(batches, keys: int):
+    """From record batches sorted by their first ``keys`` columns: (key, table) for each group, one group in memory at a
+    time.  Only for groups whose size is bounded by construction."""
+    held, held_key = [], None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        columns = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(keys)]
+        change = np.zeros(batch.num_rows, dtype=bool)
+        for c in columns:
+            change[1:] |= c[1:] != c[:-1]
+        edges = [0, *np.flatnonzero(change).tolist(), batch.num_rows]
+        for a, b in zip(edges, edges[1:]):
+            key = tuple(c[a].item() for c in columns)
+            if held and key != held_key:
+                yield held_key, pa.Table.from_batches(held)
+                held = []
+            held_key = key
+            held.append(batch.slice(a, b - a))
+    if held:
+        yield held_key, pa.Table.from_batches(held)
