@@ -149,7 +149,7 @@ def shingles(words: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarr
     for m in range(1, SHINGLE):
         for r in np.flatnonzero(count == m):
             b = begin[r]
-            out[b] = np.sum(words[b : b + m] * POSITION[:m], dtype=np.uint64) + SHORT[m]
+            out[b : b + 1] = np.sum(words[b : b + m] * POSITION[:m], keepdims=True, dtype=np.uint64) + SHORT[m : m + 1]
             valid[b] = True
     return mix(out[valid]), number
 

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import langid, mixing
+from . import langid, mixing, neardup
 from ._common import documents
 
 
@@ -50,9 +50,36 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify(documents(spark, sf_dir))
 
 
+def op6_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(documents(spark, sf_dir))
+
+
+OP6_SQL = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS words
+  FROM documents),
+s AS (
+  SELECT doc_id, list_distinct(CASE WHEN len(words) >= 5
+           THEN list_transform(range(1, len(words) - 3), lambda i: array_to_string(words[i:i + 4], ' '))
+           WHEN len(words) > 0 THEN [array_to_string(words, ' ')] ELSE [] END) AS sh
+  FROM w),
+c AS (SELECT list_sort(sh) AS key, min(doc_id) AS rep, len(sh) AS n FROM s WHERE len(sh) > 0 GROUP BY list_sort(sh), len(sh)),
+e AS (SELECT rep, n, unnest(key) AS g FROM c),
+p AS (
+  SELECT a.rep AS a, b.rep AS b FROM e a JOIN e b ON a.g = b.g AND a.rep < b.rep AND 100 * least(a.n, b.n) >= 75 * greatest(a.n, b.n)
+  GROUP BY a.rep, b.rep, a.n, b.n HAVING 100 * count(*) >= 75 * (a.n + b.n - count(*))),
+l AS (SELECT a, b FROM p UNION ALL SELECT b, a FROM p),
+r AS (SELECT rep AS node, rep AS root FROM c UNION SELECT l.b, r.root FROM r JOIN l ON r.node = l.a),
+k AS (SELECT node, min(root) AS comp FROM r GROUP BY node),
+m AS (SELECT s.doc_id, len(s.sh)::BIGINT AS n_shingles, coalesce(k.comp, s.doc_id) AS component_id
+      FROM s LEFT JOIN c ON len(s.sh) > 0 AND list_sort(s.sh) = c.key LEFT JOIN k ON c.rep = k.node)
+SELECT doc_id, n_shingles, component_id, doc_id = component_id AS kept FROM m
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_mix_sources": op1_mix_sources, "op5_language_id": op5_language_id}
+    return {"op1_mix_sources": op1_mix_sources, "op5_language_id": op5_language_id, "op6_near_duplicates": op6_near_duplicates}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_mix_sources": OP1_SQL}
+    return {"op1_mix_sources": OP1_SQL, "op6_near_duplicates": OP6_SQL}
