@@ -7,10 +7,13 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import map_arrow
+
 #: A frame may be broadcast only if its counted rows are at most this many (narrow rows of tens of bytes: a few MB).
 BROADCAST_ROWS = 200_000
 
@@ -75,3 +78,30 @@ def groups_of(batches, keys: int):
             held.append(batch.slice(a, b - a))
     if held:
         yield held_key, pa.Table.from_batches(held)
+
+
+def map_text(docs: DataFrame, transform) -> DataFrame:
+    """``docs`` with its texts rewritten or rows left out, other columns untouched whatever their names.
+
+    ``transform`` takes the Arrow column of texts and returns (new column or None, boolean mask of rows to keep or None);
+    ``n_chars``, if there, follows a text that changed.
+    """
+    names = docs.columns
+    at, size = names.index("text"), names.index("n_chars") if "n_chars" in names else None
+    rows = docs.toDF(*[f"c{i}" for i in range(len(names))])
+
+    def run(batches):
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            text, keep = transform(batch.column(at))
+            columns = list(batch.columns)
+            if text is not None:
+                changed = pc.not_equal(pc.fill_null(columns[at], ""), pc.fill_null(text, ""))
+                columns[at] = text
+                if size is not None:
+                    columns[size] = pc.if_else(changed, pc.utf8_length(text).cast(columns[size].type), columns[size])
+            out = pa.RecordBatch.from_arrays(columns, batch.schema.names)
+            yield out if keep is None else out.filter(pa.array(keep))
+
+    return map_arrow(rows, run, rows.schema).toDF(*names)

@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..session import map_arrow
-from ._common import materialise
+from ._common import map_text, materialise
 from ._text import buffers, groups
 
 ORDERS = (1, 2, 3, 4)
@@ -259,8 +259,10 @@ def identify(docs: DataFrame, folds: int = 4, held: int = 2, **parameters) -> Da
 def accepted(docs: DataFrame, least: float = 0.5, **parameters) -> DataFrame:
     """The rows of ``docs`` whose language is recognised: not ``und`` and a calibrated score of ``least`` or more."""
     model = fit(docs.filter(bucket(F.col("doc_id"), 4) != 2), **parameters)
-    rows = docs.select("*").toDF(*[f"c{i}" for i in range(len(docs.columns))])
-    schema = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", lang_pred string, score double"
-    out = map_arrow(rows, _predictor(model, docs.columns.index("text"), list(range(len(docs.columns)))), schema)
-    out = out.filter((F.col("lang_pred") != "und") & (F.col("score") >= least))
-    return out.select(*[F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns)])
+    predict = _predictor(model, 0, [])
+
+    def keep(texts: pa.Array):
+        out = next(predict(iter([pa.RecordBatch.from_arrays([texts], ["text"])])))
+        return None, (out.column(1).to_numpy() >= least) & (out.column(0).to_numpy(zero_copy_only=False) != "und")
+
+    return map_text(docs, keep)

@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import langid, mixing, neardup
+from . import decontam, langid, mixing, neardup
 from ._common import documents
 
 
@@ -77,9 +78,39 @@ SELECT doc_id, n_shingles, component_id, doc_id = component_id AS kept FROM m
 """
 
 
+def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    hits = decontam.scan(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    names = F.sha2(F.array_join(F.array_sort("items"), ",").cast("binary"), 256)
+    return hits.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), names.alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
+
+
+OP10_SQL = r"""
+WITH w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS words
+  FROM documents),
+b AS (
+  SELECT DISTINCT item_id::VARCHAR AS item_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS words
+  FROM benchmark),
+win AS (
+  SELECT item_id, least(10, len(words)) AS size, array_to_string(words[i:i + least(10, len(words)) - 1], ' ') AS win
+  FROM (SELECT item_id, words, unnest(range(1, len(words) - least(10, len(words)) + 2)) AS i FROM b WHERE len(words) > 0)),
+sizes AS (SELECT DISTINCT size FROM win),
+pos AS (
+  SELECT doc_id, i, size, array_to_string(words[i:i + size - 1], ' ') AS win
+  FROM (SELECT doc_id, words, size, unnest(range(1, len(words) - size + 2)) AS i FROM w, sizes)),
+hit AS (SELECT pos.doc_id, pos.i, pos.size, win.item_id FROM pos JOIN win ON pos.win = win.win AND pos.size = win.size),
+hw AS (SELECT DISTINCT doc_id, unnest(range(i, i + size)) AS word FROM hit),
+nh AS (SELECT doc_id, count(*) AS n_hit FROM hw GROUP BY doc_id),
+it AS (SELECT doc_id, count(DISTINCT item_id) AS n_items, string_agg(DISTINCT item_id, ',' ORDER BY item_id) AS ids FROM hit GROUP BY doc_id)
+SELECT w.doc_id, len(w.words)::BIGINT AS n_words, coalesce(nh.n_hit, 0)::BIGINT AS n_hit, coalesce(it.n_items, 0)::BIGINT AS n_items,
+       sha256(coalesce(it.ids, '')) AS items_sha256, coalesce(nh.n_hit, 0) > 0 AS contaminated
+FROM w LEFT JOIN nh USING (doc_id) LEFT JOIN it USING (doc_id)
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_mix_sources": op1_mix_sources, "op5_language_id": op5_language_id, "op6_near_duplicates": op6_near_duplicates}
+    return {"op1_mix_sources": op1_mix_sources, "op5_language_id": op5_language_id, "op6_near_duplicates": op6_near_duplicates, "op10_decontaminate": op10_decontaminate}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_mix_sources": OP1_SQL, "op6_near_duplicates": OP6_SQL}
+    return {"op1_mix_sources": OP1_SQL, "op6_near_duplicates": OP6_SQL, "op10_decontaminate": OP10_SQL}
