@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, langid, mixing, neardup, pii
+from . import decontam, fingerprints, langid, mixing, neardup, pii
 from ._common import documents
 
 
@@ -47,6 +47,10 @@ FROM x
 """
 
 
+def op2_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.edited_pairs(documents(spark, sf_dir))
+
+
 def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.scan(documents(spark, sf_dir))
 
@@ -113,7 +117,7 @@ FROM w LEFT JOIN nh USING (doc_id) LEFT JOIN it USING (doc_id)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_mix_sources": op1_mix_sources, "op3_personal_data": op3_personal_data, "op5_language_id": op5_language_id, "op6_near_duplicates": op6_near_duplicates, "op10_decontaminate": op10_decontaminate}
+    return {"op1_mix_sources": op1_mix_sources, "op2_fingerprints": op2_fingerprints, "op3_personal_data": op3_personal_data, "op5_language_id": op5_language_id, "op6_near_duplicates": op6_near_duplicates, "op10_decontaminate": op10_decontaminate}
 
 
 def oracle_sql() -> dict[str, str]:
