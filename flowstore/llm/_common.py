@@ -105,3 +105,15 @@ def map_text(docs: DataFrame, transform) -> DataFrame:
             yield out if keep is None else out.filter(pa.array(keep))
 
     return map_arrow(rows, run, rows.schema).toDF(*names)
+
+
+def join_by_key(left: DataFrame, table: DataFrame, key: str, weight: str) -> DataFrame:
+    """Inner join of ``left`` with a table of one row a key, where ``weight`` counts the rows of ``left`` with the key.
+
+    Keys with at least 1/1024 of all rows are 1024 at most: they are broadcast, and their rows stay where they are.  The
+    others go through a shuffle join, in which no key holds more than that share.
+    """
+    total = table.agg(F.sum(weight)).first()[0] or 0
+    hot = F.col(weight) * 1024 >= F.lit(total)
+    heavy, rest = table.filter(hot).drop(weight), table.filter(~hot).drop(weight)
+    return left.join(F.broadcast(heavy), key).unionByName(left.join(F.broadcast(heavy.select(key)), key, "left_anti").join(rest, key))

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, fingerprints, langid, mixing, neardup, pii
+from . import decontam, fingerprints, langid, mixing, neardup, pii, secrets, tokens
 from ._common import documents
 
 
@@ -55,6 +55,11 @@ def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.scan(documents(spark, sf_dir))
 
 
+def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    spans = F.array_join(F.transform("found", lambda x: F.concat_ws(":", x["kind"], x["start"].cast("string"), x["end"].cast("string"))), ",")
+    return secrets.scan(documents(spark, sf_dir)).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", spans.alias("spans"), "n_live", "n_copied")
+
+
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify(documents(spark, sf_dir))
 
@@ -86,6 +91,10 @@ SELECT doc_id, n_shingles, component_id, doc_id = component_id AS kept FROM m
 """
 
 
+def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokens.count_tokens(documents(spark, sf_dir))
+
+
 def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     hits = decontam.scan(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
     names = F.sha2(F.array_join(F.array_sort("items"), ",").cast("binary"), 256)
@@ -116,8 +125,14 @@ FROM w LEFT JOIN nh USING (doc_id) LEFT JOIN it USING (doc_id)
 """
 
 
+OPERATORS = (
+    op1_mix_sources, op2_fingerprints, op3_personal_data, op4_secret_scan, op5_language_id,
+    op6_near_duplicates, op7_token_counts, op10_decontaminate,
+)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_mix_sources": op1_mix_sources, "op2_fingerprints": op2_fingerprints, "op3_personal_data": op3_personal_data, "op5_language_id": op5_language_id, "op6_near_duplicates": op6_near_duplicates, "op10_decontaminate": op10_decontaminate}
+    return {f.__name__: f for f in OPERATORS}
 
 
 def oracle_sql() -> dict[str, str]:
