@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, fingerprints, langid, mixing, neardup, pii, secrets, tokens
+from . import decontam, fingerprints, langid, mixing, neardup, pii, secrets, suffix_dedup, tokens
 from ._common import documents
 
 
@@ -95,6 +95,10 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.count_tokens(documents(spark, sf_dir))
 
 
+def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.deduplicate(documents(spark, sf_dir))
+
+
 def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     hits = decontam.scan(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
     names = F.sha2(F.array_join(F.array_sort("items"), ",").cast("binary"), 256)
@@ -127,7 +131,7 @@ FROM w LEFT JOIN nh USING (doc_id) LEFT JOIN it USING (doc_id)
 
 OPERATORS = (
     op1_mix_sources, op2_fingerprints, op3_personal_data, op4_secret_scan, op5_language_id,
-    op6_near_duplicates, op7_token_counts, op10_decontaminate,
+    op6_near_duplicates, op7_token_counts, op9_substring_dedup, op10_decontaminate,
 )
 
 
