@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, fingerprints, langid, mixing, neardup, pii, secrets, suffix_dedup, tokens
+from . import decontam, fingerprints, langid, mixing, neardup, ngram_lm, pii, secrets, suffix_dedup, tokens
 from ._common import documents
 
 
@@ -95,6 +95,10 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.count_tokens(documents(spark, sf_dir))
 
 
+def op8_lm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_lm.score_texts(documents(spark, sf_dir))
+
+
 def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.deduplicate(documents(spark, sf_dir))
 
@@ -131,7 +135,7 @@ FROM w LEFT JOIN nh USING (doc_id) LEFT JOIN it USING (doc_id)
 
 OPERATORS = (
     op1_mix_sources, op2_fingerprints, op3_personal_data, op4_secret_scan, op5_language_id,
-    op6_near_duplicates, op7_token_counts, op9_substring_dedup, op10_decontaminate,
+    op6_near_duplicates, op7_token_counts, op8_lm_scores, op9_substring_dedup, op10_decontaminate,
 )
 
 
