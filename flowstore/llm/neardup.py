@@ -12,11 +12,13 @@ Plan, all tables, nothing on the driver but counts and convergence tests:
 3. Every node links its members to its smallest member, after a check of the full sets.  Copies of one text so become a
    star of M - 1 edges, not M^2 pairs.
 4. What is left are pairs in one node but in different components.  Nodes of at most LEAF members are compared
-   exhaustively on their minwise tokens (vectorised, inside a task); larger ones branch again on BRANCH further tokens
-   (a pair is lost with probability 0.25^6), and at MAX_DEPTH are cut in blocks compared pair by pair, which is exact
-   whatever the size.  A large node with one dominant component compares only the others with it, in blocks.
-   A pair goes on if KEEP_AGREE of 64 tokens agree (0.5; a pair at 0.75 fails that with probability 2e-6) and sizes
-   allow 0.75.  First each member's best partners are checked on full sets; then, for what is still apart, all.
+   exhaustively; larger ones branch again on BRANCH further tokens (a pair is lost with probability 0.25^6), and a node
+   that branching doesn't halve, or that is still large at MAX_DEPTH, is cut in blocks compared pair by pair, which is
+   exact whatever the size.  A large node with one dominant component compares only the others with it, in blocks.
+   The comparison has two parts, both vectorised inside a task: minwise tokens tell which members have a partner in
+   another component at all (KEEP_AGREE of 64 tokens agree, 0.5; a pair at 0.75 fails that with probability 2e-6, and
+   sizes must allow 0.75); for those the full sets meet, through an inverted index of the node, and what is emitted is a
+   spanning forest of the exact links, never the pairs.
 5. Components by alternating large-star and small-star steps on tables in the shared folder.
 
 Skew: a root node may hold a third of all rows: its pivot comes from a partial aggregate, the joins back are plain
@@ -36,17 +38,16 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..session import map_arrow
-from ._common import groups_of, materialise
+from ._common import BROADCAST_ROWS, groups_of, materialise
 from ._text import _odd, buffers, distinct_rows, mix, shingles, texts_words
 
 TOKENS = 64
 TREES = 12
 BRANCH = 6
-LEAF = 1000
+LEAF = 2500
 MAX_DEPTH = 3
 CHUNK = 2000
 KEEP_AGREE = TOKENS // 2
-FIRST_PARTNERS = 8
 NEED, OF = 75, 100
 FACTORS = _odd(61, TOKENS)
 DIGEST = _odd(62, 4)
@@ -113,7 +114,7 @@ def _roots(batches):
 
 
 def _children(depth: int):
-    """Members of large nodes (node, rep, comp, n, tokens) dealt to their children by BRANCH further tokens."""
+    """Members of large nodes (node, rep, comp, m, tokens) dealt to their children by BRANCH further tokens."""
     first = TREES + BRANCH * depth
 
     def branch(batches):
@@ -121,7 +122,7 @@ def _children(depth: int):
             if batch.num_rows:
                 m, parents = token_matrix(batch.column(4)), batch.column(0).to_numpy().view(np.uint64)
                 for c in range(first, first + BRANCH):
-                    yield pa.RecordBatch.from_arrays([pa.array(node_keys(m, c, parents)), *batch.columns[1:]], batch.schema.names)
+                    yield pa.RecordBatch.from_arrays([pa.array(node_keys(m, c, parents)), *batch.columns[1:4]], ["node", "rep", "comp", "parent"])
 
     return branch
 
@@ -135,29 +136,59 @@ def _plausible(batches):
             yield pa.RecordBatch.from_arrays([*batch.columns[:2]], ["a", "b"]).filter(pa.array((agree >= KEEP_AGREE) & (OF * np.minimum(x, y) >= NEED * np.maximum(x, y))))
 
 
-def _cells(partners: int | None):
-    """Sorted members of cells (cell, part, rep, comp, n, tokens): pairs between components that may be linked; of each
-    member its best ``partners``, or all."""
-
-    def compare(batches):
-        for _, table in groups_of(batches, 2):
-            rep, comp, n = (table.column(i).to_numpy() for i in (2, 3, 4))
-            if len(rep) < 2 or (comp == comp[0]).all():
-                continue
-            m = token_matrix(table.column(5).combine_chunks())
-            left, right = [], []
-            for i in range(len(rep)):
-                other = np.flatnonzero((comp != comp[i]) & (OF * np.minimum(n, n[i]) >= NEED * np.maximum(n, n[i])))
-                agree = (m[other] == m[i]).sum(axis=1)
-                good = agree >= KEEP_AGREE
-                other, agree = other[good], agree[good]
-                if partners and len(other) > partners:
-                    other = other[np.argsort(-agree, kind="stable")[:partners]]
-                left.append(np.minimum(rep[i], rep[other]))
-                right.append(np.maximum(rep[i], rep[other]))
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(left)), pa.array(np.concatenate(right))], ["a", "b"])
-
-    return compare
+def _partnered(batches):
+    """Sorted members of cells (node, part, rep, comp, n, tokens): those with a plausible partner in another component."""
+    for (node, part), table in groups_of(batches, 2):
+        rep, comp, n = (table.column(i).to_numpy() for i in (2, 3, 4))
+        if len(rep) < 2 or (comp == comp[0]).all():
+            continue
+        m = np.ascontiguousarray(token_matrix(table.column(5).combine_chunks()).T)
+        good = np.zeros(len(rep), dtype=bool)
+        for i in range(len(rep)):
+            agree = np.zeros(len(rep), dtype=np.uint8)
+            for k in range(TOKENS):
+                agree += m[k] == m[k, i]
+            mine = (agree >= KEEP_AGREE) & (comp != comp[i]) & (OF * np.minimum(n, n[i]) >= NEED * np.maximum(n, n[i]))
+            if mine.any():
+                good |= mine
+                good[i] = True
+        keep = np.flatnonzero(good)
+        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(keep), node)), pa.array(np.full(len(keep), part)), pa.array(rep[keep]), pa.array(comp[keep])], ["node", "part", "rep", "comp"])
+
+
+def exact_links(sets: list[np.ndarray], comp: np.ndarray) -> list[tuple[int, int]]:
+    """A spanning forest, over the given components, of the links between the sets; intersections are counted through
+    an inverted index."""
+    size = np.array([len(x) for x in sets])
+    values, ids = np.unique(np.concatenate(sets), return_inverse=True)
+    owner = np.repeat(np.arange(len(sets)), size)
+    by_value = np.argsort(ids, kind="stable")
+    posting, begin = owner[by_value], np.concatenate(([0], np.cumsum(np.bincount(ids, minlength=len(values)))))
+    _, label = np.unique(comp, return_inverse=True)
+    label, links, at = label.copy(), [], np.concatenate(([0], np.cumsum(size)))
+    for i in range(len(sets)):
+        own = ids[at[i] : at[i + 1]]
+        count = begin[own + 1] - begin[own]
+        reach = posting[np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count) + np.repeat(begin[own], count)]
+        both = np.bincount(reach, minlength=len(sets))
+        for j in np.flatnonzero((OF * both >= NEED * (size + size[i] - both)) & (label != label[i]) & (both > 0)):
+            if label[j] != label[i]:
+                links.append((i, int(j)))
+                label[label == label[j]] = label[i]
+    return links
+
+
+def _join_exactly(batches):
+    """Sorted (node, part, rep, comp, text): exact links between components of a cell."""
+    for _, table in groups_of(batches, 2):
+        rep, comp = table.column(2).to_numpy(), table.column(3).to_numpy()
+        if (comp == comp[0]).all():
+            continue
+        sets = []
+        for _, _, values, sizes in row_sets(table.column(4).combine_chunks()):
+            sets += np.split(values, np.cumsum(sizes)[:-1])
+        links = exact_links(sets, comp)
+        yield pa.RecordBatch.from_arrays([pa.array([rep[i] for i, _ in links], pa.int64()), pa.array([rep[j] for _, j in links], pa.int64())], ["a", "b"])
 
 
 def _verify(batches):
@@ -188,6 +219,13 @@ def _verify(batches):
         yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], ["a", "b"])
 
 
+def texts_of(docs: DataFrame, ids: DataFrame, label: str) -> DataFrame:
+    """(id, text) of the documents with these ids; if they are few, by a broadcast of the ids, so that no other text moves."""
+    ids = materialise(ids, f"{label}-ids")
+    few = ids.count() <= BROADCAST_ROWS
+    return docs.select(F.col("doc_id").cast("long").alias("id"), "text").join(F.broadcast(ids) if few else ids, "id", "left_semi")
+
+
 def verified(docs: DataFrame, pairs: DataFrame, label: str) -> DataFrame:
     """The pairs (a, b) whose full sets have the similarity."""
     chunks = pairs.groupBy("a").agg(F.ceil(F.count("*") / CHUNK).alias("chunks"))
@@ -196,8 +234,7 @@ def verified(docs: DataFrame, pairs: DataFrame, label: str) -> DataFrame:
     wanted = dealt.select("a", "chunk", F.lit(1).alias("role"), "b", F.col("b").alias("id")).unionByName(
         dealt.select("a", "chunk").distinct().select("a", "chunk", F.lit(0).alias("role"), F.col("a").alias("b"), F.col("a").alias("id"))
     )
-    text = docs.select(F.col("doc_id").cast("long").alias("id"), "text")
-    rows = wanted.join(text, "id").select("a", "chunk", "role", "b", "text")
+    rows = wanted.join(texts_of(docs, wanted.select("id").distinct(), label), "id").select("a", "chunk", "role", "b", "text")
     rows = rows.repartition(F.col("a"), F.col("chunk")).sortWithinPartitions("a", "chunk", "role", "b")
     return materialise(map_arrow(rows, _verify, "a long, b long").distinct(), label)
 
@@ -222,38 +259,36 @@ def components(links: DataFrame, label: str = "components") -> DataFrame:
 
 
 def _cells_of(nodes: DataFrame, reps: DataFrame, comps: DataFrame) -> DataFrame | None:
-    """Cells for exhaustive comparison from root nodes (node, rep); None if no node holds two components."""
-    member = nodes.join(comps, nodes.rep == comps.node_, "left").select("node", "rep", F.coalesce("comp", "rep").alias("comp"))
-    out, current = None, None
+    """Members (node, part, rep, comp) of the cells to compare, from root nodes (node, rep); None if no node holds two
+    components."""
+    columns = ["node", "part", "rep", "comp"]
+    rows = nodes.join(comps, nodes.rep == comps.node_, "left").select("node", "rep", F.coalesce("comp", "rep").alias("comp"), F.lit(1 << 60).alias("parent"))
+    out = None
     for depth in range(MAX_DEPTH + 1):
-        rows = member if current is None else current
         by_comp = rows.groupBy("node", "comp").agg(F.count("*").alias("k"))
         stats = by_comp.groupBy("node").agg(F.sum("k").alias("m"), F.max(F.struct("k", F.col("comp").alias("c"))).alias("top"), F.count("*").alias("comps")).filter("comps > 1")
         stats = stats.select("node", "m", F.col("top.c").alias("main"), (F.col("m") - F.col("top.k")).alias("others"))
-        if current is None:
-            kept = rows.join(stats, "node").join(reps.select("rep", "n", "tokens"), "rep")
-        else:
-            kept = rows.join(stats, "node")
-        kept = materialise(kept.select("node", "rep", "comp", "n", "tokens", "m", "main", "others"), f"nodes-{depth}")
+        kept = materialise(rows.join(stats, "node"), f"nodes-{depth}")
         if kept.isEmpty():
             break
-        columns = ["node", "part", "rep", "comp", "n", "tokens"]
         leaf = kept.filter(F.col("m") <= LEAF).withColumn("part", F.lit(0).cast("long")).select(*columns)
+        large = kept.filter(F.col("m") > LEAF)
+        few = F.col("others") <= LEAF // 2
         blocks = F.ceil((F.col("m") - F.col("others")) / (LEAF // 2)).cast("long")
         every = F.sequence(F.lit(0).cast("long"), blocks - 1)
-        dominated = kept.filter((F.col("m") > LEAF) & (F.col("others") <= LEAF // 2))
-        dominated = dominated.withColumn("part", F.explode(F.when(F.col("comp") == F.col("main"), F.array(F.pmod(F.xxhash64("rep"), blocks))).otherwise(every))).select(*columns)
-        cells = leaf.unionByName(dominated)
-        large = kept.filter((F.col("m") > LEAF) & (F.col("others") > LEAF // 2))
-        if depth == MAX_DEPTH:
-            count = F.ceil(F.col("m") / (LEAF // 2)).cast("long")
-            block = F.pmod(F.xxhash64("rep"), count)
-            pair = F.transform(F.sequence(F.lit(0).cast("long"), count - 1), lambda x: F.least(x, block) * count + F.greatest(x, block))
-            cells = cells.unionByName(large.withColumn("part", F.explode(pair)).select(*columns))
+        part = F.explode(F.when(F.col("comp") == F.col("main"), F.array(F.pmod(F.xxhash64("rep"), blocks))).otherwise(every))
+        cells = leaf.unionByName(large.filter(few).withColumn("part", part).select(*columns))
+        dense = F.lit(True) if depth == MAX_DEPTH else F.col("m") * 2 > F.col("parent")
+        count = F.ceil(F.col("m") / (LEAF // 2)).cast("long")
+        block = F.pmod(F.xxhash64("rep"), count)
+        pair = F.explode(F.transform(F.sequence(F.lit(0).cast("long"), count - 1), lambda x: F.least(x, block) * count + F.greatest(x, block)))
+        cells = cells.unionByName(large.filter(~few & dense).withColumn("part", pair).select(*columns))
         out = cells if out is None else out.unionByName(cells)
+        large = large.filter(~few & ~dense)
         if depth == MAX_DEPTH or large.isEmpty():
             break
-        current = map_arrow(large.select("node", "rep", "comp", "n", "tokens"), _children(depth), "node long, rep long, comp long, n long, tokens binary")
+        tokens = large.join(reps.select("rep", "tokens"), "rep").select("node", "rep", "comp", "m", "tokens")
+        rows = map_arrow(tokens, _children(depth), "node long, rep long, comp long, parent long").distinct()
     return out
 
 
@@ -272,21 +307,17 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     stars = nodes.filter("rep <> pivot").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
     one, two = reps.toDF("a", "n_a", "tokens_a"), reps.toDF("b", "n_b", "tokens_b")
     stars = map_arrow(stars.join(one, "a").join(two, "b").select("a", "b", "tokens_a", "tokens_b", "n_a", "n_b"), _plausible, "a long, b long").distinct()
-    checked = materialise(stars, "stars")
-    links = verified(docs, checked, "links-0").unionByName(by_id)
+    links = verified(docs, materialise(stars, "stars"), "links-0").unionByName(by_id)
     comps = components(links, "c0")
-    for turn, partners in enumerate((FIRST_PARTNERS, None), 1):
-        cells = _cells_of(nodes.select("node", "rep"), reps, comps.withColumnRenamed("node", "node_"))
-        if cells is None:
-            break
-        cells = cells.repartition("node", "part").sortWithinPartitions("node", "part", "rep")
-        pairs = map_arrow(cells, _cells(partners), "a long, b long").distinct().join(checked, ["a", "b"], "left_anti")
-        pairs = materialise(pairs, f"pairs-{turn}")
-        if pairs.isEmpty():
-            break
-        checked = checked.unionByName(pairs)
-        links = links.unionByName(verified(docs, pairs, f"links-{turn}"))
-        comps = components(links, f"c{turn}")
+    cells = _cells_of(nodes.select("node", "rep"), reps, comps.withColumnRenamed("node", "node_"))
+    if cells is not None:
+        members = cells.join(reps, "rep").select("node", "part", "rep", "comp", "n", "tokens").repartition("node", "part").sortWithinPartitions("node", "part")
+        partnered = materialise(map_arrow(members, _partnered, "node long, part long, rep long, comp long").distinct(), "partnered")
+        full = partnered.join(texts_of(docs, partnered.select(F.col("rep").alias("id")).distinct(), "partnered"), F.col("rep") == F.col("id"))
+        full = full.select("node", "part", "rep", "comp", "text").repartition("node", "part").sortWithinPartitions("node", "part")
+        more = materialise(map_arrow(full, _join_exactly, "a long, b long").distinct(), "links-1")
+        if not more.isEmpty():
+            comps = components(links.unionByName(more), "c1")
     named = classes.join(comps, classes.rep == comps.node, "left").select("low", "high", "n", F.coalesce("comp", "rep").alias("component_id"))
     joined = signed.join(named, ["low", "high", "n"], "left")
     component: Column = F.when(F.col("doc_id").isNull(), F.lit(None).cast("long")).otherwise(F.coalesce("component_id", "doc_id"))
