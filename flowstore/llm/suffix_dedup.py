@@ -7,8 +7,8 @@ their anchor at the same offset, so duplicates are found among the suffixes that
 
 1. ``_offer``: every batch sends the 32-bit residues of its anchors' hashes, packed by bucket, once for each block of
    documents; ``_shared`` answers which occur in two documents.  Hits that are false only cost work.
-2. ``_contexts``: every block of documents (a hash of doc_id) sends the surroundings of its shared anchors, 26 bytes
-   before and 50 from the anchor on, once for each distinct surrounding with its smallest and largest doc_id.  So a
+2. ``_contexts``: every block of documents (a hash of doc_id) sends the surroundings of its shared anchors, the bytes of
+   all windows that an anchor stands for, once for each distinct surrounding with its smallest and largest doc_id.  So a
    passage in a third of all documents is one entry a block.  Entries are range-partitioned by the leading 24 bytes of
    the suffix, at splitters from a bounded sample (SAMPLE_DOCS documents).  Equal grams never lie on both sides of a
    splitter, so nothing is left to compare across boundaries.
@@ -17,7 +17,8 @@ their anchor at the same offset, so duplicates are found among the suffixes that
    answers each block with runs of windows that a smaller document has.
 4. ``_remove``: blocks apply the runs to their texts.
 
-Texts are shuffled twice, nothing is collected but splitters.  Block size is BLOCK_BYTES of text whatever the corpus.
+Texts are shuffled twice, packed and compressed by block, as is all else that moves; nothing is collected but splitters.
+Block size is BLOCK_BYTES of text whatever the corpus.
 
 Edge cases: null text counts as empty; texts under 50 bytes keep everything; rows with the same doc_id don't remove
 from each other; null doc_id neither removes nor is removed from; repeated rows give equal results; an empty table
@@ -30,6 +31,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -87,12 +89,61 @@ class Anchors:
         return mix((self.sums[starts + length] - self.sums[starts]) * self.down[starts])
 
     def surroundings(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(hash, bytes before, bytes from the anchor on) of each anchor's surrounding, cut at the text's ends."""
-        before = np.minimum(self.at - self.rows[self.row], LEFT)
-        behind = np.minimum(self.rows[self.row + 1] - self.at, LENGTH)
-        h = self.hash_of(self.at - before, before + behind)
-        shape = ((before * 64 + behind) * 64 + (self.at - self.first)) * 64 + (self.at - self.last)
-        return mix(h + shape.astype(np.uint64) * TAGS[0]), before, behind
+        """(name, most, least) of each anchor's surrounding: a hash of the bytes of its windows, and how many bytes its
+        first and last window hold before it."""
+        most, least = self.at - self.first, self.at - self.last
+        return name_of(self.hash_of(self.first, self.last + LENGTH - self.first), most, least), most, least
+
+
+def name_of(h: np.ndarray, most: np.ndarray, least: np.ndarray) -> np.ndarray:
+    return mix(h + (most * 64 + least).astype(np.uint64) * TAGS[0])
+
+
+def pack(*arrays: np.ndarray) -> bytes:
+    """Arrays of equal length, byte plane by byte plane (matrices row by row), compressed."""
+    n = len(arrays[0])
+    parts = [x.tobytes() if x.ndim == 2 else np.ascontiguousarray(x).view(np.uint8).reshape(n, -1).T.tobytes() for x in arrays]
+    return n.to_bytes(8, "little") + zstandard.ZstdCompressor(level=1).compress(b"".join(parts))
+
+
+def unpack(blob: bytes, *kinds) -> list[np.ndarray]:
+    """The arrays again; a kind is a type, or a number of bytes for the rows of a matrix."""
+    n, data, at, out = int.from_bytes(blob[:8], "little"), zstandard.ZstdDecompressor().decompress(blob[8:]), 0, []
+    for kind in kinds:
+        width = kind if isinstance(kind, int) else np.dtype(kind).itemsize
+        part = np.frombuffer(data, np.uint8, n * width, at)
+        at += n * width
+        out.append(part.reshape(n, width) if isinstance(kind, int) else np.ascontiguousarray(part.reshape(width, n).T).view(kind).reshape(-1))
+    return out
+
+
+def steps(sorted_values: np.ndarray) -> np.ndarray:
+    return np.diff(sorted_values, prepend=sorted_values[:1] * 0)
+
+
+def pack_texts(batches):
+    """(block, doc_id, text) -> (block, packed): the documents of a batch that go to one block."""
+    for batch in batches:
+        block, null = batch.column(0).to_numpy(), batch.column(1).is_null().to_numpy(zero_copy_only=False)
+        ids = batch.column(1).fill_null(0).to_numpy()
+        data, offsets = buffers(batch.column(2))
+        size = np.diff(offsets)
+        order = np.argsort(block, kind="stable")
+        edges = np.flatnonzero(np.concatenate(([True], np.diff(block[order]) != 0, [True]))) if len(order) else []
+        for a, b in zip(edges, edges[1:]):
+            rows = order[a:b]
+            text = b"".join(data[offsets[r] : offsets[r + 1]].tobytes() for r in rows)
+            packed = len(rows).to_bytes(8, "little") + ids[rows].tobytes() + null[rows].tobytes() + size[rows].tobytes() + text
+            blob = pa.array([len(packed).to_bytes(8, "little") + zstandard.ZstdCompressor(level=3).compress(packed)], pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array([int(block[rows[0]])], pa.int32()), blob], ["block", "packed"])
+
+
+def unpack_texts(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(doc_ids, which are null, bytes, offsets)."""
+    raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(blob[8:]), np.uint8)
+    n = int(raw[:8].view(np.uint64)[0])
+    ids, null, size = raw[8 : 8 + 8 * n].view(np.int64), raw[8 + 8 * n : 8 + 9 * n].astype(bool), np.frombuffer(raw[8 + 9 * n : 8 + 17 * n].tobytes(), np.int64)
+    return ids, null, raw[8 + 17 * n :], np.concatenate(([0], np.cumsum(size)))
 
 
 def row_groups(data: np.ndarray, offsets: np.ndarray):
@@ -106,7 +157,7 @@ def bucket_of(h: np.ndarray, buckets: int) -> np.ndarray:
 
 
 def _offer(buckets: int):
-    """(block, doc_id, text) -> (bucket, residues, blocks, several): packed by bucket, a value once for each block."""
+    """(block, doc_id, text) -> (bucket, packed residues, blocks, whether several documents): a value once a block."""
 
     def offer(batches):
         for batch in batches:
@@ -127,26 +178,22 @@ def _offer(buckets: int):
             several = np.bincount(np.cumsum(new) - 1)[np.cumsum(new) - 1] > 1 if len(h) else new
             once = new | np.concatenate(([True], own[1:] != own[:-1])) if len(h) else new
             h, own, several = h[once], own[once].astype(np.uint32), several[once]
-            bucket = bucket_of(h, buckets)
-            order = np.argsort(bucket, kind="stable")
-            h, own, several, bucket = (h[order] & U64(0xFFFFFFFF)).astype(np.uint32), own[order], several[order], bucket[order]
+            bucket, h = bucket_of(h, buckets), (h & U64(0xFFFFFFFF)).astype(np.uint32)
+            order = np.lexsort((h, bucket))
+            h, own, several, bucket = h[order], own[order], several[order], bucket[order]
             edges = np.flatnonzero(np.concatenate(([True], bucket[1:] != bucket[:-1], [True]))) if len(h) else []
             cut = [slice(a, b) for a, b in zip(edges, edges[1:])]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([int(bucket[c.start]) for c in cut], pa.int32()), *(pa.array([x[c].tobytes() for c in cut], pa.binary()) for x in (h, own, several))], ["bucket", "residues", "blocks", "several"]
-            )
+            packed = [pack(steps(h[c]), own[c], several[c]) for c in cut]
+            yield pa.RecordBatch.from_arrays([pa.array([int(bucket[c.start]) for c in cut], pa.int32()), pa.array(packed, pa.binary())], ["bucket", "packed"])
 
     return offer
 
 
-def _cat(column: pa.ChunkedArray, dtype) -> np.ndarray:
-    return np.frombuffer(b"".join(column.to_pylist()), dtype=dtype)
-
-
 def _shared(batches):
-    """Sorted by bucket: the residues that two documents have, as (block, bucket, residues)."""
+    """Sorted by bucket: the residues that two documents have, as (block, bucket, packed)."""
     for (bucket,), table in groups_of(batches, 1):
-        h, own, several = _cat(table.column(1), np.uint32), _cat(table.column(2), np.uint32), _cat(table.column(3), bool)
+        pieces = [unpack(p, np.uint32, np.uint32, bool) for p in table.column(1).to_pylist()]
+        h, own, several = np.concatenate([np.cumsum(p[0], dtype=np.uint32) for p in pieces]), *(np.concatenate([p[k] for p in pieces]) for k in (1, 2))
         order = np.lexsort((own, h))
         h, own, several = h[order], own[order], several[order]
         group = np.cumsum(np.concatenate(([False], h[1:] != h[:-1])))
@@ -157,75 +204,71 @@ def _shared(batches):
         h, own = h[order], own[order]
         edges = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1], [True]))) if len(h) else []
         cut = list(zip(edges, edges[1:]))
-        yield pa.RecordBatch.from_arrays([pa.array([int(own[a]) for a, _ in cut], pa.int32()), pa.array([bucket] * len(cut), pa.int32()), pa.array([h[a:b].tobytes() for a, b in cut], pa.binary())], ["block", "bucket", "residues"])
+        yield pa.RecordBatch.from_arrays([pa.array([int(own[a]) for a, _ in cut], pa.int32()), pa.array([bucket] * len(cut), pa.int32()), pa.array([pack(steps(h[a:b])) for a, b in cut], pa.binary())], ["block", "number", "packed"])
 
 
-def block_parts(batches):
-    """From rows sorted by (block, kind, ...): for each piece of one block and kind in a batch, (block, kind, piece)."""
+def block_rows(batches):
+    """(block, kind, number, packed) of rows sorted by block and kind, then a closing (None, ...)."""
     for batch in batches:
-        if batch.num_rows:
-            block, kind = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            edges = [0, *(np.flatnonzero((np.diff(block) != 0) | (np.diff(kind) != 0)) + 1).tolist(), batch.num_rows]
-            for a, b in zip(edges, edges[1:]):
-                yield int(block[a]), int(kind[a]), batch.slice(a, b - a)
+        yield from zip(*(c.to_pylist() for c in batch.columns))
+    yield None, 0, 0, b""
 
 
-def window_bytes(data: np.ndarray, at: np.ndarray, before: np.ndarray, behind: np.ndarray) -> np.ndarray:
-    """Surroundings as rows of WIDTH bytes, the anchor at LEFT, zeros beyond the text."""
+def window_bytes(data: np.ndarray, at: np.ndarray, most: np.ndarray, least: np.ndarray) -> np.ndarray:
+    """Surroundings as rows of WIDTH bytes, the anchor at LEFT, zeros where no window of the anchor lies."""
     offset = np.arange(WIDTH) - LEFT
-    inside = (offset >= -before[:, None]) & (offset < behind[:, None])
+    inside = (offset >= -most[:, None]) & (offset < LENGTH - least[:, None])
     return np.where(inside, data[np.clip(at[:, None] + offset, 0, max(len(data) - 1, 0))], 0).astype(np.uint8)
 
 
+def distinct_surroundings(parts: list[tuple]) -> tuple:
+    """(name, low, high, most, least, text), one row a name, from pieces of such."""
+    name, low, high, most, least, text = (np.concatenate(x) for x in zip(*parts))
+    order = np.argsort(name, kind="stable")
+    edge = np.flatnonzero(np.concatenate(([True], name[order][1:] != name[order][:-1])))
+    first = order[edge]
+    return name[first], np.minimum.reduceat(low[order], edge), np.maximum.reduceat(high[order], edge), most[first], least[first], text[first]
+
+
 def _contexts(buckets: int, splitters: np.ndarray):
-    """(block, kind, doc_id, text, number, packed): kind 0 holds shared residues, kind 1 the documents.  Emits distinct
-    surroundings of shared anchors by range."""
+    """(block, kind, number, packed): kind 0 holds shared residues, kind 1 documents.  Emits, at the end of a block, its
+    distinct surroundings of shared anchors by range."""
+
+    def emit(block: int, parts: list[tuple]):
+        _, low, high, most, least, text = distinct_surroundings(parts)
+        grams = np.ascontiguousarray(text[:, LEFT : LEFT + GRAM]).view(f"S{GRAM}").reshape(-1)
+        where = np.searchsorted(splitters, grams, side="right")
+        order = np.argsort(where, kind="stable")
+        where = where[order]
+        edges = np.flatnonzero(np.concatenate(([True], where[1:] != where[:-1], [True])))
+        packed = [pack(*(x[order[a:b]] for x in (low, high, most, least, text))) for a, b in zip(edges, edges[1:])]
+        return pa.RecordBatch.from_arrays([pa.array(where[edges[:-1]], pa.int32()), pa.array([block] * len(packed), pa.int32()), pa.array(packed, pa.binary())], ["range", "block", "packed"])
 
     def contexts(batches):
-        current, keys, known = None, [], None
-        for block, kind, part in block_parts(batches):
+        current, keys, known, parts = None, [], None, []
+        for block, kind, number, packed in block_rows(batches):
             if block != current:
-                current, keys, known = block, [], None
+                if parts:
+                    yield emit(current, parts)
+                current, keys, known, parts = block, [], None, []
+            if block is None:
+                break
             if kind == 0:
-                for number, packed in zip(part.column(4).to_pylist(), part.column(5).to_pylist()):
-                    keys.append((U64(number) << U64(32)) | np.frombuffer(packed, np.uint32))
+                keys.append((U64(number) << U64(32)) | np.cumsum(unpack(packed, np.uint32)[0], dtype=np.uint32))
                 continue
             if known is None:
                 known, keys = np.sort(np.concatenate([np.zeros(0, np.uint64), *keys])), []
             if not len(known):
                 continue
-            ids = part.column(2).to_numpy()
-            data, offsets = buffers(part.column(3))
-            found = []
+            ids, _, data, offsets = unpack_texts(packed)
             for i, _, anchors in row_groups(data, offsets):
                 key = (bucket_of(anchors.hash, buckets).astype(np.uint64) << U64(32)) | (anchors.hash & U64(0xFFFFFFFF))
-                hit = known[np.minimum(np.searchsorted(known, key), len(known) - 1)] == key
-                if not hit.any():
-                    continue
-                name, before, behind = anchors.surroundings()
-                name, before, behind, at = name[hit], before[hit], behind[hit], anchors.at[hit]
-                doc = ids[anchors.row[hit] + i]
-                uniq, first, which = np.unique(name, return_index=True, return_inverse=True)
-                low, high = np.full(len(uniq), np.iinfo(np.int64).max), np.full(len(uniq), np.iinfo(np.int64).min)
-                np.minimum.at(low, which, doc)
-                np.maximum.at(high, which, doc)
-                shape = np.stack([before[first], behind[first], (at - anchors.first[hit])[first], (at - anchors.last[hit])[first]], axis=1).astype(np.uint8)
-                found.append((uniq, low, high, shape, window_bytes(anchors.data, at[first], before[first], behind[first])))
-            if not found:
-                continue
-            name, low, high, shape, text = (np.concatenate([f[k] for f in found]) for k in range(5))
-            order = np.argsort(name, kind="stable")
-            edge = np.flatnonzero(np.concatenate(([True], np.diff(name[order].view(np.int64)) != 0)))
-            low, high = np.minimum.reduceat(low[order], edge), np.maximum.reduceat(high[order], edge)
-            name, shape, text = name[order][edge], shape[order][edge], text[order][edge]
-            grams = np.ascontiguousarray(text[:, LEFT : LEFT + GRAM]).view(f"S{GRAM}").reshape(-1)
-            where = np.searchsorted(splitters, grams, side="right")
-            order = np.argsort(where, kind="stable")
-            where = where[order]
-            edges = np.flatnonzero(np.concatenate(([True], where[1:] != where[:-1], [True])))
-            cut = [order[a:b] for a, b in zip(edges, edges[1:])]
-            packed = [pa.array([np.ascontiguousarray(x[c]).tobytes() for c in cut], pa.binary()) for x in (name, low, high, shape, text)]
-            yield pa.RecordBatch.from_arrays([pa.array(where[edges[:-1]], pa.int32()), pa.array([block] * len(cut), pa.int32()), *packed], ["range", "block", "names", "lows", "highs", "shapes", "texts"])
+                hit = np.flatnonzero(known[np.minimum(np.searchsorted(known, key), len(known) - 1)] == key)
+                if len(hit):
+                    name, most, least = (x[hit] for x in anchors.surroundings())
+                    doc = ids[anchors.row[hit] + i]
+                    text = window_bytes(anchors.data, anchors.at[hit], most, least)
+                    parts.append(distinct_surroundings([(name, doc, doc, most.astype(np.uint8), least.astype(np.uint8), text)]))
 
     return contexts
 
@@ -262,9 +305,22 @@ def as_words(rows: np.ndarray) -> np.ndarray:
 CHUNK_ROWS = 60_000
 
 
-def smaller_windows(text: np.ndarray, shape: np.ndarray, low: np.ndarray, gram: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def names_of(text: np.ndarray, most: np.ndarray, least: np.ndarray) -> np.ndarray:
+    """The name of each surrounding, from its bytes."""
+    up, down = powers(WIDTH + 1)
+    out = [np.zeros(0, np.uint64)]
+    for a in range(0, len(text), CHUNK_ROWS):
+        m, n = most[a : a + CHUNK_ROWS].astype(np.int64), least[a : a + CHUNK_ROWS].astype(np.int64)
+        sums = np.zeros((len(m), WIDTH + 1), dtype=np.uint64)
+        np.cumsum(BYTE_CODE[text[a : a + CHUNK_ROWS]] * up[:WIDTH], axis=1, out=sums[:, 1:])
+        row = np.arange(len(m))
+        out.append(name_of(mix((sums[row, LEFT + LENGTH - n] - sums[row, LEFT - m]) * down[LEFT - m]), m, n))
+    return np.concatenate(out)
+
+
+def smaller_windows(text: np.ndarray, most: np.ndarray, least: np.ndarray, low: np.ndarray, gram: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(row, offset of the anchor in the window, smallest document) of every window of the rows of some equal grams."""
-    most, least = shape[:, 2].astype(np.int64), shape[:, 3].astype(np.int64)
+    most, least = most.astype(np.int64), least.astype(np.int64)
     count = most - least + 1
     row = np.repeat(np.arange(len(text)), count)
     lead = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count) + np.repeat(least, count)
@@ -284,11 +340,14 @@ def smaller_windows(text: np.ndarray, shape: np.ndarray, low: np.ndarray, gram:
 def _resolve(batches):
     """Sorted by range: for each block, runs of windows that a smaller document holds: (block, names, leads, documents)."""
     for _, table in groups_of(batches, 1):
-        blocks = np.concatenate([np.full(len(x) // 8, b) for b, x in zip(table.column(1).to_pylist(), table.column(2).to_pylist())])
-        name, low, high = (_cat(table.column(k), t) for k, t in ((2, np.uint64), (3, np.int64), (4, np.int64)))
-        shape, text = _cat(table.column(5), np.uint8).reshape(-1, 4), _cat(table.column(6), np.uint8).reshape(-1, WIDTH)
+        pieces = [unpack(p, np.int64, np.int64, np.uint8, np.uint8, WIDTH) for p in table.column(2).to_pylist()]
+        blocks = np.repeat(table.column(1).to_numpy(), [len(p[0]) for p in pieces])
+        low, high, most_of, least_of, text = (np.concatenate(x) for x in zip(*pieces))
+        del pieces
+        name = names_of(text, most_of, least_of)
         # the suffix from the anchor on, then the bytes before it, nearest first, then the shape
-        words = np.concatenate((as_words(text[:, LEFT:]), as_words(np.ascontiguousarray(text[:, LEFT - 1 :: -1])), as_words(shape)), axis=1)
+        shape = (most_of.astype(np.uint64) << U64(8)) | least_of
+        words = np.concatenate((as_words(text[:, LEFT:]), as_words(np.ascontiguousarray(text[:, LEFT - 1 :: -1])), shape[:, None]), axis=1)
         order, group = multikey_order(words)
         lead_in = words[order, : GRAM // 8]
         gram = np.cumsum(np.concatenate(([False], (lead_in[1:] != lead_in[:-1]).any(axis=1))))
@@ -303,7 +362,7 @@ def _resolve(batches):
         while a < len(first):
             b = int(edges[max(np.searchsorted(edges, a, side="right"), np.searchsorted(edges, a + CHUNK_ROWS, side="right") - 1)])
             rows = class_row[a:b]
-            row, lead, doc = smaller_windows(text[rows], shape[rows], class_low[a:b], class_gram[a:b])
+            row, lead, doc = smaller_windows(text[rows], most_of[rows], least_of[rows], class_low[a:b], class_gram[a:b])
             # runs of equal documents over consecutive windows of a class
             new = np.flatnonzero(np.concatenate(([True], (row[1:] != row[:-1]) | (doc[1:] != doc[:-1]))))
             end = np.concatenate((new[1:], [len(row)])) - 1
@@ -321,8 +380,8 @@ def _resolve(batches):
         block = block[order]
         edges = np.flatnonzero(np.concatenate(([True], block[1:] != block[:-1], [True]))) if len(block) else []
         cut = [order[x:y] for x, y in zip(edges, edges[1:])]
-        data = [np.concatenate((name[c].view(np.uint8), doc[c].view(np.uint8), least[c].astype(np.uint8), most[c].astype(np.uint8))).tobytes() for c in cut]
-        yield pa.RecordBatch.from_arrays([pa.array([int(block[x]) for x in edges[:-1]], pa.int32()), pa.array([len(c) for c in cut], pa.int32()), pa.array(data, pa.binary())], ["block", "number", "packed"])
+        data = [pack(name[c], doc[c], least[c].astype(np.uint8), most[c].astype(np.uint8)) for c in cut]
+        yield pa.RecordBatch.from_arrays([pa.array(block[edges[:-1]] if len(cut) else [], pa.int32()), pa.array([0] * len(cut), pa.int32()), pa.array(data, pa.binary())], ["block", "number", "packed"])
 
 
 def removal_mask(anchors: Anchors, ids: np.ndarray, first: int, table: tuple) -> np.ndarray:
@@ -341,26 +400,26 @@ def removal_mask(anchors: Anchors, ids: np.ndarray, first: int, table: tuple) ->
 
 
 def _remove(batches):
-    """(block, kind, doc_id, text, number, packed): kind 0 holds runs, kind 1 the documents."""
+    """(block, kind, number, packed): kind 0 holds runs, kind 1 documents."""
     current, held, table = None, [], None
-    for block, kind, part in block_parts(batches):
+    for block, kind, _, packed in block_rows(batches):
         if block != current:
             current, held, table = block, [], None
+        if block is None:
+            break
         if kind == 0:
-            held += list(zip(part.column(4).to_pylist(), part.column(5).to_pylist()))
+            held.append(packed)
             continue
         if table is None:
-            pieces = [(np.frombuffer(p, np.uint64, n), np.frombuffer(p, np.int64, n, 8 * n), np.frombuffer(p, np.uint8, n, 16 * n), np.frombuffer(p, np.uint8, n, 17 * n)) for n, p in held]
-            table = tuple(np.concatenate([np.zeros(0, t), *(p[k] for p in pieces)]) for k, t in enumerate((np.uint64, np.int64, np.uint8, np.uint8)))
+            pieces = [unpack(p, np.uint64, np.int64, np.uint8, np.uint8) for p in held]
+            table = [np.concatenate([np.zeros(0, t), *(p[k] for p in pieces)]) for k, t in enumerate((np.uint64, np.int64, np.uint8, np.uint8))]
             order = np.argsort(table[0], kind="stable")
             table, held = tuple(x[order].astype(np.int64) if k > 1 else x[order] for k, x in enumerate(table)), []
-        no_id = part.column(2).is_null().to_numpy(zero_copy_only=False)
-        ids = part.column(2).fill_null(np.iinfo(np.int64).min).to_numpy()
-        ids = np.where(no_id, np.iinfo(np.int64).min, ids)
-        data, offsets = buffers(part.column(3))
+        ids, null, data, offsets = unpack_texts(packed)
+        compare = np.where(null, np.iinfo(np.int64).min, ids)
         size, gone, spans, digest = [], [], [], []
         for i, j, anchors in row_groups(data, offsets):
-            mask = removal_mask(anchors, ids, i, table)
+            mask = removal_mask(anchors, compare, i, table)
             rows = anchors.rows
             rise = mask & ~np.concatenate(([False], mask[:-1]))
             edge = rows[:-1][np.diff(rows) > 0]
@@ -374,7 +433,7 @@ def _remove(batches):
                 if gone[i + r]:
                     own = own[~mask[rows[r] : rows[r + 1]]]
                 digest.append(hashlib.sha256(own.tobytes()).hexdigest())
-        yield pa.RecordBatch.from_arrays([part.column(2), pa.array(size, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.int64()), pa.array(digest)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
+        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64(), mask=null), pa.array(size, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.int64()), pa.array(digest)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
 
 def _sample(batches):
@@ -398,15 +457,14 @@ def deduplicate(docs: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     splitters = np.unique(cuts[np.linspace(0, len(cuts) - 1, ranges + 1).astype(int)[1:-1]]) if len(cuts) else np.zeros(0, f"S{GRAM}")
     placed = rows.withColumn("block", F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("int"))
     with_id = placed.filter("doc_id IS NOT NULL")
-    offered = map_arrow(with_id.select("block", "doc_id", "text"), _offer(blocks), "bucket int, residues binary, blocks binary, several binary")
-    shared = map_arrow(offered.repartition(blocks, "bucket").sortWithinPartitions("bucket"), _shared, "block int, bucket int, residues binary")
+    offered = map_arrow(with_id.select("block", "doc_id", "text"), _offer(blocks), "bucket int, packed binary")
+    shared = map_arrow(offered.repartition(blocks, "bucket").sortWithinPartitions("bucket"), _shared, "block int, number int, packed binary")
 
     def beside(packed: DataFrame, texts: DataFrame) -> DataFrame:
-        texts = texts.select("block", F.lit(1).alias("kind"), "doc_id", "text", F.lit(0).alias("number"), F.lit(None).cast("binary").alias("packed"))
-        both = packed.select("block", F.lit(0).alias("kind"), F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("string").alias("text"), "number", "packed").unionByName(texts)
+        texts = map_arrow(texts.select("block", "doc_id", "text"), pack_texts, "block int, packed binary")
+        both = packed.select("block", F.lit(0).alias("kind"), "number", "packed").unionByName(texts.select("block", F.lit(1).alias("kind"), F.lit(0).alias("number"), "packed"))
         return both.repartition(blocks, "block").sortWithinPartitions("block", "kind")
 
-    schema = "range int, block int, names binary, lows binary, highs binary, shapes binary, texts binary"
-    entries = map_arrow(beside(shared.toDF("block", "number", "packed"), with_id), _contexts(blocks, splitters), schema)
+    entries = map_arrow(beside(shared, with_id), _contexts(blocks, splitters), "range int, block int, packed binary")
     runs = map_arrow(entries.repartition(ranges, "range").sortWithinPartitions("range"), _resolve, "block int, number int, packed binary")
     return map_arrow(beside(runs, placed), _remove, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
