@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
@@ -12,6 +14,9 @@ from pyspark.sql.types import StructType
 
 from ..schema import FIN, RST
 
+#: the process that starts a stateful processor doesn't see shipped packages, so the class travels with the query
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
+
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 FLOW_SCHEMA = "src_ip long, src_port int, dst_ip long, dst_port int, flow_seq int, start_us long, end_us long, n_packets long, n_bytes long, flags int, closed_by string"
 STATE_SCHEMA = "flow_seq int, start_us long, end_us long, n_packets long, n_bytes long, flags int"
