@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 SQL_FUNCTIONS = (
@@ -19,7 +20,7 @@ def register(spark: SparkSession) -> None:
         spark.sql(text)
 
 
-@pandas_udf("binary")
+@pandas_udf(T.BinaryType())
 def bloom_of(values: pd.Series) -> bytes:
     """Grouped aggregate: a filter of 4096 bits with 7 positions a value, by the portable hashes; bit p is bit p % 8 of
     byte p / 8.  A check of the native bitmaps, for groups of bounded size."""
@@ -35,7 +36,7 @@ def bloom_of(values: pd.Series) -> bytes:
     return bytes(bits)
 
 
-@udtf(returnType="seq: bigint, piece: binary")
+@udtf(returnType=T.StructType([T.StructField("seq", T.LongType()), T.StructField("piece", T.BinaryType())]))
 class Segments:
     """A payload cut in segments of ``mss`` bytes."""
 
