@@ -28,7 +28,24 @@ def ship_package(spark: SparkSession) -> None:
     _shipped.add(app)
 
 
+#: Python code gets record batches in pieces of about this many bytes, so that its temporaries stay small
+PIECE_BYTES = 8 << 20
+
+
+def pieces(batches, size: int = PIECE_BYTES):
+    """Batches halved until each holds ``size`` bytes at most, or one row; no bytes are copied."""
+    for batch in batches:
+        stack = [batch]
+        while stack:
+            part = stack.pop()
+            if part.num_rows > 1 and part.nbytes > size:
+                half = part.num_rows // 2
+                stack += [part.slice(half), part.slice(0, half)]
+            else:
+                yield part
+
+
 def map_arrow(df: DataFrame, function, schema: str) -> DataFrame:
-    """``mapInArrow`` with the package at hand on the executors."""
+    """``mapInArrow`` in pieces, with the package at hand on the executors."""
     ship_package(df.sparkSession)
-    return df.mapInArrow(function, schema)
+    return df.mapInArrow(lambda batches: function(pieces(batches)), schema)
