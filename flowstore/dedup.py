@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .layout import cut_chunks
+from .scratch import materialise
 
 
 def content_hash(buffers: DataFrame, granularity: str = "direction", chunk_bytes: int | None = None) -> DataFrame:
@@ -100,18 +101,16 @@ def fifo_fixpoint(hashes: DataFrame, capacity: int, rounds: int = 100) -> tuple[
     w_key = Window.partitionBy("hash", "length").orderBy("seq").rowsBetween(Window.unboundedPreceding, -1)
     rows = hashes.select("seq", "hash", "length", F.floor(F.col("seq") / span).alias("bin"))
     first = Window.partitionBy("hash", "length").orderBy("seq")
-    state = rows.withColumn("miss", F.row_number().over(first) == 1).persist()
+    state = materialise(rows.withColumn("miss", F.row_number().over(first) == 1), "fifo-0")
     for turn in range(1, rounds + 1):
         totals = state.groupBy("bin").agg(F.sum(F.col("miss").cast("long")).alias("n"))
         totals = totals.withColumn("base", F.coalesce(F.sum("n").over(Window.orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("bin", "base")
         ranked = state.join(totals, "bin").withColumn("rank", F.col("base") + F.coalesce(F.sum(F.col("miss").cast("long")).over(w_bin), F.lit(0)))
         last = F.last(F.when(F.col("miss"), F.col("rank")), ignorenulls=True).over(w_key)
-        new = ranked.withColumn("now", last.isNull() | (F.col("rank") - last > capacity)).select("seq", "hash", "length", "bin", "miss", "now").persist()
+        new = ranked.withColumn("now", last.isNull() | (F.col("rank") - last > capacity)).select("seq", "hash", "length", "bin", "miss", "now")
+        new = materialise(new, f"fifo-{turn}")
         changed = new.filter(F.col("miss") != F.col("now")).count()
-        state.unpersist()
-        state = new.select("seq", "hash", "length", "bin", F.col("now").alias("miss")).persist()
-        state.count()
-        new.unpersist()
+        state = new.select("seq", "hash", "length", "bin", F.col("now").alias("miss"))
         if not changed:
             break
     return state.select("seq", "hash", "length", (~F.col("miss")).alias("is_dup")), turn
