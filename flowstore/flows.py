@@ -53,10 +53,8 @@ def reassemble(packets: DataFrame, on_gap: str = "skip", limit: int | None = Non
     rows = packets.filter(F.length("payload") > 0).withColumn("expected", F.coalesce(F.max(end).over(earlier), F.lit(0).cast("long")))
     rows = rows.withColumn("gap", F.col("seq") > F.col("expected")).filter(end > F.col("expected"))
     rows = rows.withColumn("broken", F.max(F.col("gap")).over(Window.partitionBy(*keys).orderBy("seq", *arrival).rowsBetween(Window.unboundedPreceding, 0)))
-    if on_gap == "stop":
-        kept = F.when(~F.col("broken"), F.struct("seq", F.expr("substring(payload, cast(greatest(expected - seq, 0) as int) + 1)").alias("piece")))
-    else:
-        kept = F.struct("seq", F.expr("substring(payload, cast(greatest(expected - seq, 0) as int) + 1)").alias("piece"))
+    piece = F.struct(F.greatest("seq", "expected").alias("at"), F.expr("substring(payload, cast(greatest(expected - seq, 0) as int) + 1)").alias("piece"))
+    kept = F.when(~F.col("broken"), piece) if on_gap == "stop" else piece
     out = rows.groupBy(*keys).agg(F.array_sort(F.collect_list(kept)).alias("pieces"), F.max("gap").alias("holed"))
     joined = F.aggregate("pieces", F.unhex(F.lit("")), lambda acc, x: F.concat(acc, x["piece"]))
     content = joined if limit is None else F.substring(joined, F.lit(1), F.lit(limit))

@@ -109,10 +109,19 @@ def candidate_dumps(store: FlowStore, q: FlowQuery, stages: tuple[str, ...] = ("
     return out
 
 
+def small_candidates(dumps: DataFrame) -> DataFrame | None:
+    """The candidates as a broadcast table if they are at most LITERAL_DUMPS, so that the index is joined where it lies;
+    None if there are none, and then no index is touched.  More candidates stay a frame for a shuffle join."""
+    rows = dumps.limit(LITERAL_DUMPS + 1).collect()
+    if not rows:
+        return None
+    return F.broadcast(dumps.sparkSession.createDataFrame(rows, dumps.schema)) if len(rows) <= LITERAL_DUMPS else dumps
+
+
 def lookup(entries: DataFrame, dumps: DataFrame, q: FlowQuery, mode: str = "group") -> DataFrame:
     """Step 2: (shard, dump_id, ptr) in the index of the candidate dumps whose values lie in all constrained fields.
 
-    ``group`` reads each needed array once and counts fields by pointer, in one shuffle; ``semi`` chains semi-joins;
+    ``group`` reads each needed array once and gathers a bit for each field by pointer, in one shuffle; ``semi`` chains semi-joins;
     ``intersect`` uses set intersection.  All three give the same rows.
     """
     rows = entries.join(dumps, ["shard", "dump_id"], "left_semi")
@@ -121,20 +130,27 @@ def lookup(entries: DataFrame, dumps: DataFrame, q: FlowQuery, mode: str = "grou
         return rows.filter(F.col("field") == TUPLE_FIELDS[0]).select(*key).distinct()
     hit = lambda f: (F.col("field") == f) & F.col("value").between(*fields[f])
     if mode == "group":
-        return rows.filter(reduce(Column.__or__, map(hit, fields))).groupBy(*key).agg(F.count_distinct("field").alias("n")).filter(F.col("n") == len(fields)).select(*key)
+        bit = reduce(lambda c, kf: c.when(F.col("field") == kf[1], F.lit(1 << kf[0])), list(enumerate(fields))[1:], F.when(F.col("field") == next(iter(fields)), F.lit(1)))
+        seen = rows.filter(reduce(Column.__or__, map(hit, fields))).groupBy(*key).agg(F.bit_or(bit).alias("seen"))
+        return seen.filter(F.col("seen") == (1 << len(fields)) - 1).select(*key)
     each = [rows.filter(hit(f)).select(*key).distinct() for f in fields]
     if mode == "semi":
         return reduce(lambda a, b: a.join(b, key, "left_semi"), each)
     return reduce(DataFrame.intersect, each)
 
 
-def search(store: FlowStore, q: FlowQuery, stages: tuple[str, ...] = ("interval", "bloom", "array"), lookup_mode: str = "group", metadata: str = "lazy", include_open: bool = True) -> DataFrame:
+def search(store: FlowStore, q: FlowQuery, stages: tuple[str, ...] = ("interval", "bloom", "array"), lookup_mode: str = "group", metadata: str = "lazy", include_open: bool = True, round_trip: bool = False) -> DataFrame:
     """Flow metadata of the matching flows.
 
     ``stages`` leaves steps out for ablation (without ``array`` the metadata are filtered directly).  ``metadata``:
     ``lazy`` reads metadata only of pointers found; ``eager`` carries them along from the start, as rows of the index.
+    ``round_trip`` brings the candidate dumps to the driver first (see ``small_candidates``), for stores on disk.
     """
     dumps = candidate_dumps(store, q, tuple(s for s in stages if s != "array"))
+    if round_trip:
+        dumps = small_candidates(dumps)
+        if dumps is None:
+            return store.meta.limit(0)
     recheck = q.overlaps("start_ts", "end_ts")
     if "array" not in stages:
         return store.meta.join(dumps, ["shard", "dump_id"], "left_semi").filter(q.matches() & recheck)

@@ -125,6 +125,12 @@ def test_unreadable_predicates(spark, text):
         pktfilter.compile(text)
 
 
+def test_candidates_on_the_driver(store):
+    q = FlowQuery.parse(dst_port="80-443", src_port="1024-9000")
+    ids = lambda **k: {r["flow_id"] for r in query.search(store, q, **k).collect()}
+    assert ids(round_trip=True) == ids() and query.search(store, FlowQuery.parse(src_port=1), round_trip=True).count() == 0
+
+
 def test_needles(spark, sf_dir):
     import datetime as dt
 
@@ -146,7 +152,7 @@ def test_lookup_takes_one_shuffle_and_reads_no_payload(spark, tmp_path, store):
     store.entries.write.partitionBy("shard").parquet(str(tmp_path / "index"))
     entries = spark.read.parquet(str(tmp_path / "index"))
     dumps = spark.createDataFrame([(0, 1), (1, 2)], "shard int, dump_id long")
-    found = query.lookup(entries, dumps, FlowQuery.parse(dst_port="80-443", src_port="1024-9000"))
+    found = query.lookup(entries, query.small_candidates(dumps), FlowQuery.parse(dst_port="80-443", src_port="1024-9000"))
     text = plan(found)
     assert "CartesianProduct" not in text and "PushedFilters" in text and "payload" not in text
     assert sum(line.startswith("(") and ") Exchange" in line for line in text.splitlines()) <= 1
