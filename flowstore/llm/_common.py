@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
-
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -11,21 +9,15 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..scratch import scratch_dir
+from ..scratch import materialise, scratch_dir
 from ..session import map_arrow
 
+__all__ = ["BROADCAST_ROWS", "documents", "groups_of", "join_by_key", "join_small", "map_arrow", "map_text", "materialise", "partitions_for", "scratch_dir"]
+
 #: A frame may be broadcast only if its counted rows are at most this many (narrow rows of tens of bytes: a few MB).
 BROADCAST_ROWS = 200_000
 
 
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` once to the shared folder and read it back: cuts lineage so that a lost executor costs a re-read only."""
-    spark = df.sparkSession
-    path = f"{scratch_dir(spark)}/flowstore-{uuid.uuid4().hex}/{label}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def partitions_for(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -68,6 +68,36 @@ def packed_by_bucket(keys: np.ndarray, counts: np.ndarray, buckets: int) -> pa.R
     )
 
 
+HELD = 3 << 20
+
+
+def counted_up(parts, buckets: int):
+    """Adds up (sorted keys, counts) of pieces within a task, and packs them whenever HELD distinct keys are there."""
+    keys, counts, waiting, size = np.zeros(0, np.uint64), np.zeros(0, np.int64), [], 0
+    for part in parts:
+        waiting.append(part)
+        size += len(part[0])
+        if size >= HELD // 2:
+            keys, counts = _merged([(keys, counts), *waiting])
+            waiting, size = [], 0
+            if len(keys) >= HELD:
+                yield packed_by_bucket(keys, counts, buckets)
+                keys, counts = keys[:0], counts[:0]
+    keys, counts = _merged([(keys, counts), *waiting])
+    if len(keys):
+        yield packed_by_bucket(keys, counts, buckets)
+
+
+def _merged(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    keys, counts = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
+    if not len(keys):
+        return keys, counts
+    order = np.argsort(keys, kind="stable")
+    keys = keys[order]
+    first = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1])))
+    return keys[first], np.add.reduceat(counts[order], first)
+
+
 def unplaned(packed: bytes, kind) -> np.ndarray:
     width = np.dtype(kind).itemsize // 2
     return np.ascontiguousarray(np.frombuffer(packed, np.uint16).reshape(width, -1).T).view(kind).reshape(-1)
@@ -307,12 +337,12 @@ class Trie:
 
 
 def _words(buckets: int):
-    def count(batches):
+    def parts(batches):
         for batch in batches:
             tokens, _ = batch_tokens(batch.column(0))
-            yield packed_by_bucket(*np.unique(tokens, return_counts=True), buckets)
+            yield np.unique(tokens, return_counts=True)
 
-    return count
+    return lambda batches: counted_up(parts(batches), buckets)
 
 
 def preceding(count: np.ndarray) -> np.ndarray:
@@ -321,18 +351,18 @@ def preceding(count: np.ndarray) -> np.ndarray:
 
 
 def _pairs(vocabulary: Vocabulary, buckets: int):
-    def count(batches):
+    def parts(batches):
         for batch in batches:
             tokens, counts = batch_tokens(batch.column(0))
             ids = vocabulary.id_of(vocabulary.find(tokens)).astype(np.uint64)
             two = np.flatnonzero(preceding(counts) >= 1)
-            yield packed_by_bucket(*np.unique((ids[two - 1] << U64(32)) | ids[two], return_counts=True), buckets)
+            yield np.unique((ids[two - 1] << U64(32)) | ids[two], return_counts=True)
 
-    return count
+    return lambda batches: counted_up(parts(batches), buckets)
 
 
 def _triples(vocabulary: Vocabulary, pairs: np.ndarray, buckets: int):
-    def count(batches):
+    def parts(batches):
         for batch in batches:
             tokens, counts = batch_tokens(batch.column(0))
             ids = vocabulary.id_of(vocabulary.find(tokens)).astype(np.uint64)
@@ -344,9 +374,9 @@ def _triples(vocabulary: Vocabulary, pairs: np.ndarray, buckets: int):
             if len(pairs):
                 place[two] = np.where(pairs[at] == key, at, -1)[which]
             three = np.flatnonzero((before >= 2) & (place >= 0) & (np.concatenate(([-1], place[:-1])) >= 0))
-            yield packed_by_bucket(*np.unique((place[three - 1].astype(np.uint64) << U64(32)) | ids[three], return_counts=True), buckets)
+            yield np.unique((place[three - 1].astype(np.uint64) << U64(32)) | ids[three], return_counts=True)
 
-    return count
+    return lambda batches: counted_up(parts(batches), buckets)
 
 
 def train(training: DataFrame, share: float = SHARE) -> dict:
@@ -366,13 +396,13 @@ def train(training: DataFrame, share: float = SHARE) -> dict:
 
 
 def _score(vocabulary: Vocabulary, trie_bytes: bytes, rare_types: int, buckets: int):
-    """Rows of documents (bucket null) and packed questions for rare words (row null)."""
+    """Rows of documents (bucket null), each named by the random number of its piece and its place in it, and packed
+    questions of the piece for rare words (row null)."""
 
     def score(batches):
         trie = Trie.open(trie_bytes)
         spelled = np.log10(rare_types + 1)
         logs = np.log10(vocabulary.counts + 1.0)
-        base_row = int.from_bytes(os.urandom(7), "little") >> 8 << 8
         for batch in batches:
             n = batch.num_rows
             tokens, counts = batch_tokens(batch.column(2))
@@ -383,9 +413,8 @@ def _score(vocabulary: Vocabulary, trie_bytes: bytes, rare_types: int, buckets:
             start = np.cumsum(counts) - counts
             total = lambda x: np.add.reduceat(x, start) if n else np.zeros(0)
             held = total(np.where(known, logs[place] if len(logs) else 0.0, 0.0))
-            rows = base_row + np.arange(n)
-            base_row += n
-            arrays = [pa.array(rows), batch.column(0), batch.column(1), pa.array(counts), pa.array(total(known.astype(np.int64))), pa.array(held), pa.array(total(p))]
+            piece, rows = int.from_bytes(os.urandom(8), "little", signed=True), np.arange(n, dtype=np.int32)
+            arrays = [pa.array(np.full(n, piece)), pa.array(rows), batch.column(0), batch.column(1), pa.array(counts), pa.array(total(known.astype(np.int64))), pa.array(held), pa.array(total(p))]
             none = [pa.nulls(n, pa.int32()), *[pa.nulls(n, pa.binary())] * 3]
             yield pa.RecordBatch.from_arrays([*arrays, *none], SCORED)
             rare = np.flatnonzero(~known)
@@ -402,58 +431,49 @@ def _score(vocabulary: Vocabulary, trie_bytes: bytes, rare_types: int, buckets:
             t, of, times, where = t[order], of[order], times[order], where[order]
             edges = np.flatnonzero(np.concatenate(([True], where[1:] != where[:-1], [True])))
             cut = list(zip(edges, edges[1:]))
-            k = len(cut)
-            asked = [pa.array(where[edges[:-1]], pa.int32()), *(pa.array([x[a:b].tobytes() for a, b in cut], pa.binary()) for x in (rows[of], t, times.astype(np.uint32)))]
-            kinds = (pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
-            yield pa.RecordBatch.from_arrays([*(pa.nulls(k, kind) for kind in kinds), *asked], SCORED)
+            k, kinds = len(cut), (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
+            asked = [pa.array([piece] * k, pa.int64()), pa.nulls(k, pa.int32()), *(pa.nulls(k, kind) for kind in kinds), pa.array(where[edges[:-1]], pa.int32()), *(pa.array([x[a:b].tobytes() for a, b in cut], pa.binary()) for x in (rows[of], t, times.astype(np.uint32)))]
+            yield pa.RecordBatch.from_arrays(asked, SCORED)
 
     return score
 
 
-SCORED = ["row", "doc_id", "held_out", "n_tokens", "n_known", "held", "score", "bucket", "rows", "keys", "times"]
+SCORED = ["piece", "row", "doc_id", "held_out", "n_tokens", "n_known", "held", "score", "bucket", "rows", "keys", "times"]
 
 
-def _answer(blocks: int):
-    """Sorted (bucket, kind, keys, counts, rows, times): kind 0 holds counts, kind 1 questions.  Emits by block packed
-    (rows, sums of log10(c + 1), known tokens)."""
-
-    def answer(batches):
-        current, keys, counts = None, np.zeros(0, np.uint64), np.zeros(0, np.int64)
-        for batch in batches:
-            for where, kind, k, c, rows, times in zip(*(x.to_pylist() for x in batch.columns)):
-                if where != current:
-                    current, keys, counts = where, np.zeros(0, np.uint64), np.zeros(0, np.int64)
-                k = np.frombuffer(k, np.uint64)
-                if kind == 0:
-                    keys, counts = k, np.frombuffer(c, np.int64)
-                    continue
-                if not len(keys):
-                    continue
-                at = np.minimum(np.searchsorted(keys, k), len(keys) - 1)
-                hit = keys[at] == k
-                rows, times = np.frombuffer(rows, np.int64)[hit], np.frombuffer(times, np.uint32)[hit].astype(np.int64)
-                if not len(rows):
-                    continue
+def _answer(batches):
+    """Sorted (bucket, kind, piece, keys, counts, rows, times): kind 0 holds counts, kind 1 questions.  One answer a
+    question: (piece, rows, sums of log10(c + 1), known tokens)."""
+    current, keys, counts = None, np.zeros(0, np.uint64), np.zeros(0, np.int64)
+    for batch in batches:
+        out: list[tuple] = []
+        for where, kind, piece, k, c, rows, times in zip(*(x.to_pylist() for x in batch.columns)):
+            if where != current:
+                current, keys, counts = where, np.zeros(0, np.uint64), np.zeros(0, np.int64)
+            k = np.frombuffer(k, np.uint64)
+            if kind == 0:
+                keys, counts = k, np.frombuffer(c, np.int64)
+                continue
+            if not len(keys):
+                continue
+            at = np.minimum(np.searchsorted(keys, k), len(keys) - 1)
+            hit = keys[at] == k
+            rows, times = np.frombuffer(rows, np.int32)[hit], np.frombuffer(times, np.uint32)[hit].astype(np.int64)
+            if len(rows):
                 row, which = np.unique(rows, return_inverse=True)
                 add = np.bincount(which, weights=times * np.log10(counts[at[hit]] + 1.0))
-                known = np.bincount(which, weights=times).astype(np.int64)
-                block = row % blocks
-                order = np.argsort(block, kind="stable")
-                edges = np.flatnonzero(np.concatenate(([True], np.diff(block[order]) != 0, [True])))
-                cut = [order[a:b] for a, b in zip(edges, edges[1:])]
-                yield pa.RecordBatch.from_arrays([pa.array([int(block[x[0]]) for x in cut], pa.int32()), *(pa.array([x[s].tobytes() for s in cut], pa.binary()) for x in (row, add, known))], ["block", "rows", "adds", "knowns"])
-
-    return answer
+                out.append((piece, row.tobytes(), add.tobytes(), np.bincount(which, weights=times).astype(np.int64).tobytes()))
+        columns = list(zip(*out)) or [()] * 4
+        yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), *(pa.array(x, pa.binary()) for x in columns[1:])], ["piece", "rows", "adds", "knowns"])
 
 
 def _gather(batches):
-    """Sorted by block: sums of each row."""
-    for _, table in groups_of(batches, 1):
-        rows, adds, known = (np.concatenate([np.frombuffer(x, t) for x in table.column(k).to_pylist()]) for k, t in ((1, np.int64), (2, np.float64), (3, np.int64)))
+    """Sorted by piece: sums of each row."""
+    for (piece,), table in groups_of(batches, 1):
+        rows, adds, known = (np.concatenate([np.frombuffer(x, t) for x in table.column(k).to_pylist()]) for k, t in ((1, np.int32), (2, np.float64), (3, np.int64)))
         row, which = np.unique(rows, return_inverse=True)
-        out = pa.RecordBatch.from_arrays([pa.array(row), pa.array(np.bincount(which, weights=adds)), pa.array(np.bincount(which, weights=known).astype(np.int64))], ["row", "add", "more"])
-        for a in range(0, out.num_rows, 20000):
-            yield out.slice(a, 20000)
+        sums = [np.bincount(which, weights=adds), np.bincount(which, weights=known).astype(np.int64)]
+        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(row), piece)), pa.array(row), *map(pa.array, sums)], ["piece", "row", "add", "more"])
 
 
 def score_texts(docs: DataFrame, modulus: int = 7, held: int = 2, share: float = SHARE) -> DataFrame:
@@ -461,16 +481,15 @@ def score_texts(docs: DataFrame, modulus: int = 7, held: int = 2, share: float =
     fold = bucket(F.col("doc_id"), modulus)
     model = train(docs.filter(fold != held), share)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (fold == held).alias("held_out"), "text")
-    schema = "row long, doc_id long, held_out boolean, n_tokens long, n_known long, held double, score double, bucket int, rows binary, keys binary, times binary"
+    schema = "piece long, row int, doc_id long, held_out boolean, n_tokens long, n_known long, held double, score double, bucket int, rows binary, keys binary, times binary"
     scored = materialise(map_arrow(rows, _score(model["vocabulary"], model["trie"].to_bytes(), model["rare_types"], model["buckets"]), schema), "scored")
     nothing = F.lit(None).cast("binary")
-    asked = scored.filter("bucket IS NOT NULL").select("bucket", F.lit(1).alias("kind"), "keys", nothing.alias("counts"), "rows", "times")
-    table = model["words"].select("bucket", F.lit(0).alias("kind"), "keys", "counts", nothing.alias("rows"), nothing.alias("times"))
+    asked = scored.filter("bucket IS NOT NULL").select("bucket", F.lit(1).alias("kind"), "piece", "keys", nothing.alias("counts"), "rows", "times")
+    table = model["words"].select("bucket", F.lit(0).alias("kind"), F.lit(0).cast("long").alias("piece"), "keys", "counts", nothing.alias("rows"), nothing.alias("times"))
     both = table.unionByName(asked).repartition(model["buckets"], "bucket").sortWithinPartitions("bucket", "kind")
-    blocks = model["buckets"]
-    sums = map_arrow(both, _answer(blocks), "block int, rows binary, adds binary, knowns binary").repartition(blocks, "block").sortWithinPartitions("block")
-    sums = map_arrow(sums, _gather, "row long, add double, more long")
-    out = scored.filter("row IS NOT NULL").join(sums, "row", "left")
+    sums = map_arrow(both, _answer, "piece long, rows binary, adds binary, knowns binary").repartition("piece").sortWithinPartitions("piece")
+    sums = map_arrow(sums, _gather, "piece long, row int, add double, more long")
+    out = scored.filter("row IS NOT NULL").join(sums, ["piece", "row"], "left")
     spread = float(np.log10(model["tokens"] + model["types"] + 1))
     base = F.col("held") + F.coalesce("add", F.lit(0.0)) - F.col("n_tokens") * F.lit(spread)
     known = F.col("n_known") + F.coalesce("more", F.lit(0))
