@@ -27,11 +27,10 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..session import map_arrow
-from ._common import partitions_for
 from ._text import _odd, _rng, buffers, distinct_rows, mix, shingles, texts_words
 
 SAMPLES = 128
@@ -110,15 +109,22 @@ def likeness(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return (a == b).mean(axis=1)
 
 
+def place_among(cuts: list[int], value: Column) -> Column:
+    """How many of the sorted cuts are <= value: among every hundredth first, then among the hundred behind it."""
+    if not cuts:
+        return F.lit(0)
+    below = lambda array: F.size(F.filter(array, lambda c: c <= value))
+    coarse = below(F.array(*map(F.lit, cuts[99::100]))) if len(cuts) >= 100 else F.lit(0)
+    fine = F.array(*[F.array(*map(F.lit, cuts[k : k + 99])) for k in range(0, len(cuts), 100)])
+    rest = F.coalesce(below(F.get(fine, coarse)), F.lit(0))
+    return coarse * 100 + rest
+
+
 def successor_ranges(docs: DataFrame, ranges: int) -> DataFrame:
     """(range, last, doc_id, text): the rows of each range of doc_id, and as ``last`` the row that follows the range."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    cuts = rows.agg(F.percentile_approx("doc_id", [k / ranges for k in range(1, ranges)], 100 * ranges)).first()[0] if ranges > 1 else None
-    cuts = sorted(set(cuts or []))
-    where = F.lit(0).cast("int")
-    if cuts:  # number of cuts that are <= doc_id, by binary search in an array literal
-        where = F.coalesce(F.size(F.filter(F.array(*map(F.lit, cuts)), lambda c: c <= F.col("doc_id"))), F.lit(0))
-        where = F.when(F.col("doc_id").isNull(), 0).otherwise(where)
+    cuts = rows.agg(F.percentile_approx("doc_id", [k / ranges for k in range(1, ranges)], 20 * ranges)).first()[0] if ranges > 1 else None
+    where = F.when(F.col("doc_id").isNull(), 0).otherwise(place_among(sorted(set(cuts or [])), F.col("doc_id"))).cast("int")
     # one row a range, at most ``ranges``
     firsts = rows.select("doc_id", where.alias("range")).groupBy("range").agg(F.min(F.struct("doc_id")).alias("first")).orderBy("range").collect()
     table = [(r["range"], r["first"]["doc_id"], firsts[k - 1]["range"]) for k, r in enumerate(firsts)]  # the first one goes to the last range
@@ -127,7 +133,7 @@ def successor_ranges(docs: DataFrame, ranges: int) -> DataFrame:
     here, back = F.struct(F.col("range"), F.lit(False).alias("last")), F.struct(F.col("before").alias("range"), F.lit(True).alias("last"))
     copies = F.when(F.col("before").isNull(), F.array(here)).otherwise(F.array(here, back))
     out = tagged.select("doc_id", "text", F.explode(copies).alias("to")).select("to.range", "to.last", "doc_id", "text")
-    return out.repartition(max(partitions_for(docs.sparkSession), 1), "range").sortWithinPartitions("range", "last", F.col("doc_id").asc_nulls_first(), "text")
+    return out.repartition(max(ranges, 1), "range").sortWithinPartitions("range", "last", F.col("doc_id").asc_nulls_first(), "text")
 
 
 def edited(text: str, following: str) -> str:
@@ -156,6 +162,9 @@ def _compare(ids: list, texts: list[str], following: str):
 
 
 STEP = 256
+#: documents of a range, whatever the table's size, up to this many ranges (their splitters go through the driver)
+RANGE_ROWS = 2000
+MOST_RANGES = 10_000
 
 
 def _stream(batches):
@@ -182,6 +191,6 @@ def _stream(batches):
 
 def edited_pairs(docs: DataFrame, ranges: int | None = None) -> DataFrame:
     """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next."""
-    ranges = ranges or min(1000, 2 * partitions_for(docs.sparkSession))
+    ranges = ranges or min(MOST_RANGES, docs.count() // RANGE_ROWS + 1)
     schema = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
     return map_arrow(successor_ranges(docs, ranges), _stream, schema)
