@@ -10,15 +10,20 @@ from __future__ import annotations
 import datetime as dt
 import os
 import struct
+import sys
 import uuid
 from collections.abc import Iterator
 
+from pyspark import cloudpickle
 from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceWriter, InputPartition, SimpleDataSourceStreamReader, WriterCommitMessage
 
+#: the source travels with the query, so that workers need no package
+cloudpickle.register_pickle_by_value(sys.modules[__name__])
+
 SCHEMA = "ts timestamp_ntz, src_ip long, src_port int, dst_ip long, dst_port int, flags int, seq long, payload_len int, wire_len int, payload binary"
 MAGIC = 0xA1B2C3D4
 EPOCH = dt.datetime(1970, 1, 1)
-ETHERNET, IP, TCP = struct.Struct("!6s6sH"), struct.Struct("!BBHHHBBHII"), struct.Struct("!HHIIBBHHH")
+ETHERNET, IP, TCP = "!6s6sH", "!BBHHHBBHII", "!HHIIBBHHH"
 
 
 def records(path: str) -> Iterator[tuple]:
@@ -28,17 +33,17 @@ def records(path: str) -> Iterator[tuple]:
             return
         order = "<" if struct.unpack("<I", head[:4])[0] in (MAGIC, 0xA1B23C4D) else ">"
         nanos = struct.unpack(order + "I", head[:4])[0] == 0xA1B23C4D
-        item = struct.Struct(order + "IIII")
+        item = order + "IIII"
         while len(raw := f.read(16)) == 16:
-            sec, frac, size, length = item.unpack(raw)
+            sec, frac, size, length = struct.unpack(item, raw)
             data = f.read(size)
-            if len(data) < 54 or ETHERNET.unpack_from(data)[2] != 0x0800:
+            if len(data) < 54 or struct.unpack_from(ETHERNET, data)[2] != 0x0800:
                 continue
-            ip = IP.unpack_from(data, 14)
+            ip = struct.unpack_from(IP, data, 14)
             if ip[6] != 6:
                 continue
             start = 14 + (ip[0] & 15) * 4
-            tcp = TCP.unpack_from(data, start)
+            tcp = struct.unpack_from(TCP, data, start)
             payload = data[start + (tcp[4] >> 4) * 4 : 14 + ip[2]]
             yield EPOCH + dt.timedelta(seconds=sec, microseconds=frac // 1000 if nanos else frac), ip[8], tcp[0], ip[9], tcp[1], tcp[5], tcp[2], len(payload), length, payload
 
@@ -49,8 +54,8 @@ def header() -> bytes:
 
 def record(row) -> bytes:
     payload = bytes(row.payload) if row.payload is not None else b"\0" * max(0, row.payload_len or 0)
-    ip = IP.pack(0x45, 0, 40 + len(payload), 0, 0, 64, 6, 0, row.src_ip, row.dst_ip)
-    data = ETHERNET.pack(b"\0" * 6, b"\0" * 6, 0x0800) + ip + TCP.pack(row.src_port, row.dst_port, (row.seq or 0) & 0xFFFFFFFF, 0, 0x50, row.flags & 255, 0, 0, 0) + payload
+    ip = struct.pack(IP, 0x45, 0, 40 + len(payload), 0, 0, 64, 6, 0, row.src_ip, row.dst_ip)
+    data = struct.pack(ETHERNET, b"\0" * 6, b"\0" * 6, 0x0800) + ip + struct.pack(TCP, row.src_port, row.dst_port, (row.seq or 0) & 0xFFFFFFFF, 0, 0x50, row.flags & 255, 0, 0, 0) + payload
     micros = (row.ts - EPOCH) // dt.timedelta(microseconds=1)
     return struct.pack("<IIII", micros // 1_000_000, micros % 1_000_000, len(data), row.wire_len if row.wire_len is not None else len(data)) + data
 
