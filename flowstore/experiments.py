@@ -29,6 +29,23 @@ def w1_buffer_sweep(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = t
     return rows.groupBy("wbuf_bytes").agg(F.sum("n").cast("long").alias("buffers"), F.sum("bytes").cast("long").alias("bytes")).withColumn("fill_ppm", F.floor(F.col("bytes") * 1_000_000 / (F.col("buffers") * F.col("wbuf_bytes"))).cast("long"))
 
 
+def buffer_sweep(spark: SparkSession, sf_dir: str, folder: str, mode: str = "direct", sizes: tuple[int, ...] = (64 << 10, 512 << 10, 4 << 20)) -> list[dict]:
+    """Measured: packets written with row groups of each size (``direct``), or of Parquet's own (``buffered``), rows a
+    second of wall time.  For reports, not for registered queries."""
+    import time
+
+    rows, out = trade(spark, sf_dir).persist(), []
+    total = rows.agg(F.sum("wire_len"), F.count("*")).first()
+    for size in sizes:
+        writer = rows.write.mode("overwrite")
+        began = time.perf_counter()
+        (writer.option("parquet.block.size", str(size)) if mode == "direct" else writer).parquet(f"{folder}/{mode}-{size}")
+        seconds = time.perf_counter() - began
+        out.append({"mode": mode, "wbuf_bytes": size, "seconds": seconds, "gbps": metrics.throughput_gbps(total[0], seconds), "packets": total[1]})
+    rows.unpersist()
+    return out
+
+
 #: modelled cost of a packet in nanoseconds: (of each byte x 1000, of each packet); capture systems differ in the second
 SYSTEMS = {"store": (200, 0), "packet_index": (205, 0), "single_reader": (250, 1600), "single_reader_fast": (250, 1100)}
 

@@ -96,6 +96,15 @@ def packet_index_bytes(packets: DataFrame, entry: int = 32) -> DataFrame:
     return packets.agg((F.count("*") * entry).alias("bytes"))
 
 
+def speedup(baseline_seconds: float, seconds: float) -> float:
+    return baseline_seconds / seconds
+
+
+def cpu_share(cpu_nanos: float, run_millis: float) -> float:
+    """Busy share of tasks, from their CPU and run time as Spark's listeners report them."""
+    return cpu_nanos / 1e6 / run_millis if run_millis else 0.0
+
+
 class StageTimer:
     """Seconds by stage, each ended by a materialised result."""
 

@@ -77,6 +77,77 @@ class FlowTracker(StatefulProcessor):
 FLOW_COLUMNS = [*CONNECTION, "flow_seq", "start_us", "end_us", "n_packets", "n_bytes", "flags", "closed_by"]
 
 
+HASH_SCHEMA = "flow_id long, dir string, chunk_no int, hash string, length long"
+
+
+class ContentHasher(StatefulProcessor):
+    """Chunk hashes of a direction while it arrives.  State: the next expected byte, at most a write buffer of bytes in
+    order, and segments that are ahead of it.  Full write buffers are hashed at once, the rest when the flow is idle, so
+    the cost is spread over the packets.  A hash object can't be kept in state; the bytes of one chunk can."""
+
+    def __init__(self, wbuf_bytes: int, idle_us: int):
+        self.wbuf_bytes, self.idle_us = wbuf_bytes, idle_us
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.handle = handle
+        self.head = handle.getValueState("head", "next_seq long, chunk_no int, tail binary, last_us long")
+        self.ahead = handle.getListState("ahead", "seq long, payload binary")
+
+    def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
+        packets = pd.concat(list(rows))
+        next_seq, chunk_no, tail, last = self.head.get() if self.head.exists() else (0, 0, b"", 0)
+        tail, last, out = bytes(tail), max(last, int(packets["at_us"].max())), []
+        waiting = [(int(s), bytes(p)) for s, p in self.ahead.get()] if self.ahead.exists() else []
+        waiting += [(s, bytes(p)) for s, p in zip(packets["seq"].tolist(), packets["payload"].tolist()) if p]
+        later = []
+        for seq, payload in sorted(waiting, key=lambda x: x[0]):
+            if seq > next_seq:
+                later.append((seq, payload))
+            elif seq + len(payload) > next_seq:
+                tail += payload[next_seq - seq :]
+                next_seq = seq + len(payload)
+                while len(tail) >= self.wbuf_bytes:
+                    out.append(self._row(key, chunk_no, tail[: self.wbuf_bytes]))
+                    tail, chunk_no = tail[self.wbuf_bytes :], chunk_no + 1
+        self.head.update((next_seq, chunk_no, tail, last))
+        if later:
+            self.ahead.put(later)
+        else:
+            self.ahead.clear()
+        for timer in list(self.handle.listTimers()):
+            self.handle.deleteTimer(timer)
+        self.handle.registerTimer((last + self.idle_us) // 1000 + 1)
+        yield pd.DataFrame(out, columns=HASH_COLUMNS)
+
+    def _row(self, key, chunk_no: int, piece: bytes) -> tuple:
+        import hashlib
+
+        return (*key, chunk_no, hashlib.sha1(piece).hexdigest(), len(piece))
+
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
+        out = []
+        if self.head.exists():
+            _, chunk_no, tail, _ = self.head.get()
+            if tail:
+                out.append(self._row(key, chunk_no, bytes(tail)))
+            self.head.clear()
+            self.ahead.clear()
+        yield pd.DataFrame(out, columns=HASH_COLUMNS)
+
+    def close(self) -> None:
+        pass
+
+
+HASH_COLUMNS = ["flow_id", "dir", "chunk_no", "hash", "length"]
+
+
+def hash_content(packets: DataFrame, wbuf_bytes: int, idle_us: int, late: str = "1 hour") -> DataFrame:
+    """Chunk hashes of a live stream of packets with payload."""
+    packets.sparkSession.conf.set("spark.sql.streaming.stateStore.providerClass", ROCKSDB)
+    rows = live(packets, late).select("flow_id", "dir", "event_time", "at_us", "seq", "payload")
+    return rows.groupBy("flow_id", "dir").transformWithStateInPandas(ContentHasher(wbuf_bytes, idle_us), StructType.fromDDL(HASH_SCHEMA), "Append", "EventTime")
+
+
 def live(packets: DataFrame, late: str = "1 hour") -> DataFrame:
     """Event time as a zoned timestamp (a watermark needs one), with a watermark."""
     return packets.withColumn("event_time", F.col("ts").cast("timestamp")).withWatermark("event_time", late).withColumn("at_us", F.unix_micros("event_time"))

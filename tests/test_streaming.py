@@ -52,3 +52,24 @@ def test_session_windows_close_by_watermark(spark, sf_dir, tmp_path):
     run.awaitTermination()
     closed = spark.table("sess")
     assert 0 < closed.agg(F.sum("n_packets")).first()[0] <= packets.count()
+
+
+def test_hashes_of_a_stream_equal_those_of_the_batch(spark, sf_dir, tmp_path):
+    from flowstore import dedup, flows
+
+    packets = adapters.web_packets(spark, sf_dir, 700).filter("flow_id < 25").persist()
+    packets.repartitionByRange(3, "pkt_no").write.parquet(str(tmp_path / "in"))
+    end = packets.limit(1).withColumn("ts", F.to_timestamp_ntz(F.lit("2031-01-01 00:00:00"))).withColumn("flow_id", F.lit(-1).cast("long"))
+    end.write.mode("append").parquet(str(tmp_path / "in"))
+    stream = streaming.source(spark, packets.schema, str(tmp_path / "in"), 100)
+    run = streaming.hash_content(stream, 4096, 3_600_000_000).writeStream.format("memory").queryName("hashes").option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start()
+    run.awaitTermination()
+    got = {(r["flow_id"], "up" if r["dir"] == "U" else "down", r["chunk_no"], r["hash"], r["length"]) for r in spark.table("hashes").filter("flow_id >= 0").collect()}
+    want = dedup.content_hash(flows.flow_buffers(packets), chunk_bytes=4096)
+    assert got == {tuple(r[c] for c in ("flow_id", "part", "chunk_no", "hash", "length")) for r in want.collect()}
+
+
+def test_buffer_sweep(spark, sf_dir, tmp_path):
+    for mode in ("direct", "buffered"):
+        rows = experiments.buffer_sweep(spark, sf_dir, str(tmp_path), mode, (64 << 10,))
+        assert rows[0]["packets"] == 6000 and rows[0]["gbps"] > 0
