@@ -22,12 +22,12 @@ def partitions_for(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def join_small(df: DataFrame, small: DataFrame, on: Column, rows: int, key: Column, small_key: Column, how: str = "inner") -> DataFrame:
+def join_small(df: DataFrame, small: DataFrame, on: Column, rows: int, how: str = "inner") -> DataFrame:
     """Join a table without size bound with one that holds a row a key.
 
     ``rows`` is the counted size of ``small``: up to BROADCAST_ROWS it is broadcast.  Beyond, the join is an ordinary
     shuffle join on a salted key: every row of ``small`` is replicated to 16 salts, so that a key which holds a third
-    of ``df`` is spread over 16 tasks.  ``on`` is the condition; ``key``/``small_key`` feed the salted equality.
+    of ``df`` is spread over 16 tasks.  ``on`` is the condition.
     """
     if rows <= BROADCAST_ROWS:
         return df.join(F.broadcast(small), on, how)

@@ -14,8 +14,8 @@ behind a check of their rows.
 
 Edge cases: null text has size 0; null source is a source of its own, ordered last; empty documents take 0; rows with
 the same doc_id share a hash, so equal rows at the boundary share what is left in proportion to their size, rounded
-down; an empty table gives an empty result; further columns pass through ``mix`` (names starting with ``_mix_`` are
-reserved); a source of size 0 has target 0; null doc_id is hashed as null.
+down; an empty table gives an empty result; further columns pass through ``mix`` (see
+there for clashing names); a source of size 0 has target 0; null doc_id is hashed as null.
 """
 
 from __future__ import annotations
@@ -113,7 +113,7 @@ def plan_mix(docs: DataFrame, share: float = 1.5, max_epochs: int = 2, cycle: tu
     on = F.col("_mix_source").eqNullSafe(F.col("_mix_s"))
 
     def with_source(df: DataFrame, small: DataFrame, how: str = "inner") -> DataFrame:
-        return join_small(df, small, on, rows, F.col("_mix_source"), F.col("_mix_s"), how)
+        return join_small(df, small, on, rows, how)
 
     target = materialise(target, "target")
     first = sized.groupBy(F.col("_mix_source").alias("_mix_t"), "_mix_a").agg(F.sum("size").alias("words"))
@@ -148,17 +148,30 @@ def plan_mix(docs: DataFrame, share: float = 1.5, max_epochs: int = 2, cycle: tu
     return joined.select(*keep, "size", "source_size", "target", "whole", part.alias("part")).withColumn("taken", F.col("whole") * F.col("size") + F.col("part"))
 
 
+RESULT = ("size", "source_size", "target", "taken", "epoch")
+
+
 def mix(docs: DataFrame, **parameters) -> DataFrame:
-    """The mixture itself: a row for each repetition of a document, its columns, and ``epoch`` (1, 2, ...), ``taken``
-    (words of this repetition); a repetition in part holds the leading words only, joined by single spaces, and its
-    ``n_chars`` follows the text."""
-    planned = plan_mix(docs, keep=list(docs.columns), **parameters)
+    """The mixture itself: a row for each repetition of a document, its columns, and ``size``, ``source_size``,
+    ``target``, ``epoch`` (1, 2, ...), ``taken`` (words of this repetition); a repetition in part holds the leading words
+    only, joined by single spaces, and its ``n_chars`` follows the text.  A column of ``docs`` that is named like one of
+    the results gets the suffix ``_in``."""
+    rows = docs.select("doc_id", "text", "source", F.struct(*[F.col(c) for c in docs.columns]).alias("_mix_row"))
+    planned = plan_mix(rows, keep=["_mix_row"], **parameters)
     steps = F.filter(F.sequence(F.lit(1), F.col("whole").cast("int") + 1), lambda i: (i <= F.col("whole")) | (F.col("part") > 0))
     planned = planned.withColumn("epoch", F.explode(steps))
     words = F.when(F.col("epoch") <= F.col("whole"), F.col("size")).otherwise(F.col("part"))
-    cut = words < F.col("size")
-    head = F.array_join(F.slice(F.regexp_extract_all(F.col("text"), F.lit(WORD), F.lit(0)), F.lit(1), words.cast("int")), " ")
-    out = planned.withColumn("text", F.when(cut, head).otherwise(F.col("text"))).withColumn("taken", words)
-    if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(cut, F.length("text")).otherwise(F.col("n_chars")).cast("long"))
-    return out.drop("whole", "part")
+    planned = planned.withColumn("taken", words)
+    cut = F.col("taken") < F.col("size")
+    text = F.col("_mix_row.text")
+    head = F.array_join(F.slice(F.regexp_extract_all(text, F.lit(WORD), F.lit(0)), F.lit(1), F.col("taken").cast("int")), " ")
+    planned = planned.withColumn("_mix_text", F.when(cut, head).otherwise(text))
+
+    def column(name: str) -> Column:
+        if name == "text":
+            return F.col("_mix_text").alias(name)
+        if name == "n_chars":
+            return F.when(cut, F.length("_mix_text")).otherwise(F.col("_mix_row.n_chars")).cast("long").alias(name)
+        return F.col("_mix_row")[name].alias(f"{name}_in" if name.lower() in RESULT else name)
+
+    return planned.select(*map(column, docs.columns), *RESULT)

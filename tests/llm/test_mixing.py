@@ -55,12 +55,26 @@ def test_mix_repeats_and_cuts(make):
     assert all(abs(by_source[s] - targets[s]) <= 1 for s in by_source)
 
 
+def test_many_sources_take_the_salted_join(make, monkeypatch):
+    from flowstore.llm import _common
+
+    rows = [(i, "a b c d " * (1 + i % 5), f"s{i % 9}" if i % 3 else None) for i in range(90)]
+    want = sorted(map(tuple, mixing.plan_mix(make(rows)).collect()))
+    monkeypatch.setattr(_common, "BROADCAST_ROWS", 0)
+    assert sorted(map(tuple, mixing.plan_mix(make(rows)).collect())) == want
+
+
 def test_odd_rows_and_empty(odd):
     got = {(r["doc_id"], r["size"]) for r in mixing.plan_mix(odd).collect()}
     assert (1, 0) in got and (2, 0) in got and (3, 0) in got and (4, 6) in got
     assert mixing.plan_mix(odd).count() == odd.count()
     assert mixing.plan_mix(odd.limit(0)).count() == 0
     assert mixing.mix(odd).select("kept").distinct().collect()[0][0] == "clash"
+    from pyspark.sql import functions as F
+
+    clash = odd.withColumn("size", F.lit("mine")).withColumn("Epoch", F.lit(7)).withColumn("words", F.lit(1))
+    out = mixing.mix(clash)
+    assert {"size_in", "Epoch_in", "size", "epoch", "words"} <= set(out.columns) and out.filter("size_in <> 'mine'").count() == 0
 
 
 @settings(max_examples=30, deadline=None)
