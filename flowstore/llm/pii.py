@@ -5,9 +5,11 @@ the range of source characters it came from; so a span found in the last text is
 
 1. ``fold``: look-alike letters of other scripts, compatibility forms (full width, mathematical), digits of other
    scripts, special at signs and full stops become ASCII; zero-width characters go.
-2. ``disguises``: "[at]", "(dot)" and the like, and "name at host dot tld" written out, become @ and full stops.
-3. ``spelled``: runs of three or more spelled digits (English, German, French, Spanish), with "plus" before and "dot"
-   between, become digits.
+2. ``disguises``: "[at]", "(dot)", character entities and the like, and "name at host dot tld" written out, become @ and full
+   stops. Without a spelled full stop the name must look like an identifier ("j.doe at host.tld", "j.doe @ host.tld").
+3. ``spelled``: runs of three or more spelled digits (English, German, French, Spanish), with "plus" before, "dot"
+   between, "double" and "triple", become digits.
+4. ``lettered``: O, o, l and I inside long runs of digits become 0 and 1.
 
 A detection counts as added if its source reads otherwise and it overlaps no plain span of its kind; plain spans
 always stay.  Texts are first screened by linear-time expressions over whole Arrow columns, so that only those that can
@@ -65,15 +67,21 @@ NO_HOST = frozenset("a an the this that these those my your his her our their it
 
 SPELLED = {w: str(k) for words in DIGIT_WORDS.values() for k, w in enumerate(words.split())} | {"oh": "0"}
 NUMBER = "(?:" + "|".join(sorted(SPELLED, key=len, reverse=True)) + ")"
-ITEM = rf"(?:\b{NUMBER}\b|[0-9]+)"
+ITEM = rf"(?:(?:\b(?:double|triple)\s+)?\b{NUMBER}\b|[0-9]+)"
 RUN = re.compile(rf"(?:\bplus\b[\s-]*|\+\s*)?{ITEM}(?:(?:\s+(?:dot|point|punkt|punto)\s+|[\s.()-]+){ITEM})+", re.I)
-PIECE = re.compile(rf"\b{NUMBER}\b|\bplus\b|\b(?:dot|point|punkt|punto)\b|[0-9]+|\.|\+", re.I)
+PIECE = re.compile(rf"\b(?:double|triple)\b|\b{NUMBER}\b|\bplus\b|\b(?:dot|point|punkt|punto)\b|[0-9]+|\.|\+", re.I)
 BRACKET_AT = re.compile(r"\s*[\[({<]\s*(?:at|@|arroba|ät)\s*[\])}>]\s*", re.I)
 BRACKET_DOT = re.compile(r"\s*[\[({<]\s*(?:dot|\.|point|punkt|punto)\s*[\])}>]\s*", re.I)
 LABEL = r"[A-Za-z0-9-]+"
-STOP = r"(?:\s+dot\s+|\.)"
-WRITTEN = re.compile(rf"\b([A-Za-z0-9_%+-]+(?:{STOP}[A-Za-z0-9_%+-]+)*)(?:\s+at\s+|@)({LABEL}(?:{STOP}{LABEL})+)", re.I)
-DOT_WORD = re.compile(r"\s+dot\s+", re.I)
+STOP = r"(?:\s+dot\s+|[_*]dot[_*]|\.)"
+WRITTEN = re.compile(rf"\b([A-Za-z0-9_%+-]+?(?:{STOP}[A-Za-z0-9_%+-]+?)*)(?:\s+at\s+|[_*]at[_*]|\s*@\s*)({LABEL}(?:{STOP}{LABEL})+)", re.I)
+DOT_WORD = re.compile(r"\s+dot\s+|[_*]dot[_*]", re.I)
+#: a local part that no plain word is: a digit, full stop or sign inside
+IDENTIFIER = re.compile(r"[A-Za-z0-9]*[0-9._%+-][A-Za-z0-9._%+-]*")
+ENTITIES = (re.compile(r"&(?:#0*64|#[xX]0*40|commat);"), re.compile(r"&(?:#0*46|#[xX]0*2[eE]|period);"))
+#: digits in which letters stand for 0 and 1
+LETTERED = re.compile(r"(?<![A-Za-z0-9])\+?[0-9OolI](?:[ ().-]{0,2}[0-9OolI]){7,22}(?![A-Za-z0-9])")
+LETTER_DIGITS = {"O": "0", "o": "0", "l": "1", "I": "1"}
 #: screens over whole columns (linear time)
 SCREEN = {
     "email": "@",
@@ -81,7 +89,7 @@ SCREEN = {
     "card": r"[0-9](?:[ -]?[0-9]){12}",
     "phone": r"\+[0-9][ ().0-9-]+[0-9]",
 }
-SCREEN_WORDS = rf"(?i)(?:{NUMBER}(?:[^\pL\pN]+|[^\pL\pN]+(?:dot|point|punkt|punto)[^\pL\pN]+)){{2}}{NUMBER}|[\[({{<]\s*(?:at|@|arroba|ät|dot|\.|point|punkt|punto)\s*[\])}}>]|[\pL\pN](?:\s+at\s+|@)\S+\s+dot\s|\sdot\s+\S+(?:\s+at\s|@)"
+SCREEN_WORDS = rf"(?i)(?:{NUMBER}(?:[^\pL\pN]+|[^\pL\pN]+(?:dot|point|punkt|punto)[^\pL\pN]+)){{2}}{NUMBER}|[\[({{<]\s*(?:at|@|arroba|ät|dot|\.|point|punkt|punto)\s*[\])}}>]|[\pL\pN](?:\s+at\s+|@)\S+\s+dot\s|\sdot\s+\S+(?:\s+at\s|@)|\s@|@\s|&(?:#|commat|period)|[_*](?:at|dot)[_*]|[0-9._%+-][a-z0-9]*\s+at\s+[a-z0-9-]+\.|[0-9][ ().-]{{0,2}}[oli][ ().-]{{0,2}}[0-9oli]|(?:double|triple)\s"
 
 
 @cache
@@ -179,7 +187,7 @@ def fold(traced: Traced) -> None:
 
 
 def disguises(traced: Traced) -> None:
-    for pattern, put in ((BRACKET_AT, "@"), (BRACKET_DOT, ".")):
+    for pattern, put in ((ENTITIES[0], "@"), (ENTITIES[1], "."), (BRACKET_AT, "@"), (BRACKET_DOT, ".")):
         traced.rewrite([(*m.span(), put) for m in pattern.finditer(traced.text)])
     edits = []
     for m in WRITTEN.finditer(traced.text):
@@ -187,7 +195,11 @@ def disguises(traced: Traced) -> None:
         plain = f"{DOT_WORD.sub('.', m[1])}@{host}"
         if plain == m[0] or not re.search(r"[A-Za-z]{2,}$", host):
             continue
-        if "@" not in m[0] and (not DOT_WORD.search(m[2]) or host.split(".")[0].lower() in NO_HOST):
+        named = IDENTIFIER.fullmatch(m[1])
+        if "@" in m[0]:  # white space around the sign, or a spelled full stop
+            if not named and not DOT_WORD.search(m[0]):
+                continue
+        elif host.split(".")[0].lower() in NO_HOST or not (DOT_WORD.search(m[2]) or named and "_at_" not in m[0]):
             continue
         edits.append((*m.span(), plain))
     traced.rewrite(edits)
@@ -198,8 +210,23 @@ def spelled(traced: Traced) -> None:
     for m in RUN.finditer(traced.text):
         pieces = [p.lower() for p in PIECE.findall(m[0])]
         if sum(p in SPELLED for p in pieces) >= 3:
-            put = "".join(SPELLED.get(p, "+" if p in ("plus", "+") else p if p.isdigit() else ".") for p in pieces)
-            edits.append((*m.span(), put))
+            put, times = [], 1
+            for p in pieces:
+                if p in ("double", "triple"):
+                    times = 2 if p == "double" else 3
+                    continue
+                put.append(times * SPELLED[p] if p in SPELLED else "+" if p in ("plus", "+") else p if p.isdigit() else ".")
+                times = 1
+            edits.append((*m.span(), "".join(put)))
+    traced.rewrite(edits)
+
+
+def lettered(traced: Traced) -> None:
+    edits = []
+    for m in LETTERED.finditer(traced.text):
+        letters = sum(c in LETTER_DIGITS for c in m[0])
+        if 0 < letters <= sum(c.isdigit() for c in m[0]) // 2:
+            edits += [(m.start() + k, m.start() + k + 1, LETTER_DIGITS[c]) for k, c in enumerate(m[0]) if c in LETTER_DIGITS]
     traced.rewrite(edits)
 
 
@@ -209,7 +236,7 @@ def plain_spans(text: str, kinds=KINDS) -> dict[str, list[tuple[int, int]]]:
 
 def added_spans(text: str, plain: dict[str, list[tuple[int, int]]]) -> dict[str, list[tuple[int, int]]]:
     traced = Traced(text)
-    for step in (fold, disguises, spelled):
+    for step in (fold, disguises, spelled, lettered):
         step(traced)
     added: dict[str, list[tuple[int, int]]] = {kind: [] for kind in KINDS}
     if traced.text == text:

@@ -55,6 +55,15 @@ def test_plain_spans_equal_the_expressions():
         ("ip one nine two dot one six eight dot zero dot one done", "ip", "one nine two dot one six eight dot zero dot one"),
         ("card 4111​1111​1111​1111 end", "card", "4111​1111​1111​1111"),
         ("１９２.168.0.1", "ip", "１９２.168.0.1"),
+        ("to john.doe at mail.example.com or not", "email", "john.doe at mail.example.com"),
+        ("to hein.19 @ mail5.example.com or", "email", "hein.19 @ mail5.example.com"),
+        ("j.doe AT mail DOT example DOT com", "email", "j.doe AT mail DOT example DOT com"),
+        ("so hein_at_mail_dot_example_dot_com is", "email", "hein_at_mail_dot_example_dot_com"),
+        ("x john&#64;mail&#46;example&period;com y", "email", "john&#64;mail&#46;example&period;com"),
+        ("card 4111 1l11 11I1 1111 ok", "card", "4111 1l11 11I1 1111"),
+        ("ip l92.168.O.1", "ip", "l92.168.O.1"),
+        ("call +1 (743) 555-O1O4 now", "phone", "+1 (743) 555-O1O4"),
+        ("plus one double five five oh triple one two three four", "phone", "plus one double five five oh triple one two three four"),
     ],
 )
 def test_disguises_map_to_source(text, kind, found):
@@ -64,7 +73,7 @@ def test_disguises_map_to_source(text, kind, found):
 
 
 def test_clean_texts_stay():
-    texts = ["look at the dot com era", "one two three", "We met at noon. A dot is a dot.", "seven eight nine ten", "Ünïcödé nothing here", "the at sign (at) alone"]
+    texts = ["look at the dot com era", "one two three", "We met at noon. A dot is a dot.", "seven eight nine ten", "Ünïcödé nothing here", "the at sign (at) alone", "see you at example.com soon", "look_at_this.value = 3", "meet us @ noon. fine", "Il y a 10 loIlI ooo 1 0", "section 1.1 at page 3.2"]
     for _, plain, added in scan(texts):
         assert not any(plain.values()) and not any(added.values())
 
