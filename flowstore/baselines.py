@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import bloom as blooms
-from .layout import cut_chunks, locate, place
+from .layout import cut_chunks, place
 from .query import FlowQuery
 from .schema import StoreConfig
 
@@ -97,5 +97,3 @@ def touched_runs(rows: DataFrame, length: str) -> DataFrame:
     before = F.lag(F.col("offset") + F.col(length)).over(w)
     return rows.withColumn("seek", (before.isNull() | (before != F.col("offset"))).cast("int"))
 
-
-__all__ = ["content_chunks", "filter_all", "fixed_chunk_dedup", "full_scan", "linear_probe_count", "locate", "packet_dump", "packet_index_search", "single_reader_dump", "time_layout", "touched_runs"]

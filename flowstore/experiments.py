@@ -8,10 +8,10 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import balance, baselines, capacity, dedup, flows, metrics, query
+from . import baselines, capacity, dedup, flows, metrics, query
 from .plans.common import build_store, placed_meta, sharded, store, trade
 from .query import FlowQuery
-from .schema import CONFIG, StoreConfig
+from .schema import CONFIG
 from .sources import adapters, generator
 
 Frames = list[DataFrame]
@@ -216,5 +216,3 @@ def w12_retrans_hot(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = flows.packet_anomalies(trade(spark, sf_dir)).groupBy("dst_ip").agg(F.count(F.when(F.col("retransmission"), 1)).alias("retransmissions"), F.count("*").alias("packets"))
     return rows.orderBy(F.desc("retransmissions"), "dst_ip").limit(5)
 
-
-__all__ = ["StoreConfig", "balance"]

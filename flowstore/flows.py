@@ -5,7 +5,6 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .balance import connection_key
 from .schema import FIN, RST, SYN
 
 CONNECTION = ("trace", "src_ip", "src_port", "dst_ip", "dst_port")
@@ -88,5 +87,3 @@ def packet_anomalies(packets: DataFrame) -> DataFrame:
     rows = rows.withColumn("out_of_order", ~F.col("retransmission") & F.coalesce(F.col("seq") < F.max("seq").over(by_dir), F.lit(False)))
     return rows.withColumn("delay_us", micros(F.col("ts")) - F.lag(micros(F.col("ts"))).over(by_flow))
 
-
-__all__ = ["assign_flows", "connection_key", "flow_buffers", "flow_metadata", "packet_anomalies", "reassemble", "route_non_tcp"]

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .. import balance, baselines, bloom, capacity, metrics, query
+from .. import balance, baselines, capacity, metrics, query
 from ..query import FlowQuery
 from ..schema import CONFIG
 from ..sources import generator
@@ -233,5 +233,3 @@ def m1c(spark, sf_dir):
     """Load of 16 engines under the symmetric hash."""
     return balance.symmetric_shard(trade(spark, sf_dir), 16).groupBy("shard").agg(F.count("*").alias("n"))
 
-
-__all__ = ["bloom"]

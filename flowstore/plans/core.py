@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from .. import balance, capacity, flows, layout
+from .. import balance, capacity, flows
 from ..schema import CONFIG
 from ..sources import adapters
 from . import sql
@@ -153,5 +153,3 @@ def m8b(spark, sf_dir):
     meta = placed_meta(trade(spark, sf_dir)).withColumn("one", F.lit(1))
     return capacity.peak(meta, "one")
 
-
-__all__ = ["layout"]

@@ -8,7 +8,6 @@ from pyspark.sql import functions as F
 from .. import functions as own
 from .. import operators as ops
 from ..balance import connection_key
-from ..schema import CONFIG
 from ..sources import adapters
 from . import sql
 from .common import placed_meta, trade
@@ -317,4 +316,3 @@ def _approx(spark, sf_dir):
 
 
 register("op_approx")(_approx)
-__all__ = ["CONFIG"]
