@@ -137,7 +137,7 @@ def w7_capacity_sweep(spark: SparkSession, sf_dir: str, capacities: tuple[int, .
     return _rows(frames).withColumn("table_bytes", F.col("capacity") * 44).select("capacity", "bytes", "saved", "rate_ppm", "table_bytes")
 
 
-def w8_dedup_capacity(spark: SparkSession, sf_dir: str, speeds: tuple[int, ...] = (1000, 3000, 10_000, 30_000)) -> DataFrame:
+def w8_dedup_capacity(spark: SparkSession, sf_dir: str, speeds: tuple[int, ...] = (10_000, 30_000, 100_000, 300_000, 1_000_000)) -> DataFrame:
     """Zero-drop speed with and without hashing of contents (modelled)."""
     frames = []
     for kind in ("none", "amortised", "burst"):

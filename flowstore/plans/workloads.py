@@ -95,7 +95,7 @@ register(
 
 register(
     "w8_dedup_capacity",
-    " UNION ALL ".join(f"SELECT '{k}' AS hash_cost, speedup, max(b) <= {BUFFER_NS} AS zero_drop FROM (WITH {_model('[1000, 3000, 10000, 30000]', str(NS_PACKET), '', c)} SELECT * FROM m) GROUP BY speedup" for k, c in HASH_SQL.items()),
+    " UNION ALL ".join(f"SELECT '{k}' AS hash_cost, speedup, max(b) <= {BUFFER_NS} AS zero_drop FROM (WITH {_model('[10000, 30000, 100000, 300000, 1000000]', str(NS_PACKET), '', c)} SELECT * FROM m) GROUP BY speedup" for k, c in HASH_SQL.items()),
 )(experiments.w8_dedup_capacity)
 
 register(
