@@ -1,19 +1,20 @@
-"""N-gram language model in an Elias-Fano trie, trained on the whole corpus, and scores of whole texts.
+"""N-gram language model in Elias-Fano tries, trained on the whole corpus, and scores of whole texts.
 
-Tokens are words between white space (A-Z lower-cased), then one end token a document.  Counting is level-wise, each
-level over all training documents: words; then pairs; then triples whose two pairs were kept.  Each batch counts its
-own n-grams, packs them by bucket, and buckets add up.  An n-gram is kept if it makes at least SHARE of all tokens, so
-that at most 1 / SHARE n-grams (two million) of each order are kept whatever the corpus; that is the bound of what the
-driver gathers and ships.  Words that aren't kept share one entry, spelled uniformly over their types.
+Tokens are words between white space (A-Z lower-cased), then one end token a document.  Every word, pair and triple of
+the training documents is kept (``share`` above 0 keeps those that make at least that share of all tokens), so the model
+grows with the corpus.  It lies in shards by a hash of an n-gram's first word; a word with at least HOT of all tokens
+(at most 1 / HOT of them) is spread over all shards by its first two.
 
-Probabilities are interpolated absolute discounting over the kept n-grams; they sum to one for every context.  The trie
-has a level for each order: word ids sorted within their context, child ranges as Elias-Fano coded monotone pointers,
-8-bit quantised log10 probabilities and back-offs.  A lookup takes the context's range from the pointers and searches
-the successor of the word id in it; all positions of a batch are searched together.  ``Trie.to_bytes`` is one flat
-buffer that ``Trie.open`` maps from a file or wraps in memory.
+Texts are read in pieces.  A piece sends each shard the distinct n-grams of its texts, as a trie, with how often they
+occur in training documents; the shard adds these up into its own trie (sorted words within their context, child ranges
+as Elias-Fano coded monotone pointers), looks up what each piece asked, and returns counts and back-offs.  Words of the
+second and third place are 48 bits of their hash within a context, first words 64 bits.  Nothing but the frequent words,
+at most 1 / HOT, goes through the driver; a task holds one shard, or one piece.
 
-The base score needs exact counts of all words.  Kept words have theirs at hand; for the others each document sends
-(hash, times) to the bucket that holds the word's count, and gets sums back.  Hashes are 64 bits.
+Probabilities are interpolated absolute discounting over the kept n-grams, from exact counts; they sum to one for every
+context.  Words that aren't kept have no context of their own and share one probability, uniformly over their types.
+``Trie`` is also the model in one buffer, with 8-bit quantised log10 probabilities and back-offs, that ``Trie.open``
+maps from a file or wraps in memory.
 
 Edge cases: null text counts as empty, one end token; null doc_id trains and is not held out; an empty table gives an
 empty result; without training documents N and V are 0 and every token is unknown; repeated rows are scored alike;
@@ -31,12 +32,15 @@ from pyspark.sql import functions as F
 
 from ..session import map_arrow
 from ._common import groups_of, materialise, partitions_for
-from ._text import buffers, texts_words
+from ._text import buffers, mix, texts_words
 from .langid import bucket
 
 U64 = np.uint64
 END = U64(0x9D39247E33776D41)
-SHARE = 5e-7
+#: least share of all tokens of a kept n-gram; 0 keeps all
+SHARE = 0.0
+#: share of all tokens from which a word is spread over the shards
+HOT = 1e-4
 DISCOUNT = 0.75
 CODES = 256
 
@@ -131,7 +135,7 @@ def counted(rows: DataFrame, counter, buckets: int, least: float) -> DataFrame:
 
 
 def gathered(summed: DataFrame, least: float = 0) -> tuple[np.ndarray, np.ndarray]:
-    """Keys in order and counts of the kept n-grams, at most 1 / SHARE of them."""
+    """Keys in order and counts of words that occur ``least`` times; only for ``least`` that grows with the corpus."""
     keys, counts = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
 
     def frequent(batches):
@@ -151,35 +155,6 @@ def gathered(summed: DataFrame, least: float = 0) -> tuple[np.ndarray, np.ndarra
     return keys[order], counts[order]
 
 
-class Vocabulary:
-    """Kept words: id by rank of frequency from 1 on, 0 for all others; lookup by the leading 18 bits of the hash."""
-
-    SHIFT = U64(46)
-
-    def __init__(self, hashes: np.ndarray, counts: np.ndarray):
-        self.hashes, self.counts = hashes, counts
-        self.ids = np.empty(len(hashes), dtype=np.int64)
-        self.ids[np.lexsort((hashes, -counts))] = np.arange(1, len(hashes) + 1)
-        self.starts = np.searchsorted(hashes, np.arange((1 << 18) + 1, dtype=np.uint64) << self.SHIFT) if len(hashes) else None
-        if len(hashes):
-            self.starts[-1] = len(hashes)
-            self.longest = int(np.diff(self.starts).max())
-
-    def find(self, tokens: np.ndarray) -> np.ndarray:
-        """Place in the table of each token, -1 for none."""
-        out = np.full(len(tokens), -1, dtype=np.int64)
-        if len(self.hashes):
-            slot = (tokens >> self.SHIFT).astype(np.int64)
-            at, last = self.starts[slot], len(self.hashes) - 1
-            for k in range(self.longest):
-                hit = np.flatnonzero(self.hashes[np.minimum(at + k, last)] == tokens)
-                out[hit] = np.minimum(at[hit] + k, last)
-        return out
-
-    def id_of(self, place: np.ndarray) -> np.ndarray:
-        return np.where(place < 0, 0, self.ids[place] if len(self.ids) else 0)
-
-
 class EliasFano:
     """A monotone sequence: low bits packed, high bits in unary, select by running counts of ones in 64-bit words."""
 
@@ -350,147 +325,229 @@ def preceding(count: np.ndarray) -> np.ndarray:
     return np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
 
 
-def _pairs(vocabulary: Vocabulary, buckets: int):
-    def parts(batches):
+ASK = ["bucket", "kind", "piece", "a", "b", "c", "d", "e", "f", "g", "h"]
+ASKED = "bucket int, kind int, piece long, " + ", ".join(f"{x} binary" for x in "abcdefgh")
+#: kinds of rows
+NGRAMS, TEXTS, SPREAD = 0, 1, 2
+
+
+def planes(x: np.ndarray, parts: int) -> bytes:
+    """The low ``parts`` planes of 16 bits: the high ones hardly vary, so that shuffles compress."""
+    return np.ascontiguousarray(x).view(np.uint16).reshape(len(x), x.itemsize // 2)[:, :parts].T.tobytes()
+
+
+def unplanes(packed: bytes, parts: int, kind) -> np.ndarray:
+    low = np.frombuffer(packed, np.uint16).reshape(parts, -1)
+    out = np.zeros((low.shape[1], np.dtype(kind).itemsize // 2), np.uint16)
+    out[:, :parts] = low.T
+    return out.view(kind).reshape(-1)
+
+
+class Arranged:
+    """The distinct n-grams of a piece in the order in which its shards are asked for them.
+
+    ``word_at``: words by (shard, word), ``pairs``: (v << 32 | w) by (shard, v, w), ``triples``: (place of the pair << 32
+    | w).  ``pair`` and ``triple`` tell each token's place in them, -1 where too few tokens precede it.
+    """
+
+    def __init__(self, words: np.ndarray, ids: np.ndarray, counts: np.ndarray, hot: np.ndarray, buckets: int):
+        self.hot_at = np.minimum(np.searchsorted(hot, words), max(len(hot) - 1, 0))
+        self.hot = hot[self.hot_at] == words if len(hot) else np.zeros(len(words), dtype=bool)
+        before, n = preceding(counts), len(ids)
+        two = np.flatnonzero(before >= 1)
+        pairs, which = np.unique((ids[two - 1].astype(np.uint64) << U64(32)) | ids[two].astype(np.uint64), return_inverse=True)
+        v, w = (pairs >> U64(32)).astype(np.int64), (pairs & U64(0xFFFFFFFF)).astype(np.int64)
+        own = (mix(words.copy()) >> U64(33)) % U64(buckets)
+        where = np.where(self.hot[v], (mix(words[v] + mix(words[w])) >> U64(33)) % U64(buckets), own[v])
+        order = np.argsort(where, kind="stable")
+        rank = np.empty(len(order), dtype=np.int64)
+        rank[order] = np.arange(len(order))
+        self.pairs, self.pair_bucket = pairs[order], where[order].astype(np.int64)
+        self.pair = np.full(n, -1, dtype=np.int64)
+        self.pair[two] = rank[which]
+        three = np.flatnonzero(before >= 2)
+        self.triples, which = np.unique((self.pair[three - 1].astype(np.uint64) << U64(32)) | ids[three].astype(np.uint64), return_inverse=True)
+        self.triple = np.full(n, -1, dtype=np.int64)
+        self.triple[three] = which
+        cold = np.flatnonzero(~self.hot).astype(np.uint64)
+        entries = np.unique(np.concatenate([(own[cold] << U64(32)) | cold, (where[order] << U64(32)) | v[order].astype(np.uint64)]))
+        self.word_bucket, self.word_at = (entries >> U64(32)).astype(np.int64), (entries & U64(0xFFFFFFFF)).astype(np.int64)
+        at = (where[order] << U64(32)) | v[order].astype(np.uint64)
+        self.children1 = np.diff(np.searchsorted(at, np.append(entries, U64(0xFFFFFFFFFFFFFFFF))))
+        parent = (self.triples >> U64(32)).astype(np.int64)
+        self.triple_bucket = self.pair_bucket[parent]
+        self.children2 = np.bincount(parent, minlength=len(pairs))
+
+
+def _ask(hot: np.ndarray, buckets: int):
+    """(held_out, doc_id, text): the n-grams of each piece by shard, and its texts as numbers of its words."""
+
+    def ask(batches):
         for batch in batches:
-            tokens, counts = batch_tokens(batch.column(0))
-            ids = vocabulary.id_of(vocabulary.find(tokens)).astype(np.uint64)
-            two = np.flatnonzero(preceding(counts) >= 1)
-            yield np.unique((ids[two - 1] << U64(32)) | ids[two], return_counts=True)
-
-    return lambda batches: counted_up(parts(batches), buckets)
+            if not batch.num_rows:
+                continue
+            tokens, counts = batch_tokens(batch.column(2))
+            words, ids = np.unique(tokens, return_inverse=True)
+            held = batch.column(0).to_numpy(zero_copy_only=False).astype(bool)
+            piece, x = int.from_bytes(os.urandom(8), "little", signed=True), Arranged(words, ids, counts, hot, buckets)
+            trains = np.repeat(~held, counts)
+            times = lambda place, size: np.bincount(place[trains & (place >= 0)], minlength=size).astype(np.uint32)
+            n1, n2, n3 = times(ids, len(words))[x.word_at], times(x.pair, len(x.pairs)), times(x.triple, len(x.triples))
+            w2, w3 = words[(x.pairs & U64(0xFFFFFFFF)).astype(np.int64)], words[(x.triples & U64(0xFFFFFFFF)).astype(np.int64)]
+            edges = [np.searchsorted(b, np.arange(buckets + 1)) for b in (x.word_bucket, x.pair_bucket, x.triple_bucket)]
+            rows = []
+            for b in np.flatnonzero(np.diff(edges[0])):
+                (i, j), (k, l), (m, o) = ((int(e[b]), int(e[b + 1])) for e in edges)
+                rows.append((b, NGRAMS, piece, planes(words[x.word_at[i:j]], 4), planes(n1[i:j], 2), planes(x.children1[i:j].astype(np.uint32), 2), planes(w2[k:l], 3), planes(n2[k:l], 2), planes(x.children2[k:l].astype(np.uint32), 2), planes(w3[m:o], 3), planes(n3[m:o], 2)))
+            names = batch.column(1)
+            rows.append((abs(piece) % buckets, TEXTS, piece, planes(words, 4), planes(ids.astype(np.uint32), 2), counts.astype(np.int64).tobytes(), names.fill_null(0).to_numpy(zero_copy_only=False).tobytes(), names.is_null().to_numpy(zero_copy_only=False).tobytes(), held.tobytes(), b"", b""))
+            yield _batch(rows)
+
+    return ask
+
+
+def _batch(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = [pa.int32(), pa.int32(), pa.int64(), *[pa.binary()] * 8]
+    return pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(zip(*rows), kinds)], ASK)
+
+
+class Shard:
+    """The trie of one shard, from what all pieces sent: words, their followers, and theirs in turn."""
+
+    def __init__(self, asked: list[tuple], least: float):
+        n1, n2, n3 = (np.concatenate([a[k] for a in asked]).astype(np.int64) for k in (1, 4, 7))
+        words = np.concatenate([a[0] for a in asked])
+        self.words, of = np.unique(words[n1 > 0], return_inverse=True)
+        self.count1 = np.bincount(of, weights=n1[n1 > 0], minlength=len(self.words)).astype(np.int64)
+        # hot words are sent with their own times by every piece and shard; their counts are known otherwise
+        at = np.minimum(np.searchsorted(self.words, words), max(len(self.words) - 1, 0))
+        parent = np.repeat(at, np.concatenate([a[2] for a in asked]))
+        followers, parent2 = np.concatenate([a[3] for a in asked]), np.concatenate([a[5] for a in asked])
+        self.word2, self.count2, first, place = self.level(parent, followers, n2, least)
+        parent = np.repeat(place, parent2)
+        self.word3, self.count3, second, _ = self.level(parent, np.concatenate([a[6] for a in asked]), n3, least)
+        own = lambda count, of, size: np.bincount(of, weights=count - DISCOUNT, minlength=size)
+        self.own1, self.own2 = own(self.count2, first, len(self.words)), own(self.count3, second, len(self.word2))
+        arrays = {"word2": self.word2, "word3": self.word3}
+        for k, child, size in ((1, first, len(self.words)), (2, second, len(self.word2))):
+            arrays |= zip((f"p{k}a", f"p{k}b", f"p{k}c"), EliasFano.encode(np.searchsorted(child, np.arange(size + 1))))
+        self.trie = Trie(arrays)
 
+    @staticmethod
+    def level(parent: np.ndarray, word: np.ndarray, n: np.ndarray, least: float):
+        """(words, counts, parents) of the kept n-grams in order, and the place of each one given, -1 for none."""
+        live = np.flatnonzero((n > 0) & (parent >= 0))
+        order = live[np.lexsort((word[live], parent[live]))]
+        p, w = parent[order], word[order]
+        new = np.concatenate(([True], (p[1:] != p[:-1]) | (w[1:] != w[:-1]))) if len(p) else np.zeros(0, dtype=bool)
+        first = np.flatnonzero(new)
+        count = np.add.reduceat(n[order], first) if len(first) else np.zeros(0, np.int64)
+        keep = count >= least
+        number = np.where(keep, np.cumsum(keep) - 1, -1)
+        place = np.full(len(parent), -1, dtype=np.int64)
+        place[order] = number[np.cumsum(new) - 1]
+        return w[first][keep], count[keep], p[first][keep], place
+
+    def answer(self, words: np.ndarray, children1: np.ndarray, w2: np.ndarray, children2: np.ndarray, w3: np.ndarray):
+        """Counts of the n-grams asked for, and what is left for lower orders in the context of words and pairs."""
+        found = lambda values, place, none: np.where(place >= 0, values[np.maximum(place, 0)], none) if len(values) else np.full(len(place), none)
+        at = np.minimum(np.searchsorted(self.words, words), max(len(self.words) - 1, 0))
+        one = np.where(self.words[at] == words, at, -1) if len(self.words) else np.full(len(words), -1)
+        two = self.below(1, np.repeat(one, children1), w2)
+        three = self.below(2, np.repeat(two, children2), w3)
+        left = lambda own, count: np.clip(1 - own / np.maximum(count, 1), 1e-12, 1)
+        return found(self.count1, one, 0), found(left(self.own1, self.count1), one, 1.0), found(self.count2, two, 0), found(left(self.own2, self.count2), two, 1.0), found(self.count3, three, 0)
+
+    def below(self, level: int, parent: np.ndarray, word: np.ndarray) -> np.ndarray:
+        out, live = np.full(len(parent), -1, dtype=np.int64), np.flatnonzero(parent >= 0)
+        out[live] = self.trie.child(level, parent[live], word[live])
+        return out
 
-def _triples(vocabulary: Vocabulary, pairs: np.ndarray, buckets: int):
-    def parts(batches):
-        for batch in batches:
-            tokens, counts = batch_tokens(batch.column(0))
-            ids = vocabulary.id_of(vocabulary.find(tokens)).astype(np.uint64)
-            before = preceding(counts)
-            two = np.flatnonzero(before >= 1)
-            key, which = np.unique((ids[two - 1] << U64(32)) | ids[two], return_inverse=True)
-            at = np.minimum(np.searchsorted(pairs, key), max(len(pairs) - 1, 0))
-            place = np.full(len(ids), -1, dtype=np.int64)
-            if len(pairs):
-                place[two] = np.where(pairs[at] == key, at, -1)[which]
-            three = np.flatnonzero((before >= 2) & (place >= 0) & (np.concatenate(([-1], place[:-1])) >= 0))
-            yield np.unique((place[three - 1].astype(np.uint64) << U64(32)) | ids[three], return_counts=True)
 
-    return lambda batches: counted_up(parts(batches), buckets)
+def _answer(hot: np.ndarray, least: float):
+    """Sorted by shard: for each piece the answers in its order; texts pass; parts of the back-offs of hot words."""
 
+    def answer(batches):
+        for (where,), table in groups_of(batches, 1):
+            asked, pieces = [], []
+            for batch in table.to_batches():
+                texts = batch.filter(pa.array(batch.column(1).to_numpy() == TEXTS))
+                if texts.num_rows:
+                    yield texts
+                for row in zip(*(c.to_pylist() for c in batch.filter(pa.array(batch.column(1).to_numpy() == NGRAMS)).columns[2:])):
+                    pieces.append(row[0])
+                    asked.append(tuple(unplanes(x, parts, kind) for x, parts, kind in zip(row[1:], (4, 2, 2, 3, 2, 2, 3, 2), (np.uint64, np.uint32, np.uint32, np.uint64, np.uint32, np.uint32, np.uint64, np.uint32))))
+            if not asked:
+                continue
+            shard = Shard(asked, least)
+            for piece, (words, _, children1, w2, _, children2, w3, _) in zip(pieces, asked):
+                c1, left1, c2, left2, c3 = shard.answer(words, children1, w2, children2, w3)
+                u, f = (lambda x: planes(x.astype(np.uint32), 2)), (lambda x: planes(x.astype(np.float32), 2))
+                yield _batch([(where, NGRAMS, piece, u(c1), f(left1), u(c2), f(left2), u(c3), b"", b"", b"")])
+            spread = np.isin(shard.words, hot)
+            yield _batch([(where, SPREAD, 0, shard.words[spread].tobytes(), shard.own1[spread].tobytes(), *[b""] * 6)])
 
-def train(training: DataFrame, share: float = SHARE) -> dict:
-    """Model from the texts of ``training``: summed words, totals, vocabulary and trie."""
-    rows, buckets = training.select("text"), max(16, partitions_for(training.sparkSession))
-    words = materialise(counted(rows, _words(buckets), buckets, 0), "words")
-    total = words.agg(F.sum("types"), F.sum("tokens")).first()
-    types, tokens = total[0] or 0, total[1] or 0
-    least = max(1.0, share * tokens)
-    vocabulary = Vocabulary(*gathered(words, least))
-    pairs = gathered(counted(rows, _pairs(vocabulary, buckets), buckets, least))
-    triples = gathered(counted(rows, _triples(vocabulary, pairs[0], buckets), buckets, least))
-    counts = np.zeros(len(vocabulary.ids) + 1, dtype=np.int64)
-    counts[vocabulary.ids] = vocabulary.counts
-    counts[0] = tokens - counts.sum()
-    return {"words": words, "types": types, "tokens": tokens, "rare_types": types - len(vocabulary.ids), "buckets": buckets, "vocabulary": vocabulary, "trie": Trie.build(counts, pairs, triples)}
+    return answer
 
 
-def _score(vocabulary: Vocabulary, trie_bytes: bytes, rare_types: int, buckets: int):
-    """Rows of documents (bucket null), each named by the random number of its piece and its place in it, and packed
-    questions of the piece for rare words (row null)."""
+def _score(model: dict):
+    """Sorted by piece, kind and shard: scores of the piece's texts."""
 
     def score(batches):
-        trie = Trie.open(trie_bytes)
-        spelled = np.log10(rare_types + 1)
-        logs = np.log10(vocabulary.counts + 1.0)
-        for batch in batches:
-            n = batch.num_rows
-            tokens, counts = batch_tokens(batch.column(2))
-            place = vocabulary.find(tokens)
-            ids = vocabulary.id_of(place)
-            known = place >= 0
-            p = trie.log10(ids, preceding(counts)) - np.where(known, 0.0, spelled)
+        hot, buckets, least, tokens, types = (model[k] for k in ("hot", "buckets", "least", "tokens", "types"))
+        n = model["kept_types"] + 1
+        rest = (tokens - model["kept_tokens"] + 1) / (tokens + n) / (types - model["kept_types"] + 1)
+        for _, table in groups_of(batches, 1):
+            parts, texts = [], None
+            for row in table.to_pylist():
+                if row["kind"] == TEXTS:
+                    texts = row
+                else:
+                    parts.append([unplanes(row[k], 2, kind) for k, kind in zip("abcde", (np.uint32, np.float32, np.uint32, np.float32, np.uint32))])
+            words, ids, counts = unplanes(texts["a"], 4, np.uint64), unplanes(texts["b"], 2, np.uint32).astype(np.int64), np.frombuffer(texts["c"], np.int64)
+            x = Arranged(words, ids, counts, hot, buckets)
+            c1, left1, c2, left2, c3 = (np.concatenate([p[k] for p in parts] or [np.zeros(0)]).astype(np.float64) for k in range(5))
+            count, left = np.zeros(len(words)), np.ones(len(words))
+            count[x.word_at], left[x.word_at] = c1, left1
+            count[x.hot], left[x.hot] = model["hot_counts"][x.hot_at[x.hot]], model["hot_left"][x.hot_at[x.hot]]
+            kept = count >= max(least, 1)
+            left = np.where(kept, left, 1.0)
+            one = np.where(kept, (count + 1) / (tokens + n), rest)
+            p = one[ids]
+            two = np.flatnonzero(x.pair >= 0)
+            pair, v = x.pair[two], ids[two - 1]
+            p[two] = np.where(kept[v], np.maximum(c2[pair] - DISCOUNT, 0) / np.maximum(count[v], 1), 0.0) + left[v] * p[two]
+            three = np.flatnonzero(x.triple >= 0)
+            pair = x.pair[three - 1]
+            p[three] = np.maximum(c3[x.triple[three]] - DISCOUNT, 0) / np.maximum(c2[pair], 1) + left2[pair] * p[three]
             start = np.cumsum(counts) - counts
-            total = lambda x: np.add.reduceat(x, start) if n else np.zeros(0)
-            held = total(np.where(known, logs[place] if len(logs) else 0.0, 0.0))
-            piece, rows = int.from_bytes(os.urandom(8), "little", signed=True), np.arange(n, dtype=np.int32)
-            arrays = [pa.array(np.full(n, piece)), pa.array(rows), batch.column(0), batch.column(1), pa.array(counts), pa.array(total(known.astype(np.int64))), pa.array(held), pa.array(total(p))]
-            none = [pa.nulls(n, pa.int32()), *[pa.nulls(n, pa.binary())] * 3]
-            yield pa.RecordBatch.from_arrays([*arrays, *none], SCORED)
-            rare = np.flatnonzero(~known)
-            if not len(rare):
-                continue
-            of = np.repeat(np.arange(n), counts)[rare]
-            order = np.lexsort((of, tokens[rare]))
-            t, of = tokens[rare][order], of[order]
-            first = np.flatnonzero(np.concatenate(([True], (t[1:] != t[:-1]) | (of[1:] != of[:-1]))))
-            times = np.diff(np.append(first, len(t)))
-            t, of = t[first], of[first]
-            where = (((t * U64(0x9E3779B97F4A7C15)) >> U64(33)) % U64(buckets)).astype(np.int64)
-            order = np.lexsort((of, where))
-            t, of, times, where = t[order], of[order], times[order], where[order]
-            edges = np.flatnonzero(np.concatenate(([True], where[1:] != where[:-1], [True])))
-            cut = list(zip(edges, edges[1:]))
-            k, kinds = len(cut), (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
-            asked = [pa.array([piece] * k, pa.int64()), pa.nulls(k, pa.int32()), *(pa.nulls(k, kind) for kind in kinds), pa.array(where[edges[:-1]], pa.int32()), *(pa.array([x[a:b].tobytes() for a, b in cut], pa.binary()) for x in (rows[of], t, times.astype(np.uint32)))]
-            yield pa.RecordBatch.from_arrays(asked, SCORED)
+            total = lambda y: np.add.reduceat(y, start)
+            names = pa.array(np.frombuffer(texts["d"], np.int64), mask=np.frombuffer(texts["e"], bool))
+            base = total(np.log10(count + 1)[ids]) - counts * np.log10(tokens + types + 1)
+            arrays = [names, pa.array(np.frombuffer(texts["f"], bool)), pa.array(counts), pa.array(total((count > 0)[ids].astype(np.int64))), pa.array(np.full(len(counts), tokens)), pa.array(base), pa.array(total(np.log10(p)))]
+            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
     return score
 
 
-SCORED = ["piece", "row", "doc_id", "held_out", "n_tokens", "n_known", "held", "score", "bucket", "rows", "keys", "times"]
-
-
-def _answer(batches):
-    """Sorted (bucket, kind, piece, keys, counts, rows, times): kind 0 holds counts, kind 1 questions.  One answer a
-    question: (piece, rows, sums of log10(c + 1), known tokens)."""
-    current, keys, counts = None, np.zeros(0, np.uint64), np.zeros(0, np.int64)
-    for batch in batches:
-        out: list[tuple] = []
-        for where, kind, piece, k, c, rows, times in zip(*(x.to_pylist() for x in batch.columns)):
-            if where != current:
-                current, keys, counts = where, np.zeros(0, np.uint64), np.zeros(0, np.int64)
-            k = np.frombuffer(k, np.uint64)
-            if kind == 0:
-                keys, counts = k, np.frombuffer(c, np.int64)
-                continue
-            if not len(keys):
-                continue
-            at = np.minimum(np.searchsorted(keys, k), len(keys) - 1)
-            hit = keys[at] == k
-            rows, times = np.frombuffer(rows, np.int32)[hit], np.frombuffer(times, np.uint32)[hit].astype(np.int64)
-            if len(rows):
-                row, which = np.unique(rows, return_inverse=True)
-                add = np.bincount(which, weights=times * np.log10(counts[at[hit]] + 1.0))
-                out.append((piece, row.tobytes(), add.tobytes(), np.bincount(which, weights=times).astype(np.int64).tobytes()))
-        columns = list(zip(*out)) or [()] * 4
-        yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), *(pa.array(x, pa.binary()) for x in columns[1:])], ["piece", "rows", "adds", "knowns"])
-
-
-def _gather(batches):
-    """Sorted by piece: sums of each row."""
-    for (piece,), table in groups_of(batches, 1):
-        rows, adds, known = (np.concatenate([np.frombuffer(x, t) for x in table.column(k).to_pylist()]) for k, t in ((1, np.int32), (2, np.float64), (3, np.int64)))
-        row, which = np.unique(rows, return_inverse=True)
-        sums = [np.bincount(which, weights=adds), np.bincount(which, weights=known).astype(np.int64)]
-        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(row), piece)), pa.array(row), *map(pa.array, sums)], ["piece", "row", "add", "more"])
-
-
 def score_texts(docs: DataFrame, modulus: int = 7, held: int = 2, share: float = SHARE) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
-    fold = bucket(F.col("doc_id"), modulus)
-    model = train(docs.filter(fold != held), share)
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), (fold == held).alias("held_out"), "text")
-    schema = "piece long, row int, doc_id long, held_out boolean, n_tokens long, n_known long, held double, score double, bucket int, rows binary, keys binary, times binary"
-    scored = materialise(map_arrow(rows, _score(model["vocabulary"], model["trie"].to_bytes(), model["rare_types"], model["buckets"]), schema), "scored")
-    nothing = F.lit(None).cast("binary")
-    asked = scored.filter("bucket IS NOT NULL").select("bucket", F.lit(1).alias("kind"), "piece", "keys", nothing.alias("counts"), "rows", "times")
-    table = model["words"].select("bucket", F.lit(0).alias("kind"), F.lit(0).cast("long").alias("piece"), "keys", "counts", nothing.alias("rows"), nothing.alias("times"))
-    both = table.unionByName(asked).repartition(model["buckets"], "bucket").sortWithinPartitions("bucket", "kind")
-    sums = map_arrow(both, _answer, "piece long, rows binary, adds binary, knowns binary").repartition("piece").sortWithinPartitions("piece")
-    sums = map_arrow(sums, _gather, "piece long, row int, add double, more long")
-    out = scored.filter("row IS NOT NULL").join(sums, ["piece", "row"], "left")
-    spread = float(np.log10(model["tokens"] + model["types"] + 1))
-    base = F.col("held") + F.coalesce("add", F.lit(0.0)) - F.col("n_tokens") * F.lit(spread)
-    known = F.col("n_known") + F.coalesce("more", F.lit(0))
-    return out.select("doc_id", "held_out", "n_tokens", known.cast("long").alias("n_known"), F.lit(int(model["tokens"])).cast("long").alias("train_tokens"), base.alias("base_score"), "score")
+    fold, buckets = bucket(F.col("doc_id"), modulus), max(16, partitions_for(docs.sparkSession))
+    words = materialise(counted(docs.filter(fold != held).select("text"), _words(buckets), buckets, 0), "words")
+    sums = words.agg(F.sum("types"), F.sum("tokens")).first()
+    types, tokens = sums[0] or 0, sums[1] or 0
+    least = max(1.0, share * tokens)
+    hot, hot_counts = gathered(words, max(1.0, HOT * tokens))
+    kept = gathered(words, least)[1] if share > 0 else None  # at most 1 / share
+    rows = docs.select((fold == held).alias("held_out"), F.col("doc_id").cast("long").alias("doc_id"), "text")
+    asked = map_arrow(rows, _ask(hot, buckets), ASKED).repartition(buckets, "bucket").sortWithinPartitions("bucket")
+    answered = materialise(map_arrow(asked, _answer(hot, least), ASKED), "answers")
+    own = np.zeros(len(hot))
+    for r in answered.filter(F.col("kind") == SPREAD).select("a", "b").toLocalIterator():  # at most 1 / HOT words a shard
+        own[np.searchsorted(hot, np.frombuffer(r["a"], np.uint64))] += np.frombuffer(r["b"], np.float64)
+    model = {
+        "hot": hot, "hot_counts": hot_counts, "hot_left": np.clip(1 - own / np.maximum(hot_counts, 1), 1e-12, 1), "buckets": buckets, "least": least, "tokens": int(tokens), "types": int(types),
+        "kept_types": int(types) if kept is None else len(kept), "kept_tokens": int(tokens) if kept is None else int(kept.sum()),
+    }
+    pieces = answered.filter(F.col("kind") != SPREAD).select("piece", "kind", "bucket", *"abcdef").repartition("piece").sortWithinPartitions("piece", "kind", "bucket")
+    return map_arrow(pieces, _score(model), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

@@ -101,3 +101,33 @@ def test_odd_rows(odd):
     got = lm.score_texts(odd).collect()
     assert len(got) == odd.count() and all(r["n_tokens"] == 1 for r in got if r["doc_id"] in (1, 2, 3))
     assert lm.score_texts(odd.limit(0)).count() == 0
+
+
+def test_every_ngram_is_kept_whatever_the_share_of_tokens(make, monkeypatch):
+    # 10 words that together are most tokens, so that words seen once or twice are far below any share
+    rng = random.Random(8)
+    monkeypatch.setattr(lm, "HOT", 0.02)
+    common = [f"c{i}" for i in range(10)]
+    rows = [(i, " ".join([*rng.choices(common, k=60), f"rare{i % 40}", f"next{i % 40}", f"last{i % 35}"]), "s") for i in range(120)]
+    trained = [tokens(text) for i, text, _ in rows if zlib.crc32(str(i).encode()) % 7 != 2]
+    grams = [collections.Counter(tuple(t[k : k + n]) for t in trained for k in range(len(t) - n + 1)) for n in (1, 2, 3)]
+    total, types, d = sum(grams[0].values()), len(grams[0]), lm.DISCOUNT
+    followers = [collections.Counter(g[:-1] for g in grams[n]) for n in (1, 2)]
+
+    def probability(t, k):
+        p = (grams[0][t[k],] + 1) / (total + types + 1)
+        for n in (1, 2):
+            context = tuple(t[k - n : k])
+            if k >= n and grams[n - 1][context]:
+                c = grams[n - 1][context]
+                p = max(grams[n][(*context, t[k])] - d, 0) / c + d * followers[n - 1][context] / c * p
+        return p
+
+    got = {r["doc_id"]: r["score"] for r in lm.score_texts(make(rows)).collect()}
+    for i, text, _ in rows:
+        own = tokens(text)
+        assert got[i] == pytest.approx(sum(math.log10(probability(own, k)) for k in range(len(own))), rel=1e-6)
+
+
+def test_no_share_of_tokens_cuts_the_model():
+    assert lm.SHARE == 0
