@@ -6,9 +6,11 @@ with r and c drawn from Gamma(2, 1) and b from the uniform distribution, all fix
 t = floor(ln S / r + b), y = exp(r (t - b)) and a = c / (y exp(r)); the term and t of least a are the sample.  Two texts
 agree on a sample with a probability equal to their generalised Jaccard similarity, sum of min over sum of max weights.
 
-The triples (r, c, b) come from a pool of POOL seeded draws that a multiplicative hash of the term points into; ties in
-the pool go to the smaller term hash, which keeps sampling consistent.  A sample is kept as 16 bits of a hash of
-(a, term), and the fingerprint is their hexadecimal text.
+The triples are drawn from 64-bit hashes of (term, function) by three independent exponential draws: A from a product of
+the term's hash, B and F from hashes of it.  With c = A + B, E = ln(c / A), r = E + F and b = F / r, r and c are
+Gamma(2, 1), b is uniform and all three are independent; and at weight 1, where t = 0, a is A itself, so terms that
+occur once are compared by their hashes alone.  A sample is kept as 16 bits of a hash of a's place among 64-bit
+numbers, which term, function and t fix, and the fingerprint is their hexadecimal text.
 
 ``edited_pairs`` needs each document's successor by doc_id.  Splitters of doc_id cut the table in ranges; the first
 document of each range is sent a second time to the range before it (that of the first range to the last), so one
@@ -23,7 +25,6 @@ columns are ignored.
 from __future__ import annotations
 
 import hashlib
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -31,33 +32,30 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..session import map_arrow
-from ._text import _odd, _rng, buffers, distinct_rows, mix, shingles, texts_words
+from ._text import _odd, buffers, distinct_rows, mix, shingles, texts_words
 
 SAMPLES = 128
-POOL_BITS = 16
-POOL = 1 << POOL_BITS
-BLOCK = 1 << 15
 U64 = np.uint64
 FACTORS = _odd(21, SAMPLES)
+OTHER = _odd(22, 2)
+#: the largest value below 2^64 in 24 bits
+TOP = np.float32(2.0**64 - 2.0**40)
 
 
-@lru_cache(maxsize=1)
-def _pool() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    rng = _rng(22)
-    return rng.gamma(2.0, 1.0, POOL), rng.gamma(2.0, 1.0, POOL), rng.random(POOL)
+def exponential(h: np.ndarray) -> np.ndarray:
+    return -np.log1p(-((h >> U64(11)).astype(np.float64) + 0.5) * 2.0**-53)
 
 
-def hash_values(draw: np.ndarray | slice, log_weight: np.ndarray | float) -> np.ndarray:
-    """The value a of each draw at a weight, as the high half of a 64-bit number."""
-    r, c, b = (x[draw] for x in _pool())
-    t = np.floor(log_weight / r + b)
-    a = c / np.exp(r * (t - b) + r)
-    return a.astype(np.float32).view(np.uint32).astype(np.uint64) << U64(32)
-
-
-@lru_cache(maxsize=1)
-def _unit() -> np.ndarray:
-    return hash_values(slice(None), 0.0)
+def hash_values(h: np.ndarray, log_weight: np.ndarray | float) -> np.ndarray:
+    """The value a of each (term, function) with hash ``h`` at a weight, as its place among 64-bit numbers: ``h`` for
+    t = 0, else 1 - exp(-a) of their range, in 24 bits so that it doesn't depend on how a sum is rounded."""
+    a, f = exponential(h), exponential(mix(h * OTHER[1]))
+    c = a + exponential(mix(h * OTHER[0]))
+    e = np.log(c / a)
+    r = e + f
+    t = np.floor((log_weight + f) / r)
+    low = -np.expm1(-c * np.exp(f - r * (t + 1)))  # r b = f
+    return np.where(t == 0, h, np.minimum((low * 2.0**64).astype(np.float32), TOP).astype(np.uint64))
 
 
 def samples(terms: np.ndarray, weights: np.ndarray, sizes: np.ndarray) -> np.ndarray:
@@ -67,17 +65,12 @@ def samples(terms: np.ndarray, weights: np.ndarray, sizes: np.ndarray) -> np.nda
     if not len(full):
         return out
     starts = (np.cumsum(sizes) - sizes)[full]
-    low = terms & U64(0xFFFFFFFF)
     heavy = np.flatnonzero(weights > 1)
     logs = np.log(weights[heavy])
-    one = _unit()
-    value = np.empty(len(terms), dtype=np.uint64)
     for k in range(SAMPLES):
-        for a in range(0, len(terms), BLOCK):
-            value[a : a + BLOCK] = one[(terms[a : a + BLOCK] * FACTORS[k]) >> U64(64 - POOL_BITS)]
+        value = terms * FACTORS[k]
         if len(heavy):
-            value[heavy] = hash_values((terms[heavy] * FACTORS[k]) >> U64(64 - POOL_BITS), logs)
-        value |= low
+            value[heavy] = hash_values(value[heavy], logs)
         best = np.minimum.reduceat(value, starts)
         out[full, k] = (mix(best) >> U64(48)) | U64(1)  # 0 is kept for texts without terms
     return out

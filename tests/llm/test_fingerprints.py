@@ -31,6 +31,29 @@ def test_collision_rate_is_generalised_jaccard():
     assert abs(error.mean()) < 0.015 and error.std() < 0.06
 
 
+def test_long_weighted_texts_collide_as_generalised_jaccard():
+    words = [f"w{i}" for i in range(120_000)]
+    half = words[: len(words) // 2]
+    texts = [" ".join(w) for w in (words, words * 2, half * 3, half * 2 + words)]
+    got = fingerprints.fingerprints(pa.array(texts))
+    bags = [bag(t) for t in texts]
+    for i, j in ((0, 1), (0, 2), (0, 3), (1, 2), (1, 3), (2, 3)):
+        assert abs(fingerprints.likeness(got[i : i + 1], got[j : j + 1])[0] - generalised_jaccard(bags[i], bags[j])) < 0.15
+
+
+def test_collisions_are_right_at_any_size():
+    rng = np.random.default_rng(4)
+    for n in (10, 1_000, 150_000):
+        near, true = [], []
+        for _ in range(3 if n > 10_000 else 40):
+            terms = np.unique(rng.integers(0, 1 << 64, n, dtype=np.uint64))
+            a, b = rng.integers(1, 6, (2, len(terms)))
+            got = [fingerprints.samples(terms, w, np.array([len(terms)])) for w in (a, b)]
+            near.append(fingerprints.likeness(*got)[0])
+            true.append(np.minimum(a, b).sum() / np.maximum(a, b).sum())
+        assert abs(np.mean(near) - np.mean(true)) < 0.07
+
+
 def test_edited_pairs(make):
     rng = random.Random(5)
     rows = [(rng.randint(0, 10**12), " ".join(rng.choice("abcdefg é漢") * rng.randint(1, 4) for _ in range(rng.randint(0, 60))), "s") for _ in range(120)]
