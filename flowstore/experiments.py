@@ -198,17 +198,30 @@ def w12_alert_flows(spark: SparkSession, sf_dir: str) -> DataFrame:
 def w12_signature(spark: SparkSession, sf_dir: str) -> DataFrame:
     """flow_id, item_id: flows whose body holds a whole benchmark passage.
 
-    Bodies and passages meet on the passage's first words (six of them), hashed; only then is the body searched.
+    Bodies and passages, split at spaces after line feeds became spaces, meet on the passage's first whole tokens,
+    hashed: those behind its first space and before its last, six at most, which any body that holds it has as whole
+    tokens too.  Only then is the body searched.  Passages without such a token are searched for in every body.
     """
-    words = lambda c: F.split(c, " ")
-    items = adapters.table(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage"))
-    items = items.withColumn("key", F.xxhash64(F.array_join(F.slice(words("passage"), 1, 6), " ")))
-    docs = adapters.table(spark, sf_dir, "documents").select(F.col("doc_id").cast("long").alias("flow_id"), "text")
-    toks = docs.withColumn("w", words(F.regexp_replace("text", "\n", " ")))
-    keys = toks.select("flow_id", F.explode(F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - 5, F.lit(1))), lambda i: F.xxhash64(F.array_join(F.slice("w", i, 6), " ")))).alias("key"))
-    candidates = keys.join(items.select("key", "item_id"), "key").select("flow_id", "item_id").distinct()
-    rows = candidates.join(items.drop("key"), "item_id").join(docs, "flow_id")
-    return rows.filter(F.contains(F.regexp_replace("text", "\n", " "), F.regexp_replace("passage", "\n", " "))).select("flow_id", "item_id")
+    spaced = lambda c: F.regexp_replace(c, "\n", " ")
+    key = lambda w, at, size: F.xxhash64(F.array_join(F.slice(w, at, size), " "))
+    items = adapters.table(spark, sf_dir, "benchmark").select("item_id", spaced("text").alias("passage")).filter("passage IS NOT NULL")
+    w = F.split("passage", " ")
+    items = items.withColumn("width", F.least(F.greatest(F.size(w) - 2, F.lit(0)), F.lit(6)))
+    docs = adapters.table(spark, sf_dir, "documents").select(F.col("doc_id").cast("long").alias("flow_id"), spaced("text").alias("body")).filter("body IS NOT NULL")
+    widths = sorted(r["width"] for r in items.select("width").distinct().collect())  # seven values at most
+    frames = []
+    for width in widths:
+        some = items.filter(F.col("width") == width)
+        if not width:
+            frames.append(docs.join(some, F.contains("body", "passage")).select("flow_id", "item_id"))
+            continue
+        some = some.select("item_id", "passage", key(w, 2, width).alias("key"))
+        toks = docs.withColumn("w", F.split("body", " "))
+        places = F.when(F.size("w") >= width, F.sequence(F.lit(1), F.size("w") - width + 1))
+        keys = toks.select("flow_id", F.explode(F.array_distinct(F.transform(places, lambda i: key(F.col("w"), i, width)))).alias("key"))  # noqa: B023
+        candidates = keys.join(some.select("key", "item_id"), "key").select("flow_id", "item_id").distinct()
+        frames.append(candidates.join(some.drop("key"), "item_id").join(docs, "flow_id").filter(F.contains("body", "passage")).select("flow_id", "item_id"))
+    return _rows(frames) if frames else docs.select("flow_id").limit(0).crossJoin(items.select("item_id"))
 
 
 def w12_retrans_hot(spark: SparkSession, sf_dir: str) -> DataFrame:
