@@ -89,7 +89,15 @@ SCREEN = {
     "card": r"[0-9](?:[ -]?[0-9]){12}",
     "phone": r"\+[0-9][ ().0-9-]+[0-9]",
 }
-SCREEN_WORDS = rf"(?i)(?:{NUMBER}(?:[^\pL\pN]+|[^\pL\pN]+(?:dot|point|punkt|punto)[^\pL\pN]+)){{2}}{NUMBER}|[\[({{<]\s*(?:at|@|arroba|ät|dot|\.|point|punkt|punto)\s*[\])}}>]|[\pL\pN](?:\s+at\s+|@)\S+\s+dot\s|\sdot\s+\S+(?:\s+at\s|@)|\s@|@\s|&(?:#|commat|period)|[_*](?:at|dot)[_*]|[0-9._%+-][a-z0-9]*\s+at\s+[a-z0-9-]+\.|[0-9][ ().-]{{0,2}}[oli][ ().-]{{0,2}}[0-9oli]|(?:double|triple)\s"
+#: white space of Python's expressions in those of Arrow
+WHITE = r"[\s\x0b\x1c-\x1f\x{85}\pZ]"
+#: What a text must match for a transducer behind ``fold`` to be the first that changes it: a numeral, white space or
+#: signs, digits and the words that a run may hold, three times; a bracketed sign; a full stop written as a word; space
+#: around an at sign; an entity; "at" or "dot" between signs; an identifier before "at" and a host behind it.
+SCREEN_WORDS = rf"(?i){NUMBER}(?:(?:{WHITE}|[0-9.()-]|dot|point|punkt|punto|double|triple)+{NUMBER}){{2}}|[\[({{<]{WHITE}*(?:at|@|arroba|ät|dot|\.|point|punkt|punto){WHITE}*[\])}}>]|{WHITE}dot{WHITE}|{WHITE}@|@{WHITE}|&(?:#|commat|period)|[_*](?:at|dot)[_*]|[0-9._%+-][a-z0-9]*{WHITE}+at{WHITE}+[a-z0-9-]+\."
+#: For ``lettered`` both must match: eight characters of a number, and two digits in a row before or behind a letter.
+#: A run has two digits a letter at least, so with eight characters some digits are not alone between letters.
+SCREEN_LETTERED = (r"[0-9OolI](?:[ ().-]{0,2}[0-9OolI]){7}", r"[0-9][ ().-]{0,2}[0-9][ ().-]{0,2}[OolI]|[OolI][ ().-]{0,2}[0-9][ ().-]{0,2}[0-9]")
 
 
 @cache
@@ -252,9 +260,10 @@ def added_spans(text: str, plain: dict[str, list[tuple[int, int]]]) -> dict[str,
 def screened(column: pa.Array):
     """(row, text, plain spans, added spans) for the rows that may hold anything."""
     column = pc.fill_null(column.cast(pa.large_string()), "")
-    may = {kind: pc.match_substring_regex(column, pattern).to_numpy(zero_copy_only=False) for kind, pattern in SCREEN.items()}
+    matches = lambda pattern: pc.match_substring_regex(column, pattern).to_numpy(zero_copy_only=False)
+    may = {kind: matches(pattern) for kind, pattern in SCREEN.items()}
     ascii_only = pc.string_is_ascii(column).to_numpy(zero_copy_only=False)
-    words = pc.match_substring_regex(column, SCREEN_WORDS).to_numpy(zero_copy_only=False)
+    words = matches(SCREEN_WORDS) | matches(SCREEN_LETTERED[0]) & matches(SCREEN_LETTERED[1])
     for r in np.flatnonzero(np.logical_or.reduce([*may.values(), words, ~ascii_only])):
         text = column[int(r)].as_py()
         plain = plain_spans(text, [k for k in KINDS if may[k][r]])

@@ -72,6 +72,44 @@ def test_disguises_map_to_source(text, kind, found):
     assert found not in pii.redact(text, {k: plain[k] + added[k] for k in pii.KINDS})
 
 
+def unscreened(text):
+    plain = pii.plain_spans(text)
+    return plain, pii.added_spans(text, plain)
+
+
+@pytest.mark.parametrize(
+    ("text", "kind"),
+    [
+        ("4111 1111 1111 111l", "card"),
+        ("l234 5678 9012 3452 ok", "card"),
+        ("call +12345678O", "phone"),
+        ("plus four 1 five 2 six 3 seven 4 eight 5", "phone"),
+        ("ip one 9 two.168 dot three dot four", "ip"),
+        ("to a_ at b dot com", "email"),
+        ("to a.b\x1fat\x1fb.com", "email"),
+    ],
+)
+def test_screen_lets_disguises_pass(text, kind):
+    ((_, plain, added),) = scan([text])
+    assert (plain, added) == unscreened(text) and added[kind]
+
+
+def test_screened_and_unscreened_results_agree():
+    rng, texts = random.Random(9), []
+    numbers = ["4111 1111 1111 1111", "+49 151 23456780", "192.168.0.1", "5500-0000-0000-0004", "+1 (743) 555-0104"]
+    alphabet = ["at", "dot", "punkt", "@", ".", "[at]", "( dot )", "_at_", "*dot*", "a_", "j.doe", "x1", "mail", "com", "&#64;", "&period;", *pii.SPELLED, "double", "triple", "plus", "+", "1", "22", "3.4", "O", "l", "é", "Zéro", ", "]
+    for _ in range(6000):
+        if rng.random() < 0.5:
+            text = "".join(rng.choice((" ", " ", " ", "", "-", "\x0b", "\xa0")) + rng.choice(alphabet) for _ in range(rng.randint(1, 12)))
+        else:
+            text = "".join({"0": rng.choice("Oo"), "1": rng.choice("lI")}[c] if c in "01" and rng.random() < 0.2 else c for c in rng.choice(numbers))
+            text = rng.choice(("", "to ", "é ")) + text + rng.choice(("", " ok", "."))
+        texts.append(text)
+    assert sum(any(unscreened(t)[1].values()) for t in texts) > 500
+    for text, (_, plain, added) in zip(texts, scan(texts)):
+        assert (plain, added) == unscreened(text), text
+
+
 def test_clean_texts_stay():
     texts = ["look at the dot com era", "one two three", "We met at noon. A dot is a dot.", "seven eight nine ten", "Ünïcödé nothing here", "the at sign (at) alone", "see you at example.com soon", "look_at_this.value = 3", "meet us @ noon. fine", "Il y a 10 loIlI ooo 1 0", "section 1.1 at page 3.2"]
     for _, plain, added in scan(texts):
