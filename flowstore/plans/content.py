@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .. import baselines, dedup, flows, http, layout, metrics
+from .. import baselines, dedup, flows, http, layout, metrics, query
 from ..schema import CONFIG
 from ..sources import adapters
+from .common import build_store
 from .registry import register
 
 EMPTY = "encode('', 'utf-8')"
@@ -116,9 +119,21 @@ def m7b(spark, sf_dir):
 @register("m16_fetch_content", "SELECT doc_id AS flow_id, sha1(text) AS hash FROM documents WHERE octet_length(encode(text)) > 0 AND doc_id % 10 = 3")
 def m16(spark, sf_dir):
     """Bytes of every tenth flow, the answer of a query, through map and chunks."""
-    rows = chunks(spark, sf_dir)
-    maps = layout.flow_map(rows).filter(F.col("flow_id") % 10 == 3)
-    return layout.flow_pieces(maps, rows).select("flow_id", F.sha1("content").alias("hash"))
+    s = content_store(spark, sf_dir)
+    return query.fetch(s, s.meta.filter(F.col("flow_id") % 10 == 3)).select("flow_id", F.sha1("content").alias("hash"))
+
+
+def content_store(spark, sf_dir) -> query.FlowStore:
+    """The store of the documents' web flows with the chunks and maps of their bodies."""
+    s, rows = build_store(adapters.web_packets(spark, sf_dir)), chunks(spark, sf_dir)
+    return replace(s, chunks=rows, maps=layout.flow_map(rows))
+
+
+@register("m16_fetch_all", "SELECT doc_id AS flow_id, sha1(text) AS hash FROM documents WHERE octet_length(encode(text)) > 0")
+def m16a(spark, sf_dir):
+    """Bytes of every flow that a query without bounds finds, through map and chunks."""
+    s = content_store(spark, sf_dir)
+    return query.fetch(s, query.search(s, query.FlowQuery())).select("flow_id", F.sha1("content").alias("hash"))
 
 
 @register("m27_multi_buffer", f"SELECT doc_id AS flow_id, CAST((octet_length(encode(text)) + {W - 1}) // {W} AS BIGINT) AS pieces, sha1(text) AS hash FROM documents WHERE octet_length(encode(text)) > {W}")
