@@ -194,10 +194,13 @@ def bucket(doc_id: Column, modulus: int) -> Column:
 
 
 def fit(training: DataFrame, max_docs: int = 3000, epochs: int = 3, max_labels: int = 1024) -> dict | None:
-    """Fit on ``training`` (doc_id, text, lang).  ``max_docs`` bounds the sample, ``max_labels`` the labels learned (the
-    most frequent).  None if there is nothing to learn from."""
+    """Fit on ``training`` (doc_id, text, lang).  ``max_docs`` bounds the sample, ``max_labels`` the labels: a
+    table with more of them is refused, since a label left out could never be predicted.  None if there is nothing to
+    learn from."""
     training = training.select("doc_id", "text", F.col("lang").cast("string").alias("lang")).filter(F.col("text").isNotNull() & F.col("lang").isNotNull())
-    labels = training.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max_labels).collect()
+    labels = training.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max_labels + 1).collect()
+    if len(labels) > max_labels:
+        raise ValueError(f"more than {max_labels} labels; every label is learned, so max_labels must be raised")
     if not labels:
         return None
     names = sorted(r["lang"] for r in labels)

@@ -4,6 +4,7 @@ import random
 import zlib
 
 import numpy as np
+import pytest
 from flowstore.llm import langid
 
 
@@ -62,3 +63,10 @@ def test_ftrl_is_sparse_and_learns():
         model.learn(np.array([label, 7]), np.array([1.0, rng.normal() * 0.01]), label)
     w = model.weights()
     assert w[0, 0] > 0 > w[0, 1] and w[1, 1] > 0 and not w[7].any() and np.count_nonzero(w) <= 4
+
+
+def test_more_labels_than_can_be_learned_are_refused(make):
+    rows = make([(k, f"text number {k} of some words", "s") for k in range(12)])
+    with pytest.raises(ValueError, match="more than 1 labels"):
+        langid.fit(rows, max_labels=1)
+    assert langid.fit(rows, max_labels=2)["names"] == ["de", "en"]
