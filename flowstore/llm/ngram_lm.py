@@ -1,20 +1,26 @@
 """N-gram language model in Elias-Fano tries, trained on the whole corpus, and scores of whole texts.
 
 Tokens are words between white space (A-Z lower-cased), then one end token a document.  Every word, pair and triple of
-the training documents is kept (``share`` above 0 keeps those that make at least that share of all tokens), so the model
-grows with the corpus.  It lies in shards by a hash of an n-gram's first word; a word with at least HOT of all tokens
-(at most 1 / HOT of them) is spread over all shards by its first two.
-
-Texts are read in pieces.  A piece sends each shard the distinct n-grams of its texts, as a trie, with how often they
-occur in training documents; the shard adds these up into its own trie (sorted words within their context, child ranges
-as Elias-Fano coded monotone pointers), looks up what each piece asked, and returns counts and back-offs.  Words of the
-second and third place are 48 bits of their hash within a context, first words 64 bits.  Nothing but the frequent words,
-at most 1 / HOT, goes through the driver; a task holds one shard, or one piece.
-
-Probabilities are interpolated absolute discounting over the kept n-grams, from exact counts; they sum to one for every
-context.  Words that aren't kept have no context of their own and share one probability, uniformly over their types.
-``Trie`` is also the model in one buffer, with 8-bit quantised log10 probabilities and back-offs, that ``Trie.open``
-maps from a file or wraps in memory.
+the training documents is kept, so the model grows with the corpus.
+
+1. ``_pieces``: texts become pieces of numbered words, written once to the shared folder; so a task that is run again
+   finds the same pieces.
+2. ``_dictionary``: each range of word hashes counts its words and numbers them, frequent ones first.  ``_translate``
+   rewrites the pieces in these numbers, with the words' counts.
+3. ``_ask``: a piece sends each shard its distinct n-grams as a small trie, with how often they occur in training
+   documents.  Shards go by the first word; a word with at least HOT of all tokens is spread by its first two, and a pair
+   of words with at least BUSY of all tokens each over COPIES shards by the third.
+4. ``_answer``: a shard adds up what it got into one buffer that is mapped as a trie: sorted words within their context,
+   child ranges as Elias-Fano coded monotone pointers, discounted probabilities and back-offs as 8-bit codes.  Each
+   piece's n-grams are looked up by successor search inside their context, and the codes go back.
+5. ``_score``: pieces add up the scores of their texts.
+
+A task holds one shard or one piece; their numbers grow with the corpus.  Only what is left for the followers of hot
+words, at most 1 / HOT numbers, goes through the driver.
+
+Probabilities are interpolated absolute discounting; before coding they sum to one for every context.  Codes are steps
+of 1 / STEPS of a decade, the same at every size and for any number of shards; ``coded=False`` scores with the uncoded
+numbers.  ``Trie`` is also a whole model in one buffer, which ``Trie.open`` maps from a file or wraps in memory.
 
 Edge cases: null text counts as empty, one end token; null doc_id trains and is not held out; an empty table gives an
 empty result; without training documents N and V are 0 and every token is unknown; repeated rows are scored alike;
@@ -27,22 +33,51 @@ import os
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..scratch import discard
 from ..session import map_arrow
-from ._common import groups_of, materialise, partitions_for
+from ._common import groups_of, materialise
 from ._text import buffers, mix, texts_words
 from .langid import bucket
 
 U64 = np.uint64
 END = U64(0x9D39247E33776D41)
-#: least share of all tokens of a kept n-gram; 0 keeps all
-SHARE = 0.0
 #: share of all tokens from which a word is spread over the shards
 HOT = 1e-4
+#: share of all tokens from which a word makes pairs that are spread, and over how many shards
+BUSY = 1 / 256
+COPIES = 16
+#: tokens that a shard gets on average
+SHARD_TOKENS = 1 << 20
 DISCOUNT = 0.75
 CODES = 256
+#: codes of a shard: steps a decade, and the code of what isn't there
+STEPS = 24
+NONE = 255
+
+
+def bundle(*arrays: np.ndarray) -> bytes:
+    """Arrays byte plane by byte plane, compressed, their lengths in front."""
+    raw = b"".join(np.ascontiguousarray(x).view(np.uint8).reshape(len(x), -1).T.tobytes() for x in arrays if len(x))
+    return np.array([len(x) for x in arrays], np.uint64).tobytes() + zstandard.ZstdCompressor(level=3).compress(raw)
+
+
+def unbundle(blob: bytes, *kinds) -> list[np.ndarray]:
+    sizes = np.frombuffer(blob, np.uint64, len(kinds)).astype(np.int64)
+    data, at, out = zstandard.ZstdDecompressor().decompress(blob[8 * len(kinds) :]), 0, []
+    for n, kind in zip(sizes, kinds):
+        width = np.dtype(kind).itemsize
+        part = np.frombuffer(data, np.uint8, n * width, at)
+        out.append(np.ascontiguousarray(part.reshape(width, n).T).view(kind).reshape(-1))
+        at += n * width
+    return out
+
+
+def gaps(ascending: np.ndarray) -> np.ndarray:
+    return np.diff(ascending, prepend=ascending[:1] * 0)
 
 
 def batch_tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -58,103 +93,6 @@ def batch_tokens(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return out, count + 1
 
 
-def packed_by_bucket(keys: np.ndarray, counts: np.ndarray, buckets: int) -> pa.RecordBatch:
-    """Sorted keys and their counts, by bucket of a hash of the key."""
-    where = ((keys * U64(0x9E3779B97F4A7C15)) >> U64(33)) % U64(buckets)
-    order = np.argsort(where, kind="stable")
-    where, keys, counts = where[order].astype(np.int64), keys[order], counts[order]
-    edges = np.flatnonzero(np.concatenate(([True], where[1:] != where[:-1], [True]))) if len(keys) else np.zeros(1, np.int64)
-    cut = list(zip(edges, edges[1:]))
-    # planes of 16 bits: the high ones hardly vary, so that shuffles compress
-    planes = lambda x, kind: np.concatenate([p for p in np.ascontiguousarray(x).view(np.uint16).reshape(len(x), -1).T]).tobytes()
-    return pa.RecordBatch.from_arrays(
-        [pa.array(where[edges[:-1]], pa.int32()), pa.array([planes(keys[a:b], 4) for a, b in cut], pa.binary()), pa.array([planes(counts[a:b].astype(np.uint32), 2) for a, b in cut], pa.binary())], ["bucket", "keys", "counts"]
-    )
-
-
-HELD = 3 << 20
-
-
-def counted_up(parts, buckets: int):
-    """Adds up (sorted keys, counts) of pieces within a task, and packs them whenever HELD distinct keys are there."""
-    keys, counts, waiting, size = np.zeros(0, np.uint64), np.zeros(0, np.int64), [], 0
-    for part in parts:
-        waiting.append(part)
-        size += len(part[0])
-        if size >= HELD // 2:
-            keys, counts = _merged([(keys, counts), *waiting])
-            waiting, size = [], 0
-            if len(keys) >= HELD:
-                yield packed_by_bucket(keys, counts, buckets)
-                keys, counts = keys[:0], counts[:0]
-    keys, counts = _merged([(keys, counts), *waiting])
-    if len(keys):
-        yield packed_by_bucket(keys, counts, buckets)
-
-
-def _merged(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
-    keys, counts = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
-    if not len(keys):
-        return keys, counts
-    order = np.argsort(keys, kind="stable")
-    keys = keys[order]
-    first = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1])))
-    return keys[first], np.add.reduceat(counts[order], first)
-
-
-def unplaned(packed: bytes, kind) -> np.ndarray:
-    width = np.dtype(kind).itemsize // 2
-    return np.ascontiguousarray(np.frombuffer(packed, np.uint16).reshape(width, -1).T).view(kind).reshape(-1)
-
-
-def _add_up(least: float):
-    """Sorted by bucket: total counts, those of at least ``least``; types and tokens count all."""
-
-    def add(batches):
-        for (where,), table in groups_of(batches, 1):
-            keys = np.concatenate([unplaned(p, np.uint64) for p in table.column(1).to_pylist()])
-            counts = np.concatenate([unplaned(p, np.uint32) for p in table.column(2).to_pylist()]).astype(np.int64)
-            order = np.argsort(keys, kind="stable")
-            keys, counts = keys[order], counts[order]
-            first = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1])))
-            keys, counts = keys[first], np.add.reduceat(counts, first)
-            types, tokens, keep = len(keys), int(counts.sum()), counts >= least
-            arrays = [pa.array([where], pa.int32()), pa.array([keys[keep].tobytes()], pa.binary()), pa.array([counts[keep].tobytes()], pa.binary()), pa.array([types], pa.int64()), pa.array([tokens], pa.int64())]
-            yield pa.RecordBatch.from_arrays(arrays, ["bucket", "keys", "counts", "types", "tokens"])
-
-    return add
-
-
-PACKED = "bucket int, keys binary, counts binary"
-SUMMED = PACKED + ", types long, tokens long"
-
-
-def counted(rows: DataFrame, counter, buckets: int, least: float) -> DataFrame:
-    offered = map_arrow(rows, counter, PACKED)
-    return map_arrow(offered.repartition(buckets, "bucket").sortWithinPartitions("bucket"), _add_up(least), SUMMED)
-
-
-def gathered(summed: DataFrame, least: float = 0) -> tuple[np.ndarray, np.ndarray]:
-    """Keys in order and counts of words that occur ``least`` times; only for ``least`` that grows with the corpus."""
-    keys, counts = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
-
-    def frequent(batches):
-        for batch in batches:
-            ks, cs = [], []
-            for k, c in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                k, c = np.frombuffer(k, np.uint64), np.frombuffer(c, np.int64)
-                ks.append(k[c >= least].tobytes())
-                cs.append(c[c >= least].tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(ks, pa.binary()), pa.array(cs, pa.binary())], ["keys", "counts"])
-
-    for r in map_arrow(summed.select("keys", "counts"), frequent, "keys binary, counts binary").toLocalIterator():
-        keys.append(np.frombuffer(r["keys"], np.uint64))
-        counts.append(np.frombuffer(r["counts"], np.int64))
-    keys, counts = np.concatenate(keys), np.concatenate(counts)
-    order = np.argsort(keys)
-    return keys[order], counts[order]
-
-
 class EliasFano:
     """A monotone sequence: low bits packed, high bits in unary, select by running counts of ones in 64-bit words."""
 
@@ -208,9 +146,7 @@ def quantise(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Trie:
-    """Levels 1 to 3 of n-grams over word ids (0: all words that aren't kept)."""
-
-    NAMES = ("code1", "book1", "back1", "bbook1", "word2", "code2", "book2", "back2", "bbook2", "word3", "code3", "book3")
+    """Levels 1 to 3 of n-grams over word ids, in arrays by name; ``p1`` and ``p2`` are the pointers to children."""
 
     def __init__(self, arrays: dict[str, np.ndarray]):
         self.arrays = arrays
@@ -264,23 +200,26 @@ class Trie:
             at += n * kind.itemsize + (-n * kind.itemsize) % 8
         return cls(arrays)
 
-    def child(self, level: int, parent: np.ndarray, word: np.ndarray) -> np.ndarray:
-        """Place of ``word`` among the children of ``parent`` (a place on ``level``), -1 for none."""
+    def child(self, level: int, parent: np.ndarray, word: np.ndarray, children: np.ndarray | None = None) -> np.ndarray:
+        """Place of each ``word`` among the children of its parent (a place on ``level``), -1 for none.  With ``children``
+        the words come in runs, so many for each parent; parents of -1 have no children."""
         words = self.arrays[f"word{level + 1}"]
-        out = np.full(len(parent), -1, dtype=np.int64)
-        if not len(words) or not len(parent):
+        out = np.full(len(word), -1, dtype=np.int64)
+        if not len(words) or not len(word):
             return out
-        pointers = self.pointers[level - 1]
-        lo, end = pointers.get(parent), pointers.get(parent + 1)
-        hi = end.copy()
-        while True:  # successor of the word in its context's range
-            live = lo < hi
-            if not live.any():
-                break
-            middle = (lo + hi) >> 1
-            less = live & (words[np.minimum(middle, len(words) - 1)] < word)
-            lo = np.where(less, middle + 1, lo)
-            hi = np.where(live & ~less, middle, hi)
+        known = np.maximum(parent, 0)
+        lo, end = self.pointers[level - 1].get(known), self.pointers[level - 1].get(known + 1)
+        end = np.where(parent >= 0, end, lo)
+        if children is not None:
+            lo, end = np.repeat(lo, children), np.repeat(end, children)
+        live, hi = np.flatnonzero(lo < end), end.copy()
+        while len(live):  # successor of the word in its context's range
+            low, high = lo[live], hi[live]
+            middle = (low + high) >> 1
+            less = words[middle] < word[live]
+            low, high = np.where(less, middle + 1, low), np.where(less, high, middle)
+            lo[live], hi[live] = low, high
+            live = live[low < high]
         hit = (lo < end) & (words[np.minimum(lo, len(words) - 1)] == word)
         out[hit] = lo[hit]
         return out
@@ -311,243 +250,355 @@ class Trie:
         return out
 
 
-def _words(buckets: int):
-    def parts(batches):
-        for batch in batches:
-            tokens, _ = batch_tokens(batch.column(0))
-            yield np.unique(tokens, return_counts=True)
-
-    return lambda batches: counted_up(parts(batches), buckets)
-
-
 def preceding(count: np.ndarray) -> np.ndarray:
     """How many tokens of the same row stand before each token."""
     return np.arange(int(count.sum())) - np.repeat(np.cumsum(count) - count, count)
 
 
-ASK = ["bucket", "kind", "piece", "a", "b", "c", "d", "e", "f", "g", "h"]
-ASKED = "bucket int, kind int, piece long, " + ", ".join(f"{x} binary" for x in "abcdefgh")
-#: kinds of rows
-NGRAMS, TEXTS, SPREAD = 0, 1, 2
+ROW = "piece long, kind int, number int, blob binary"
+#: kinds of rows, in the order in which a piece needs them
+TEXT, WORDS, TOTALS, SPREAD = 0, 1, 2, 3
+BODY = (np.uint32, np.uint32, np.int64, bool, bool)
+TRANSLATED = (np.uint64, np.uint64, *BODY)
+ASKED = (np.uint64, np.uint64, np.uint32, np.uint64, np.uint8, np.uint32, np.uint32, np.uint64, np.uint32)
+U32 = np.uint32
 
 
-def planes(x: np.ndarray, parts: int) -> bytes:
-    """The low ``parts`` planes of 16 bits: the high ones hardly vary, so that shuffles compress."""
-    return np.ascontiguousarray(x).view(np.uint16).reshape(len(x), x.itemsize // 2)[:, :parts].T.tobytes()
+def batches_of(rows, names: list[str], kinds: list, size: int = 4 << 20):
+    """Tuples whose last item is bytes, as record batches of about ``size`` bytes."""
+    held, total = [], 0
+    for row in rows:
+        held.append(row)
+        total += len(row[-1]) + 32
+        if total >= size:
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*held), kinds)], names)
+            held, total = [], 0
+    if held:
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*held), kinds)], names)
 
 
-def unplanes(packed: bytes, parts: int, kind) -> np.ndarray:
-    low = np.frombuffer(packed, np.uint16).reshape(parts, -1)
-    out = np.zeros((low.shape[1], np.dtype(kind).itemsize // 2), np.uint16)
-    out[:, :parts] = low.T
-    return out.view(kind).reshape(-1)
+def to_pieces(rows):
+    return batches_of(rows, ["piece", "kind", "number", "blob"], [pa.int64(), pa.int32(), pa.int32(), pa.binary()])
 
 
-class Arranged:
-    """The distinct n-grams of a piece in the order in which its shards are asked for them.
+def to_buckets(rows):
+    return batches_of(rows, ["bucket", "piece", "blob"], [pa.int32(), pa.int64(), pa.binary()])
 
-    ``word_at``: words by (shard, word), ``pairs``: (v << 32 | w) by (shard, v, w), ``triples``: (place of the pair << 32
-    | w).  ``pair`` and ``triple`` tell each token's place in them, -1 where too few tokens precede it.
-    """
 
-    def __init__(self, words: np.ndarray, ids: np.ndarray, counts: np.ndarray, hot: np.ndarray, buckets: int):
-        self.hot_at = np.minimum(np.searchsorted(hot, words), max(len(hot) - 1, 0))
-        self.hot = hot[self.hot_at] == words if len(hot) else np.zeros(len(words), dtype=bool)
-        before, n = preceding(counts), len(ids)
-        two = np.flatnonzero(before >= 1)
-        pairs, which = np.unique((ids[two - 1].astype(np.uint64) << U64(32)) | ids[two].astype(np.uint64), return_inverse=True)
-        v, w = (pairs >> U64(32)).astype(np.int64), (pairs & U64(0xFFFFFFFF)).astype(np.int64)
-        own = (mix(words.copy()) >> U64(33)) % U64(buckets)
-        where = np.where(self.hot[v], (mix(words[v] + mix(words[w])) >> U64(33)) % U64(buckets), own[v])
-        order = np.argsort(where, kind="stable")
-        rank = np.empty(len(order), dtype=np.int64)
-        rank[order] = np.arange(len(order))
-        self.pairs, self.pair_bucket = pairs[order], where[order].astype(np.int64)
-        self.pair = np.full(n, -1, dtype=np.int64)
-        self.pair[two] = rank[which]
-        three = np.flatnonzero(before >= 2)
-        self.triples, which = np.unique((self.pair[three - 1].astype(np.uint64) << U64(32)) | ids[three].astype(np.uint64), return_inverse=True)
-        self.triple = np.full(n, -1, dtype=np.int64)
-        self.triple[three] = which
-        cold = np.flatnonzero(~self.hot).astype(np.uint64)
-        entries = np.unique(np.concatenate([(own[cold] << U64(32)) | cold, (where[order] << U64(32)) | v[order].astype(np.uint64)]))
-        self.word_bucket, self.word_at = (entries >> U64(32)).astype(np.int64), (entries & U64(0xFFFFFFFF)).astype(np.int64)
-        at = (where[order] << U64(32)) | v[order].astype(np.uint64)
-        self.children1 = np.diff(np.searchsorted(at, np.append(entries, U64(0xFFFFFFFFFFFFFFFF))))
-        parent = (self.triples >> U64(32)).astype(np.int64)
-        self.triple_bucket = self.pair_bucket[parent]
-        self.children2 = np.bincount(parent, minlength=len(pairs))
-
-
-def _ask(hot: np.ndarray, buckets: int):
-    """(held_out, doc_id, text): the n-grams of each piece by shard, and its texts as numbers of its words."""
-
-    def ask(batches):
+def _pieces(batches):
+    """(held_out, doc_id, text) -> (piece, tokens, trained, words, body): words are sorted hashes and times in training
+    documents, the body holds places in them."""
+
+    def rows():
         for batch in batches:
             if not batch.num_rows:
                 continue
             tokens, counts = batch_tokens(batch.column(2))
             words, ids = np.unique(tokens, return_inverse=True)
-            held = batch.column(0).to_numpy(zero_copy_only=False).astype(bool)
-            piece, x = int.from_bytes(os.urandom(8), "little", signed=True), Arranged(words, ids, counts, hot, buckets)
-            trains = np.repeat(~held, counts)
-            times = lambda place, size: np.bincount(place[trains & (place >= 0)], minlength=size).astype(np.uint32)
-            n1, n2, n3 = times(ids, len(words))[x.word_at], times(x.pair, len(x.pairs)), times(x.triple, len(x.triples))
-            w2, w3 = words[(x.pairs & U64(0xFFFFFFFF)).astype(np.int64)], words[(x.triples & U64(0xFFFFFFFF)).astype(np.int64)]
-            edges = [np.searchsorted(b, np.arange(buckets + 1)) for b in (x.word_bucket, x.pair_bucket, x.triple_bucket)]
-            rows = []
+            held, names = batch.column(0).to_numpy(zero_copy_only=False).astype(bool), batch.column(1)
+            times = np.bincount(ids[np.repeat(~held, counts)], minlength=len(words))
+            body = bundle(ids.astype(U32), counts.astype(U32), names.fill_null(0).to_numpy(zero_copy_only=False), names.is_null().to_numpy(zero_copy_only=False), held)
+            yield int.from_bytes(os.urandom(8), "little", signed=True), len(tokens), int(times.sum()), bundle(gaps(words), times.astype(U32)), body
+
+    return batches_of(rows(), ["piece", "tokens", "trained", "words", "body"], [pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary()])
+
+
+def cuts(bucket_of_each: np.ndarray, buckets: int) -> np.ndarray:
+    return np.searchsorted(bucket_of_each, np.arange(buckets + 1))
+
+
+def _offer(buckets: int):
+    """(piece, words) -> words and times by range of their hash."""
+
+    def rows(batches):
+        for batch in batches:
+            for piece, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                steps, times = unbundle(blob, np.uint64, U32)
+                words = np.cumsum(steps, dtype=np.uint64)
+                edges = cuts((words >> U64(32)) * U64(buckets) >> U64(32), buckets)
+                for b in np.flatnonzero(np.diff(edges)):
+                    i, j = edges[b], edges[b + 1]
+                    yield int(b), piece, bundle(gaps(words[i:j]), times[i:j])
+
+    return lambda batches: to_buckets(rows(batches))
+
+
+def _dictionary(buckets: int):
+    """Sorted by range: numbers and counts of each piece's words (0 for words of no training document), and the range's types."""
+
+    def rows(batches):
+        for (where,), table in groups_of(batches, 1):
+            pieces, blobs = table.column(1).to_pylist(), table.column(2).to_pylist()
+            parts = [unbundle(b, np.uint64, U32) for b in blobs]
+            hashes = [np.cumsum(p[0], dtype=np.uint64) for p in parts]
+            words, of = np.unique(np.concatenate(hashes), return_inverse=True)
+            count = np.bincount(of, weights=np.concatenate([p[1] for p in parts])).astype(np.int64)
+            rank = np.empty(len(words), dtype=np.int64)
+            rank[np.argsort(-count, kind="stable")] = np.arange(len(words))
+            number = np.where(count > 0, 1 + rank * buckets + where, 0).astype(np.uint64)
+            at = 0
+            for piece, h in zip(pieces, hashes):
+                own = of[at : at + len(h)]
+                yield piece, WORDS, where, bundle(number[own], count[own].astype(np.uint64))
+                at += len(h)
+            yield where, TOTALS, int((count > 0).sum()), b""
+
+    return lambda batches: to_pieces(rows(batches))
+
+
+def rows_of(batches):
+    for batch in batches:
+        yield from zip(*(c.to_pylist() for c in batch.columns))
+
+
+def pieces_of(batches):
+    """Sorted by piece, kind and number: (piece, rows of the piece)."""
+    current, held = None, []
+    for row in rows_of(batches):
+        if held and row[0] != current:
+            yield current, held
+            held = []
+        current = row[0]
+        held.append(row)
+    if held:
+        yield current, held
+
+
+def _translate(batches):
+    """Bodies and the dictionary's answers of each piece -> its texts in the corpus's numbers, sorted, with counts."""
+
+    def rows():
+        for piece, group in pieces_of(batches):
+            yield from (row for row in group if row[1] == TOTALS)
+            texts = [row for row in group if row[1] == TEXT]
+            if not texts:
+                continue
+            ids, *body = unbundle(texts[0][3], *BODY)
+            parts = [unbundle(row[3], np.uint64, np.uint64) for row in group if row[1] == WORDS]
+            numbers, first, where = np.unique(np.concatenate([p[0] for p in parts]), return_index=True, return_inverse=True)
+            counts = np.concatenate([p[1] for p in parts])[first]
+            yield piece, TEXT, 0, bundle(gaps(numbers), counts, where.astype(U32)[ids], *body)
+
+    return to_pieces(rows())
+
+
+def shard_of(key: np.ndarray, buckets: int) -> np.ndarray:
+    return ((mix(key.copy()) >> U64(32)) * U64(buckets) >> U64(32)).astype(np.int64)
+
+
+class Grams:
+    """The distinct n-grams of a piece in the order in which shards are asked for them.
+
+    ``word``/``word_shard``: contexts.  ``entry``: pairs, those of busy words COPIES times (``copy``); ``triple``: (place
+    of the entry << 32 | word).  ``pair`` and ``third`` are each token's place among pairs and triples, -1 for none.
+    """
+
+    def __init__(self, numbers: np.ndarray, counts: np.ndarray, seq: np.ndarray, lengths: np.ndarray, tokens: int, buckets: int):
+        before, n = preceding(lengths), len(seq)
+        self.known = (numbers > 0)[seq]
+        self.hot = counts >= max(1.0, HOT * tokens)
+        busy = counts >= max(1.0, BUSY * tokens)
+        wide = seq.astype(np.uint64)
+        two = np.flatnonzero((before >= 1) & self.known & np.concatenate(([False], self.known[:-1]))[:n])
+        self.pairs, which = np.unique((wide[two - 1] << U64(32)) | wide[two], return_inverse=True)
+        v, w = (self.pairs >> U64(32)).astype(np.int64), (self.pairs & U64(0xFFFFFFFF)).astype(np.int64)
+        self.pair = np.full(n, -1, dtype=np.int64)
+        self.pair[two] = which
+        both = busy[v] & busy[w]
+        times = np.where(both, COPIES, 1)
+        self.base = np.cumsum(times) - times
+        of = np.repeat(np.arange(len(v)), times)
+        copy = np.arange(len(of)) - self.base[of]
+        one = shard_of(numbers, buckets)
+        where = one[v[of]]
+        spread = np.flatnonzero(self.hot[v[of]])
+        where[spread] = shard_of(numbers[v[of[spread]]] * U64(0x9E3779B97F4A7C15) + numbers[w[of[spread]]] * U64(COPIES) + copy[spread].astype(np.uint64), buckets)
+        order = np.argsort(where, kind="stable")
+        self.rank = np.empty(len(order), dtype=np.int64)
+        self.rank[order] = np.arange(len(order))
+        self.entry, self.copy, self.entry_shard, self.both = of[order], copy[order].astype(np.uint8), where[order], both
+        three = np.flatnonzero((before >= 2) & self.known & (np.concatenate(([-1], self.pair[:-1]))[:n] >= 0))
+        p = self.pair[three - 1]
+        at = self.base[p] + np.where(both[p], (mix(numbers[seq[three]].copy()) % U64(COPIES)).astype(np.int64), 0)
+        self.triples, which = np.unique((self.rank[at].astype(np.uint64) << U64(32)) | wide[three], return_inverse=True)
+        self.third = np.full(n, -1, dtype=np.int64)
+        self.third[three] = which
+        cold = np.flatnonzero(~self.hot & (numbers > 0)).astype(np.uint64)
+        held = (where[order].astype(np.uint64) << U64(32)) | v[of[order]].astype(np.uint64)
+        words = np.unique(np.concatenate([(one.astype(np.uint64)[cold.astype(np.int64)] << U64(32)) | cold, held]))
+        self.word, self.word_shard = (words & U64(0xFFFFFFFF)).astype(np.int64), (words >> U64(32)).astype(np.int64)
+        self.children1 = np.diff(np.append(np.searchsorted(held, words), len(held)))
+        self.parent = (self.triples >> U64(32)).astype(np.int64)
+        self.children2 = np.bincount(self.parent, minlength=len(order))
+
+
+def read_text(blob: bytes) -> list[np.ndarray]:
+    steps, counts, seq, lengths, *rest = unbundle(blob, *TRANSLATED)
+    return [np.cumsum(steps, dtype=np.uint64), counts.astype(np.int64), seq, lengths.astype(np.int64), *rest]
+
+
+def _ask(tokens: int, buckets: int):
+    """(piece, kind, number, blob): the n-grams of each piece by shard."""
+
+    def rows(batches):
+        for piece, kind, _, blob in rows_of(batches):
+            numbers, counts, seq, lengths, _, _, held = read_text(blob)
+            g = Grams(numbers, counts, seq, lengths, tokens, buckets)
+            trains = np.repeat(~held, lengths)
+            times = lambda place, size: np.bincount(place[trains & (place >= 0)], minlength=size).astype(U32)
+            n2, n3 = times(g.pair, len(g.pairs))[g.entry], times(g.third, len(g.triples))
+            w2 = numbers[(g.pairs & U64(0xFFFFFFFF)).astype(np.int64)][g.entry]
+            w3 = numbers[(g.triples & U64(0xFFFFFFFF)).astype(np.int64)]
+            total = np.where(g.hot, counts, 0)[g.word].astype(np.uint64)
+            edges = [cuts(x, buckets) for x in (g.word_shard, g.entry_shard, g.entry_shard[g.parent])]
             for b in np.flatnonzero(np.diff(edges[0])):
-                (i, j), (k, l), (m, o) = ((int(e[b]), int(e[b + 1])) for e in edges)
-                rows.append((b, NGRAMS, piece, planes(words[x.word_at[i:j]], 4), planes(n1[i:j], 2), planes(x.children1[i:j].astype(np.uint32), 2), planes(w2[k:l], 3), planes(n2[k:l], 2), planes(x.children2[k:l].astype(np.uint32), 2), planes(w3[m:o], 3), planes(n3[m:o], 2)))
-            names = batch.column(1)
-            rows.append((abs(piece) % buckets, TEXTS, piece, planes(words, 4), planes(ids.astype(np.uint32), 2), counts.astype(np.int64).tobytes(), names.fill_null(0).to_numpy(zero_copy_only=False).tobytes(), names.is_null().to_numpy(zero_copy_only=False).tobytes(), held.tobytes(), b"", b""))
-            yield _batch(rows)
+                x, y, z = (slice(e[b], e[b + 1]) for e in edges)
+                yield int(b), piece, bundle(gaps(numbers[g.word[x]]), total[x], g.children1[x].astype(U32), w2[y], g.copy[y], n2[y], g.children2[y].astype(U32), w3[z], n3[z])
+
+    return lambda batches: to_buckets(rows(batches))
 
-    return ask
 
+def codes_of(values: np.ndarray) -> np.ndarray:
+    """Steps below 1 on a logarithmic scale; NONE for zero."""
+    with np.errstate(divide="ignore"):
+        steps = np.round(-np.log10(values) * STEPS)
+    return np.where(values > 0, np.clip(steps, 0, NONE - 1), NONE).astype(np.uint8)
 
-def _batch(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = [pa.int32(), pa.int32(), pa.int64(), *[pa.binary()] * 8]
-    return pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(zip(*rows), kinds)], ASK)
+
+DECODED = np.append(10.0 ** (-np.arange(NONE) / STEPS), 0.0)
 
 
 class Shard:
-    """The trie of one shard, from what all pieces sent: words, their followers, and theirs in turn."""
-
-    def __init__(self, asked: list[tuple], least: float):
-        n1, n2, n3 = (np.concatenate([a[k] for a in asked]).astype(np.int64) for k in (1, 4, 7))
-        words = np.concatenate([a[0] for a in asked])
-        self.words, of = np.unique(words[n1 > 0], return_inverse=True)
-        self.count1 = np.bincount(of, weights=n1[n1 > 0], minlength=len(self.words)).astype(np.int64)
-        # hot words are sent with their own times by every piece and shard; their counts are known otherwise
-        at = np.minimum(np.searchsorted(self.words, words), max(len(self.words) - 1, 0))
-        parent = np.repeat(at, np.concatenate([a[2] for a in asked]))
-        followers, parent2 = np.concatenate([a[3] for a in asked]), np.concatenate([a[5] for a in asked])
-        self.word2, self.count2, first, place = self.level(parent, followers, n2, least)
-        parent = np.repeat(place, parent2)
-        self.word3, self.count3, second, _ = self.level(parent, np.concatenate([a[6] for a in asked]), n3, least)
-        own = lambda count, of, size: np.bincount(of, weights=count - DISCOUNT, minlength=size)
-        self.own1, self.own2 = own(self.count2, first, len(self.words)), own(self.count3, second, len(self.word2))
-        arrays = {"word2": self.word2, "word3": self.word3}
-        for k, child, size in ((1, first, len(self.words)), (2, second, len(self.word2))):
+    """The trie of one shard, from what all pieces sent."""
+
+    def __init__(self, asked: list[list[np.ndarray]], coded: bool):
+        words, self.word_of = np.unique(np.concatenate([a[0] for a in asked]), return_inverse=True)
+        total = np.zeros(len(words), dtype=np.int64)
+        np.maximum.at(total, self.word_of, np.concatenate([a[1] for a in asked]).astype(np.int64))
+        parent = np.repeat(self.word_of, np.concatenate([a[2] for a in asked]))
+        second = np.concatenate([a[3] for a in asked]) * U64(COPIES) + np.concatenate([a[4] for a in asked])
+        word2, count2, first, place = self.level(parent, second, np.concatenate([a[5] for a in asked]))
+        parent = np.repeat(place, np.concatenate([a[6] for a in asked]))
+        word3, count3, above, _ = self.level(parent, np.concatenate([a[7] for a in asked]), np.concatenate([a[8] for a in asked]))
+        own = word2 % U64(COPIES) == 0
+        self.words, self.hot, self.followers = words, total > 0, np.bincount(first[own], minlength=len(words))
+        # all that follows a cold word is here, and every training token but an end has a follower
+        total = np.where(self.hot, total, np.bincount(first[own], weights=count2[own], minlength=len(words)))
+        values = {
+            "own2": (count2 - DISCOUNT) / total[first], "own3": (count3 - DISCOUNT) / count2[above],
+            "left1": DISCOUNT * self.followers / np.maximum(total, 1), "left2": DISCOUNT * np.bincount(above, minlength=len(word2)) / np.maximum(count2, 1),
+        }
+        arrays = {"word2": word2, "word3": word3} | {k: codes_of(x) if coded else x for k, x in values.items()}
+        for k, child, size in ((1, first, len(words)), (2, above, len(word2))):
             arrays |= zip((f"p{k}a", f"p{k}b", f"p{k}c"), EliasFano.encode(np.searchsorted(child, np.arange(size + 1))))
-        self.trie = Trie(arrays)
+        self.trie = Trie.open(Trie(arrays).to_bytes())
+        self.none = NONE if coded else 0.0
 
     @staticmethod
-    def level(parent: np.ndarray, word: np.ndarray, n: np.ndarray, least: float):
-        """(words, counts, parents) of the kept n-grams in order, and the place of each one given, -1 for none."""
+    def level(parent: np.ndarray, word: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(words, counts, parents) of the n-grams that occur in training documents, in order, and the place of each one given, -1 for none."""
         live = np.flatnonzero((n > 0) & (parent >= 0))
         order = live[np.lexsort((word[live], parent[live]))]
         p, w = parent[order], word[order]
         new = np.concatenate(([True], (p[1:] != p[:-1]) | (w[1:] != w[:-1]))) if len(p) else np.zeros(0, dtype=bool)
         first = np.flatnonzero(new)
-        count = np.add.reduceat(n[order], first) if len(first) else np.zeros(0, np.int64)
-        keep = count >= least
-        number = np.where(keep, np.cumsum(keep) - 1, -1)
+        count = np.add.reduceat(n[order].astype(np.int64), first) if len(first) else np.zeros(0, np.int64)
         place = np.full(len(parent), -1, dtype=np.int64)
-        place[order] = number[np.cumsum(new) - 1]
-        return w[first][keep], count[keep], p[first][keep], place
-
-    def answer(self, words: np.ndarray, children1: np.ndarray, w2: np.ndarray, children2: np.ndarray, w3: np.ndarray):
-        """Counts of the n-grams asked for, and what is left for lower orders in the context of words and pairs."""
-        found = lambda values, place, none: np.where(place >= 0, values[np.maximum(place, 0)], none) if len(values) else np.full(len(place), none)
-        at = np.minimum(np.searchsorted(self.words, words), max(len(self.words) - 1, 0))
-        one = np.where(self.words[at] == words, at, -1) if len(self.words) else np.full(len(words), -1)
-        two = self.below(1, np.repeat(one, children1), w2)
-        three = self.below(2, np.repeat(two, children2), w3)
-        left = lambda own, count: np.clip(1 - own / np.maximum(count, 1), 1e-12, 1)
-        return found(self.count1, one, 0), found(left(self.own1, self.count1), one, 1.0), found(self.count2, two, 0), found(left(self.own2, self.count2), two, 1.0), found(self.count3, three, 0)
-
-    def below(self, level: int, parent: np.ndarray, word: np.ndarray) -> np.ndarray:
-        out, live = np.full(len(parent), -1, dtype=np.int64), np.flatnonzero(parent >= 0)
-        out[live] = self.trie.child(level, parent[live], word[live])
-        return out
+        place[order] = np.cumsum(new) - 1
+        return w[first], count, p[first], place
 
+    def answers(self, asked: list[list[np.ndarray]]):
+        """For each piece the codes of its words' back-offs, of its pairs and their back-offs, and of its triples."""
+        at, a = 0, self.trie.arrays
+        take = lambda name, place: np.where(place >= 0, a[name][place], self.none).astype(a[name].dtype) if len(a[name]) else np.full(len(place), self.none, a[name].dtype)
+        for words, _, children1, w2, copy, _, children2, w3, _ in asked:
+            one = self.word_of[at : at + len(words)]
+            at += len(words)
+            two = self.trie.child(1, one, w2 * U64(COPIES) + copy, children1)
+            yield take("left1", one), take("own2", two), take("left2", two), take("own3", self.trie.child(2, two, w3, children2))
 
-def _answer(hot: np.ndarray, least: float):
-    """Sorted by shard: for each piece the answers in its order; texts pass; parts of the back-offs of hot words."""
 
-    def answer(batches):
+def _answer(coded: bool):
+    """Sorted by shard: the answers to each piece, and the followers of hot words that lie here."""
+
+    def rows(batches):
         for (where,), table in groups_of(batches, 1):
-            asked, pieces = [], []
-            for batch in table.to_batches():
-                texts = batch.filter(pa.array(batch.column(1).to_numpy() == TEXTS))
-                if texts.num_rows:
-                    yield texts
-                for row in zip(*(c.to_pylist() for c in batch.filter(pa.array(batch.column(1).to_numpy() == NGRAMS)).columns[2:])):
-                    pieces.append(row[0])
-                    asked.append(tuple(unplanes(x, parts, kind) for x, parts, kind in zip(row[1:], (4, 2, 2, 3, 2, 2, 3, 2), (np.uint64, np.uint32, np.uint32, np.uint64, np.uint32, np.uint32, np.uint64, np.uint32))))
-            if not asked:
-                continue
-            shard = Shard(asked, least)
-            for piece, (words, _, children1, w2, _, children2, w3, _) in zip(pieces, asked):
-                c1, left1, c2, left2, c3 = shard.answer(words, children1, w2, children2, w3)
-                u, f = (lambda x: planes(x.astype(np.uint32), 2)), (lambda x: planes(x.astype(np.float32), 2))
-                yield _batch([(where, NGRAMS, piece, u(c1), f(left1), u(c2), f(left2), u(c3), b"", b"", b"")])
-            spread = np.isin(shard.words, hot)
-            yield _batch([(where, SPREAD, 0, shard.words[spread].tobytes(), shard.own1[spread].tobytes(), *[b""] * 6)])
+            pieces = table.column(1).to_pylist()
+            asked = [unbundle(b, *ASKED) for b in table.column(2).to_pylist()]
+            for a in asked:
+                a[0] = np.cumsum(a[0], dtype=np.uint64)
+            shard = Shard(asked, coded)
+            for piece, answer in zip(pieces, shard.answers(asked)):
+                yield piece, WORDS, where, bundle(*answer)
+            if shard.hot.any():
+                yield where, SPREAD, 0, bundle(shard.words[shard.hot], shard.followers[shard.hot])
+
+    return lambda batches: to_pieces(rows(batches))
+
 
-    return answer
+def _followers(batches):
+    for batch in batches:
+        for blob in batch.column(0).to_pylist():
+            words, n = unbundle(blob, np.uint64, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(words.astype(np.int64)), pa.array(n)], ["word", "n"])
 
 
 def _score(model: dict):
-    """Sorted by piece, kind and shard: scores of the piece's texts."""
+    """Sorted by piece, kind and number: scores of the piece's texts."""
 
     def score(batches):
-        hot, buckets, least, tokens, types = (model[k] for k in ("hot", "buckets", "least", "tokens", "types"))
-        n = model["kept_types"] + 1
-        rest = (tokens - model["kept_tokens"] + 1) / (tokens + n) / (types - model["kept_types"] + 1)
-        for _, table in groups_of(batches, 1):
-            parts, texts = [], None
-            for row in table.to_pylist():
-                if row["kind"] == TEXTS:
-                    texts = row
-                else:
-                    parts.append([unplanes(row[k], 2, kind) for k, kind in zip("abcde", (np.uint32, np.float32, np.uint32, np.float32, np.uint32))])
-            words, ids, counts = unplanes(texts["a"], 4, np.uint64), unplanes(texts["b"], 2, np.uint32).astype(np.int64), np.frombuffer(texts["c"], np.int64)
-            x = Arranged(words, ids, counts, hot, buckets)
-            c1, left1, c2, left2, c3 = (np.concatenate([p[k] for p in parts] or [np.zeros(0)]).astype(np.float64) for k in range(5))
-            count, left = np.zeros(len(words)), np.ones(len(words))
-            count[x.word_at], left[x.word_at] = c1, left1
-            count[x.hot], left[x.hot] = model["hot_counts"][x.hot_at[x.hot]], model["hot_left"][x.hot_at[x.hot]]
-            kept = count >= max(least, 1)
-            left = np.where(kept, left, 1.0)
-            one = np.where(kept, (count + 1) / (tokens + n), rest)
-            p = one[ids]
-            two = np.flatnonzero(x.pair >= 0)
-            pair, v = x.pair[two], ids[two - 1]
-            p[two] = np.where(kept[v], np.maximum(c2[pair] - DISCOUNT, 0) / np.maximum(count[v], 1), 0.0) + left[v] * p[two]
-            three = np.flatnonzero(x.triple >= 0)
-            pair = x.pair[three - 1]
-            p[three] = np.maximum(c3[x.triple[three]] - DISCOUNT, 0) / np.maximum(c2[pair], 1) + left2[pair] * p[three]
-            start = np.cumsum(counts) - counts
+        tokens, types, buckets = model["tokens"], model["types"], model["buckets"]
+        kind, value = (np.uint8, DECODED.__getitem__) if model["coded"] else (np.float64, lambda x: x)
+        for _, group in pieces_of(batches):
+            numbers, counts, seq, lengths, names, null, held = read_text(group[0][3])
+            parts = [unbundle(row[3], *[kind] * 4) for row in group[1:]]
+            left1, own2, left2, own3 = (value(np.concatenate([p[k] for p in parts] or [np.zeros(0, kind)])) for k in range(4))
+            g = Grams(numbers, counts, seq, lengths, tokens, buckets)
+            left = np.ones(len(numbers))
+            left[g.word] = left1
+            hot = np.flatnonzero(g.hot & (numbers > 0))
+            if len(hot) and len(model["hot"]):
+                at = np.minimum(np.searchsorted(model["hot"], numbers[hot]), len(model["hot"]) - 1)
+                left[hot] = np.where(model["hot"][at] == numbers[hot], DISCOUNT * model["followers"][at] / counts[hot], 1.0)
+            p = ((counts + 1) / (tokens + types + 1))[seq]
+            two = np.flatnonzero((preceding(lengths) >= 1) & np.concatenate(([False], g.known[:-1])))
+            second = own2[g.rank[g.base]]
+            p[two] = np.where(g.pair[two] >= 0, second[g.pair[two]], 0.0) + left[seq[two - 1]] * p[two] if len(second) else left[seq[two - 1]] * p[two]
+            rest = np.bincount(g.entry, weights=left2, minlength=len(second))
+            follows = np.flatnonzero((preceding(lengths) >= 2) & (np.concatenate(([-1], g.pair[:-1])) >= 0))
+            above = g.pair[follows - 1]
+            follows, above = follows[second[above] > 0], above[second[above] > 0]
+            third = np.where(g.third[follows] >= 0, own3[g.third[follows]], 0.0) if len(own3) else 0.0
+            p[follows] = third + np.clip(rest[above], 1e-12, 1) * p[follows]
+            start = np.cumsum(lengths) - lengths
             total = lambda y: np.add.reduceat(y, start)
-            names = pa.array(np.frombuffer(texts["d"], np.int64), mask=np.frombuffer(texts["e"], bool))
-            base = total(np.log10(count + 1)[ids]) - counts * np.log10(tokens + types + 1)
-            arrays = [names, pa.array(np.frombuffer(texts["f"], bool)), pa.array(counts), pa.array(total((count > 0)[ids].astype(np.int64))), pa.array(np.full(len(counts), tokens)), pa.array(base), pa.array(total(np.log10(p)))]
+            base = total(np.log10(counts + 1)[seq]) - lengths * np.log10(tokens + types + 1)
+            arrays = [pa.array(names, mask=null), pa.array(held), pa.array(lengths), pa.array(total(g.known.astype(np.int64))), pa.array(np.full(len(lengths), tokens)), pa.array(base), pa.array(total(np.log10(p)))]
             yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
     return score
 
 
-def score_texts(docs: DataFrame, modulus: int = 7, held: int = 2, share: float = SHARE) -> DataFrame:
+def score_texts(docs: DataFrame, modulus: int = 7, held: int = 2, coded: bool = True) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
-    fold, buckets = bucket(F.col("doc_id"), modulus), max(16, partitions_for(docs.sparkSession))
-    words = materialise(counted(docs.filter(fold != held).select("text"), _words(buckets), buckets, 0), "words")
-    sums = words.agg(F.sum("types"), F.sum("tokens")).first()
-    types, tokens = sums[0] or 0, sums[1] or 0
-    least = max(1.0, share * tokens)
-    hot, hot_counts = gathered(words, max(1.0, HOT * tokens))
-    kept = gathered(words, least)[1] if share > 0 else None  # at most 1 / share
+    fold = bucket(F.col("doc_id"), modulus)
     rows = docs.select((fold == held).alias("held_out"), F.col("doc_id").cast("long").alias("doc_id"), "text")
-    asked = map_arrow(rows, _ask(hot, buckets), ASKED).repartition(buckets, "bucket").sortWithinPartitions("bucket")
-    answered = materialise(map_arrow(asked, _answer(hot, least), ASKED), "answers")
-    own = np.zeros(len(hot))
-    for r in answered.filter(F.col("kind") == SPREAD).select("a", "b").toLocalIterator():  # at most 1 / HOT words a shard
-        own[np.searchsorted(hot, np.frombuffer(r["a"], np.uint64))] += np.frombuffer(r["b"], np.float64)
-    model = {
-        "hot": hot, "hot_counts": hot_counts, "hot_left": np.clip(1 - own / np.maximum(hot_counts, 1), 1e-12, 1), "buckets": buckets, "least": least, "tokens": int(tokens), "types": int(types),
-        "kept_types": int(types) if kept is None else len(kept), "kept_tokens": int(tokens) if kept is None else int(kept.sum()),
-    }
-    pieces = answered.filter(F.col("kind") != SPREAD).select("piece", "kind", "bucket", *"abcdef").repartition("piece").sortWithinPartitions("piece", "kind", "bucket")
-    return map_arrow(pieces, _score(model), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    pieces = materialise(map_arrow(rows, _pieces, "piece long, tokens long, trained long, words binary, body binary"), "pieces")
+    sums = pieces.agg(F.sum("tokens"), F.sum("trained")).first()
+    tokens, buckets = int(sums[1] or 0), 16 + int((sums[0] or 0) // SHARD_TOKENS)
+    by_bucket = lambda frame: frame.repartition(buckets, "bucket").sortWithinPartitions("bucket")
+    by_piece = lambda frame: frame.repartition("piece").sortWithinPartitions("piece", "kind", "number")
+    offered = map_arrow(pieces.select("piece", "words"), _offer(buckets), "bucket int, piece long, blob binary")
+    bodies = pieces.select("piece", F.lit(TEXT).alias("kind"), F.lit(0).alias("number"), F.col("body").alias("blob"))
+    translated = map_arrow(by_piece(bodies.unionByName(map_arrow(by_bucket(offered), _dictionary(buckets), ROW))), _translate, ROW)
+    texts = materialise(translated, "texts")
+    discard(pieces)
+    types = int(texts.filter(F.col("kind") == TOTALS).agg(F.sum("number")).first()[0] or 0)
+    texts = texts.filter(F.col("kind") == TEXT)
+    asked = map_arrow(texts, _ask(tokens, buckets), "bucket int, piece long, blob binary")
+    answers = materialise(map_arrow(by_bucket(asked), _answer(coded), ROW), "answers")
+    left = map_arrow(answers.filter(F.col("kind") == SPREAD).select("blob"), _followers, "word long, n long").groupBy("word").agg(F.sum("n").alias("n")).collect()  # at most 1 / HOT
+    left.sort()
+    model = {"tokens": tokens, "types": types, "buckets": buckets, "coded": coded, "hot": np.array([r[0] for r in left], np.uint64), "followers": np.array([r[1] for r in left], np.int64)}
+    scored = by_piece(texts.unionByName(answers.filter(F.col("kind") == WORDS)))
+    return map_arrow(scored, _score(model), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

@@ -22,12 +22,11 @@ def corpus(n=150):
     return [(i, " ".join(rng.choice(words[: rng.choice((3, 10, 60))]) for _ in range(rng.randint(0, 30))) + (f" only{i}" if i % 4 == 0 else ""), "s") for i in range(n)]
 
 
-@pytest.mark.parametrize("share", [lm.SHARE, 0.01])
-def test_base_scores_equal_brute_force(make, share):
+def test_base_scores_equal_brute_force(make):
     rows = corpus()
     counts = collections.Counter(t for i, text, _ in rows if zlib.crc32(str(i).encode()) % 7 != 2 for t in tokens(text))
     total, types = sum(counts.values()), len(counts)
-    got = {r["doc_id"]: r for r in lm.score_texts(make(rows), share=share).collect()}
+    got = {r["doc_id"]: r for r in lm.score_texts(make(rows)).collect()}
     for i, text, _ in rows:
         own = tokens(text)
         assert got[i]["n_tokens"] == len(own) and got[i]["n_known"] == sum(counts[t] > 0 for t in own) and got[i]["train_tokens"] == total
@@ -90,11 +89,20 @@ def test_elias_fano(values):
     assert lm.EliasFano(parts).get(np.arange(len(values))).tolist() == values
 
 
-def test_planes_round_trip():
-    keys = np.sort(np.random.default_rng(1).integers(0, 1 << 63, 1000, dtype=np.uint64))
-    batch = lm.packed_by_bucket(keys, np.arange(1000), 7)
-    back = {int(k): int(c) for ks, cs in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist()) for k, c in zip(lm.unplaned(ks, np.uint64), lm.unplaned(cs, np.uint32))}
-    assert back == {int(k): c for c, k in enumerate(keys)}
+def test_bundles_round_trip():
+    rng = np.random.default_rng(1)
+    arrays = [np.sort(rng.integers(0, 1 << 63, 1000, dtype=np.uint64)), np.arange(70, dtype=np.uint32), np.zeros(0, np.int64), rng.random(5), np.array([True, False])]
+    back = lm.unbundle(lm.bundle(*arrays), *(x.dtype for x in arrays))
+    assert all(x.dtype == y.dtype and np.array_equal(x, y) for x, y in zip(arrays, back))
+
+
+def test_successors_in_runs_of_a_context():
+    text, _, pairs, _, trie = small_model()
+    parent = np.array([3, -1, 0, 11])
+    asked = [[1, 2, 3], [0], [], [0, 11]]
+    got = trie.child(1, parent, np.array(sum(asked, []), dtype=np.uint32), np.array([len(a) for a in asked]))
+    place = {k: i for i, k in enumerate(sorted(pairs))}
+    assert got.tolist() == [place.get((int(v), w), -1) for v, a in zip(parent, asked) for w in a]
 
 
 def test_odd_rows(odd):
@@ -103,12 +111,16 @@ def test_odd_rows(odd):
     assert lm.score_texts(odd.limit(0)).count() == 0
 
 
-def test_every_ngram_is_kept_whatever_the_share_of_tokens(make, monkeypatch):
+@pytest.mark.parametrize("hot, busy, shard", [(0.02, 1.0, 1 << 20), (0.02, 0.05, 1000), (0.0, 0.0, 400)])
+def test_every_ngram_is_kept_whatever_the_share_of_tokens(make, monkeypatch, hot, busy, shard):
     # 10 words that together are most tokens, so that words seen once or twice are far below any share
     rng = random.Random(8)
-    monkeypatch.setattr(lm, "HOT", 0.02)
+    monkeypatch.setattr(lm, "HOT", hot)
+    monkeypatch.setattr(lm, "BUSY", busy)
+    monkeypatch.setattr(lm, "SHARD_TOKENS", shard)
     common = [f"c{i}" for i in range(10)]
     rows = [(i, " ".join([*rng.choices(common, k=60), f"rare{i % 40}", f"next{i % 40}", f"last{i % 35}"]), "s") for i in range(120)]
+    rows += [(200 + i, f"c1 c2 unseen{i} c3 c4 c1 unseen{i}", "s") for i in range(12)]
     trained = [tokens(text) for i, text, _ in rows if zlib.crc32(str(i).encode()) % 7 != 2]
     grams = [collections.Counter(tuple(t[k : k + n]) for t in trained for k in range(len(t) - n + 1)) for n in (1, 2, 3)]
     total, types, d = sum(grams[0].values()), len(grams[0]), lm.DISCOUNT
@@ -123,11 +135,16 @@ def test_every_ngram_is_kept_whatever_the_share_of_tokens(make, monkeypatch):
                 p = max(grams[n][(*context, t[k])] - d, 0) / c + d * followers[n - 1][context] / c * p
         return p
 
-    got = {r["doc_id"]: r["score"] for r in lm.score_texts(make(rows)).collect()}
+    plain = {r["doc_id"]: r["score"] for r in lm.score_texts(make(rows), coded=False).collect()}
+    coded = {r["doc_id"]: r["score"] for r in lm.score_texts(make(rows)).collect()}
     for i, text, _ in rows:
         own = tokens(text)
-        assert got[i] == pytest.approx(sum(math.log10(probability(own, k)) for k in range(len(own))), rel=1e-6)
+        want = sum(math.log10(probability(own, k)) for k in range(len(own)))
+        assert plain[i] == pytest.approx(want, rel=1e-6)
+        assert abs(coded[i] - want) < len(own) / lm.STEPS  # a code is off by half a step, and back-offs multiply
 
 
-def test_no_share_of_tokens_cuts_the_model():
-    assert lm.SHARE == 0
+def test_codes_are_within_half_a_step():
+    values = np.array([1.0, 0.75, 0.3, 1e-3, 2.5e-9, 0.0])
+    got = lm.DECODED[lm.codes_of(values)]
+    assert got[-1] == 0 and np.abs(np.log10(got[:-1]) - np.log10(values[:-1])).max() <= 0.5 / lm.STEPS + 1e-9
