@@ -40,7 +40,7 @@ from pyspark.sql import functions as F
 from ..scratch import discard
 from ..session import map_arrow
 from ._common import groups_of, materialise
-from ._text import buffers, mix, texts_words
+from ._text import buffers, groups, mix, texts_words
 from .langid import bucket
 
 U64 = np.uint64
@@ -50,8 +50,9 @@ HOT = 1e-4
 #: share of all tokens from which a word makes pairs that are spread, and over how many shards
 BUSY = 1 / 256
 COPIES = 16
-#: tokens that a shard gets on average
+#: tokens that a shard gets on average, bytes of text in a piece at most (or one text)
 SHARD_TOKENS = 1 << 20
+PIECE_BYTES = 4 << 20
 DISCOUNT = 0.75
 CODES = 256
 #: codes of a shard: steps a decade, and the code of what isn't there
@@ -291,14 +292,16 @@ def _pieces(batches):
 
     def rows():
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            tokens, counts = batch_tokens(batch.column(2))
-            words, ids = np.unique(tokens, return_inverse=True)
-            held, names = batch.column(0).to_numpy(zero_copy_only=False).astype(bool), batch.column(1)
-            times = np.bincount(ids[np.repeat(~held, counts)], minlength=len(words))
-            body = bundle(ids.astype(U32), counts.astype(U32), names.fill_null(0).to_numpy(zero_copy_only=False), names.is_null().to_numpy(zero_copy_only=False), held)
-            yield int.from_bytes(os.urandom(8), "little", signed=True), len(tokens), int(times.sum()), bundle(gaps(words), times.astype(U32)), body
+            _, offsets = buffers(batch.column(2))
+            size = int(offsets[-1] - offsets[0])
+            for i, j in groups(offsets, size // max(-(-size // PIECE_BYTES), 1) * 21 // 20 + 1):
+                part = batch.slice(i, j - i)
+                tokens, counts = batch_tokens(part.column(2))
+                words, ids = np.unique(tokens, return_inverse=True)
+                held, names = part.column(0).to_numpy(zero_copy_only=False).astype(bool), part.column(1)
+                times = np.bincount(ids[np.repeat(~held, counts)], minlength=len(words))
+                body = bundle(ids.astype(U32), counts.astype(U32), names.fill_null(0).to_numpy(zero_copy_only=False), names.is_null().to_numpy(zero_copy_only=False), held)
+                yield int.from_bytes(os.urandom(8), "little", signed=True), len(tokens), int(times.sum()), bundle(gaps(words), times.astype(U32)), body
 
     return batches_of(rows(), ["piece", "tokens", "trained", "words", "body"], [pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary()])
 
@@ -348,7 +351,8 @@ def _dictionary(buckets: int):
 
 def rows_of(batches):
     for batch in batches:
-        yield from zip(*(c.to_pylist() for c in batch.columns))
+        for k in range(batch.num_rows):
+            yield tuple(c[k].as_py() for c in batch.columns)
 
 
 def pieces_of(batches):
@@ -402,8 +406,9 @@ class Grams:
         two = np.flatnonzero((before >= 1) & self.known & np.concatenate(([False], self.known[:-1]))[:n])
         self.pairs, which = np.unique((wide[two - 1] << U64(32)) | wide[two], return_inverse=True)
         v, w = (self.pairs >> U64(32)).astype(np.int64), (self.pairs & U64(0xFFFFFFFF)).astype(np.int64)
-        self.pair = np.full(n, -1, dtype=np.int64)
+        self.pair = np.full(n, -1, dtype=np.int32)
         self.pair[two] = which
+        del wide, two, which
         both = busy[v] & busy[w]
         times = np.where(both, COPIES, 1)
         self.base = np.cumsum(times) - times
@@ -420,9 +425,10 @@ class Grams:
         three = np.flatnonzero((before >= 2) & self.known & (np.concatenate(([-1], self.pair[:-1]))[:n] >= 0))
         p = self.pair[three - 1]
         at = self.base[p] + np.where(both[p], (mix(numbers[seq[three]].copy()) % U64(COPIES)).astype(np.int64), 0)
-        self.triples, which = np.unique((self.rank[at].astype(np.uint64) << U64(32)) | wide[three], return_inverse=True)
-        self.third = np.full(n, -1, dtype=np.int64)
+        self.triples, which = np.unique((self.rank[at].astype(np.uint64) << U64(32)) | seq[three].astype(np.uint64), return_inverse=True)
+        self.third = np.full(n, -1, dtype=np.int32)
         self.third[three] = which
+        del p, at, three, which
         cold = np.flatnonzero(~self.hot & (numbers > 0)).astype(np.uint64)
         held = (where[order].astype(np.uint64) << U64(32)) | v[of[order]].astype(np.uint64)
         words = np.unique(np.concatenate([(one.astype(np.uint64)[cold.astype(np.int64)] << U64(32)) | cold, held]))
