@@ -592,7 +592,7 @@ def score_texts(docs: DataFrame, modulus: int = 7, held: int = 2, coded: bool =
     pieces = materialise(map_arrow(rows, _pieces, "piece long, tokens long, trained long, words binary, body binary"), "pieces")
     sums = pieces.agg(F.sum("tokens"), F.sum("trained")).first()
     tokens, buckets = int(sums[1] or 0), 16 + int((sums[0] or 0) // SHARD_TOKENS)
-    by_bucket = lambda frame: frame.repartition(buckets, "bucket").sortWithinPartitions("bucket")
+    by_bucket = lambda frame: frame.repartitionById(buckets, F.col("bucket")).sortWithinPartitions("bucket")
     by_piece = lambda frame: frame.repartition("piece").sortWithinPartitions("piece", "kind", "number")
     offered = map_arrow(pieces.select("piece", "words"), _offer(buckets), "bucket int, piece long, blob binary")
     bodies = pieces.select("piece", F.lit(TEXT).alias("kind"), F.lit(0).alias("number"), F.col("body").alias("blob"))

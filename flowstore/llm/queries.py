@@ -103,6 +103,23 @@ def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.deduplicate(documents(spark, sf_dir))
 
 
+OP9_SQL = r"""
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+c AS (SELECT doc_id, a, substr(h, 2 * a + 1, 2 * (500 + 49)) AS part FROM (SELECT doc_id, h, unnest(range(0, len(h) // 2, 500)) AS a FROM d WHERE doc_id IS NOT NULL)),
+w AS (SELECT doc_id, a + i AS p, substr(part, 2 * i + 1, 100) AS s FROM (SELECT doc_id, a, part, unnest(range(0, least(500, len(part) // 2 - 49))) AS i FROM c)),
+f AS (SELECT s, min(doc_id) AS first FROM w GROUP BY s),
+hit AS (SELECT DISTINCT w.doc_id, w.p FROM w JOIN f USING (s) WHERE f.first < w.doc_id),
+g AS (SELECT doc_id, p, CASE WHEN p - lag(p) OVER (PARTITION BY doc_id ORDER BY p) <= 50 THEN 0 ELSE 1 END AS new FROM hit),
+i AS (SELECT doc_id, p, sum(new) OVER (PARTITION BY doc_id ORDER BY p ROWS UNBOUNDED PRECEDING) AS run FROM g),
+r AS (SELECT doc_id, min(p) AS a, max(p) + 50 AS b FROM i GROUP BY doc_id, run),
+k AS (SELECT r.doc_id, a, b, substr(h, 2 * coalesce(lag(b) OVER (PARTITION BY r.doc_id ORDER BY a), 0) + 1, 2 * (a - coalesce(lag(b) OVER (PARTITION BY r.doc_id ORDER BY a), 0))) AS part FROM r JOIN d USING (doc_id)),
+x AS (SELECT doc_id, sum(b - a)::BIGINT AS n_removed, count(*) AS n_spans, max(b) AS last, string_agg(part, '' ORDER BY a) AS kept FROM k GROUP BY doc_id)
+SELECT d.doc_id, (len(h) // 2)::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans,
+       sha256(unhex(coalesce(kept || substr(h, 2 * last + 1), h))) AS kept_sha256
+FROM d LEFT JOIN x USING (doc_id)
+"""
+
+
 def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     hits = decontam.scan(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
     names = F.sha2(F.array_join(F.array_sort("items"), ",").cast("binary"), 256)
@@ -144,4 +161,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_mix_sources": OP1_SQL, "op6_near_duplicates": OP6_SQL, "op10_decontaminate": OP10_SQL}
+    return {"op1_mix_sources": OP1_SQL, "op6_near_duplicates": OP6_SQL, "op9_substring_dedup": OP9_SQL, "op10_decontaminate": OP10_SQL}

@@ -1,24 +1,30 @@
 """Exact substring deduplication: every byte covered by a 50-byte string that also starts in a document with a smaller
 doc_id is removed.
 
-Sorting all suffixes of the corpus would move fifty times its size.  Instead each 50-byte window is represented by one
-suffix, the one that starts at its anchor: the leftmost of its 24-byte grams with the least hash.  Equal windows have
-their anchor at the same offset, so duplicates are found among the suffixes that start at anchors (one byte in 14).
+Suffixes go to ranges by their leading bytes, at splitters from a sample that grows with the ranges; a range sorts its
+suffixes by multikey sorting.  Which suffixes stand for the 50-byte windows is an option:
+
+* ``every_suffix=True``: each window is the start of a suffix, and all suffixes take part.
+* By default a window is represented by the one suffix that starts at its anchor, the leftmost of its 24-byte grams with
+  the least hash: one byte in 14.  Equal windows have their anchor at the same offset, so the results are the same.
+  Windows of a gram so frequent that it would fill a range are represented by their own suffixes again, which part
+  where the text around the gram differs; so no range grows with a line that is in every document.
 
 1. ``_offer``: every batch sends the 32-bit residues of its anchors' hashes, packed by bucket, once for each block of
    documents; ``_shared`` answers which occur in two documents.  Hits that are false only cost work.
 2. ``_contexts``: every block of documents (a hash of doc_id) sends the surroundings of its shared anchors, the bytes of
    all windows that an anchor stands for, once for each distinct surrounding with its smallest and largest doc_id.  So a
-   passage in a third of all documents is one entry a block.  Entries are range-partitioned by the leading 24 bytes of
-   the suffix, at splitters from a bounded sample (SAMPLE_DOCS documents).  Equal grams never lie on both sides of a
-   splitter, so nothing is left to compare across boundaries.
-3. ``_resolve``: a range sorts its suffixes by multikey sorting (eight bytes a step, only what is still tied goes on),
-   then the bytes before the anchor, merges equal surroundings, and finds the smallest doc_id of every window; it
-   answers each block with runs of windows that a smaller document has.
+   passage in a third of all documents is one entry a block.
+3. ``_resolve``: a range sorts its suffixes (eight bytes a step, only what is still tied goes on), then the bytes before
+   the anchor, merges equal surroundings, and finds the smallest doc_id of every window; it answers each block with runs
+   of windows that a smaller document has.  Grams, or windows where those stand alone, never lie on both sides of a
+   splitter: the last suffix of a range and the first of the next are unequal in what is compared, so there is no pair
+   to join across a boundary.
 4. ``_remove``: blocks apply the runs to their texts.
 
-Texts are shuffled twice, packed and compressed by block, as is all else that moves; nothing is collected but splitters.
-Block size is BLOCK_BYTES of text whatever the corpus.
+Texts are shuffled twice, packed and compressed by block, as is all else that moves; the driver gets one splitter a range
+and the frequent grams, fewer than ranges.  A block holds ``block_bytes`` of text whatever the corpus: raise it with the
+corpus, so that blocks and splitters stay in the hundred thousands (512 MB at 100 TB).
 
 Edge cases: null text counts as empty; texts under 50 bytes keep everything; rows with the same doc_id don't remove
 from each other; null doc_id neither removes nor is removed from; repeated rows give equal results; an empty table
@@ -37,14 +43,15 @@ from pyspark.sql import functions as F
 
 from ..session import map_arrow
 from ._common import groups_of
-from ._text import BYTE_CODE, _odd, buffers, groups, mix, powers
+from ._text import BYTE_CODE, GROUP_BYTES, _odd, buffers, groups, mix, powers
 
 LENGTH = 50
 GRAM = 24
 LEFT = LENGTH - GRAM  # bytes that a window can hold before its anchor
 WIDTH = LEFT + LENGTH
 BLOCK_BYTES = 16 << 20
-SAMPLE_DOCS = 1000
+#: sampled suffixes a range
+SAMPLE = 64
 U64 = np.uint64
 TAGS = _odd(91, 4)
 
@@ -52,17 +59,24 @@ TAGS = _odd(91, 4)
 class Anchors:
     """Anchors of a group of texts: place, row, hash, first and last window that each stands for."""
 
-    def __init__(self, data: np.ndarray, rows: np.ndarray):
+    def __init__(self, data: np.ndarray, rows: np.ndarray, every: bool = False):
         n = len(data)
         up, self.down = powers(n + 1)
         self.sums = np.zeros(n + 1, dtype=np.uint64)
         np.cumsum(BYTE_CODE[data] * up[:n], out=self.sums[1:])
         self.data, self.rows = data, rows
         empty = np.zeros(0, dtype=np.int64)
-        self.at, self.row, self.hash, self.first, self.last = empty, empty, empty.astype(np.uint64), empty, empty
+        self.at, self.row, self.hash, self.first, self.last, self.alone = empty, empty, empty.astype(np.uint64), empty, empty, empty.astype(bool)
         count = n - LENGTH + 1
         if count <= 0:
             return
+        many = np.maximum(np.diff(rows) - LENGTH + 1, 0)  # windows of each row
+        for_row = np.repeat(np.arange(len(many)), many)
+        windows = np.arange(len(for_row)) - np.repeat(np.cumsum(many) - many, many) + rows[for_row]
+        if every:
+            self.at = self.first = self.last = windows
+            self.row, self.hash, self.alone = for_row, self.hash_of(windows, LENGTH), np.ones(len(windows), dtype=bool)
+            return
         grams = self.hash_of(np.arange(n - GRAM + 1), GRAM)
         # (32 bits of hash, place): the least is the leftmost of the least hash
         low = (grams & U64(0xFFFFFFFF00000000)) | np.arange(len(grams), dtype=np.uint64)
@@ -73,21 +87,39 @@ class Anchors:
             width *= 2
         if width < need:
             span = np.minimum(span[: count], span[need - width : need - width + count])
-        place = (span[:count] & U64(0xFFFFFFFF)).astype(np.int64)
-        many = np.maximum(np.diff(rows) - LENGTH + 1, 0)  # windows of each row
-        for_row = np.repeat(np.arange(len(many)), many)
-        windows = np.arange(len(for_row)) - np.repeat(np.cumsum(many) - many, many) + rows[for_row]
-        place = place[windows]
+        place = (span[:count] & U64(0xFFFFFFFF)).astype(np.int64)[windows]
         if not len(place):
             return
         new = np.flatnonzero(np.concatenate(([True], (place[1:] != place[:-1]) | (for_row[1:] != for_row[:-1]))))
         end = np.concatenate((new[1:], [len(place)])) - 1
         self.at, self.row, self.first, self.last = place[new], for_row[new], windows[new], windows[end]
-        self.hash = grams[self.at]
+        self.hash, self.alone = grams[self.at], np.zeros(len(new), dtype=bool)
 
     def hash_of(self, starts: np.ndarray, length) -> np.ndarray:
         return mix((self.sums[starts + length] - self.sums[starts]) * self.down[starts])
 
+    def kept(self, use: np.ndarray) -> None:
+        self.at, self.row, self.hash, self.first, self.last, self.alone = (x[use] for x in (self.at, self.row, self.hash, self.first, self.last, self.alone))
+
+    def spread(self, frequent: np.ndarray) -> None:
+        """Windows of anchors whose hash is among ``frequent`` stand for themselves."""
+        if not len(frequent) or not len(self.at):
+            return
+        part = np.flatnonzero(frequent[np.minimum(np.searchsorted(frequent, self.hash), len(frequent) - 1)] == self.hash)
+        count = self.last[part] - self.first[part] + 1
+        of = np.repeat(part, count)
+        alone = np.arange(len(of)) - np.repeat(np.cumsum(count) - count, count) + self.first[of]
+        rest = np.ones(len(self.at), dtype=bool)
+        rest[part] = False
+        join = lambda x, y: np.concatenate((x[rest], y))
+        self.at, self.row, self.first, self.last, self.hash = join(self.at, alone), join(self.row, self.row[of]), join(self.first, alone), join(self.last, alone), join(self.hash, self.hash[of])
+        self.alone = np.concatenate((np.zeros(int(rest.sum()), dtype=bool), np.ones(len(of), dtype=bool)))
+
+    def keys(self) -> np.ndarray:
+        """What a range is chosen by: the window where one stands alone, else the gram at the anchor."""
+        size = np.where(self.alone, LENGTH, GRAM)
+        return keys_of(self.data[np.minimum(self.at[:, None] + np.arange(LENGTH), max(len(self.data) - 1, 0))], size)
+
     def surroundings(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(name, most, least) of each anchor's surrounding: a hash of the bytes of its windows, and how many bytes its
         first and last window hold before it."""
@@ -95,6 +127,11 @@ class Anchors:
         return name_of(self.hash_of(self.first, self.last + LENGTH - self.first), most, least), most, least
 
 
+def keys_of(suffixes: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Rows of LENGTH bytes as strings, of which the first ``size`` bytes count."""
+    return np.where(np.arange(LENGTH) < size[:, None], suffixes, 0).astype(np.uint8).view(f"S{LENGTH}").reshape(-1)
+
+
 def name_of(h: np.ndarray, most: np.ndarray, least: np.ndarray) -> np.ndarray:
     return mix(h + (most * 64 + least).astype(np.uint64) * TAGS[0])
 
@@ -146,17 +183,17 @@ def unpack_texts(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.nd
     return ids, null, raw[8 + 17 * n :], np.concatenate(([0], np.cumsum(size)))
 
 
-def row_groups(data: np.ndarray, offsets: np.ndarray):
-    for i, j in groups(offsets):
+def row_groups(data: np.ndarray, offsets: np.ndarray, every: bool):
+    for i, j in groups(offsets, GROUP_BYTES // 4 if every else GROUP_BYTES):
         lo = int(offsets[i])
-        yield i, j, Anchors(data[lo : int(offsets[j])], offsets[i : j + 1] - lo)
+        yield i, j, Anchors(data[lo : int(offsets[j])], offsets[i : j + 1] - lo, every)
 
 
 def bucket_of(h: np.ndarray, buckets: int) -> np.ndarray:
     return ((h >> U64(32)) % U64(buckets)).astype(np.int64)
 
 
-def _offer(buckets: int):
+def _offer(buckets: int, every: bool):
     """(block, doc_id, text) -> (bucket, packed residues, blocks, whether several documents): a value once a block."""
 
     def offer(batches):
@@ -164,7 +201,7 @@ def _offer(buckets: int):
             block = batch.column(0).to_numpy()
             data, offsets = buffers(batch.column(2))
             hashes, rows = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
-            for i, _, anchors in row_groups(data, offsets):
+            for i, _, anchors in row_groups(data, offsets, every):
                 hashes.append(anchors.hash)
                 rows.append(anchors.row + i)
             h, row = np.concatenate(hashes), np.concatenate(rows)
@@ -210,7 +247,8 @@ def _shared(batches):
 def block_rows(batches):
     """(block, kind, number, packed) of rows sorted by block and kind, then a closing (None, ...)."""
     for batch in batches:
-        yield from zip(*(c.to_pylist() for c in batch.columns))
+        for k in range(batch.num_rows):
+            yield tuple(c[k].as_py() for c in batch.columns)
     yield None, 0, 0, b""
 
 
@@ -222,22 +260,21 @@ def window_bytes(data: np.ndarray, at: np.ndarray, most: np.ndarray, least: np.n
 
 
 def distinct_surroundings(parts: list[tuple]) -> tuple:
-    """(name, low, high, most, least, text), one row a name, from pieces of such."""
-    name, low, high, most, least, text = (np.concatenate(x) for x in zip(*parts))
+    """(name, low, high, most, least, text, alone), one row a name, from pieces of such."""
+    name, low, high, most, least, text, alone = (np.concatenate(x) for x in zip(*parts))
     order = np.argsort(name, kind="stable")
     edge = np.flatnonzero(np.concatenate(([True], name[order][1:] != name[order][:-1])))
     first = order[edge]
-    return name[first], np.minimum.reduceat(low[order], edge), np.maximum.reduceat(high[order], edge), most[first], least[first], text[first]
+    return name[first], np.minimum.reduceat(low[order], edge), np.maximum.reduceat(high[order], edge), most[first], least[first], text[first], alone[first]
 
 
-def _contexts(buckets: int, splitters: np.ndarray):
+def _contexts(buckets: int, splitters: np.ndarray, frequent: np.ndarray, every: bool):
     """(block, kind, number, packed): kind 0 holds shared residues, kind 1 documents.  Emits, at the end of a block, its
     distinct surroundings of shared anchors by range."""
 
     def emit(block: int, parts: list[tuple]):
-        _, low, high, most, least, text = distinct_surroundings(parts)
-        grams = np.ascontiguousarray(text[:, LEFT : LEFT + GRAM]).view(f"S{GRAM}").reshape(-1)
-        where = np.searchsorted(splitters, grams, side="right")
+        _, low, high, most, least, text, alone = distinct_surroundings(parts)
+        where = np.searchsorted(splitters, keys_of(text[:, LEFT : LEFT + LENGTH], np.where(alone, LENGTH, GRAM)), side="right")
         order = np.argsort(where, kind="stable")
         where = where[order]
         edges = np.flatnonzero(np.concatenate(([True], where[1:] != where[:-1], [True])))
@@ -261,14 +298,17 @@ def _contexts(buckets: int, splitters: np.ndarray):
             if not len(known):
                 continue
             ids, _, data, offsets = unpack_texts(packed)
-            for i, _, anchors in row_groups(data, offsets):
+            for i, _, anchors in row_groups(data, offsets, every):
                 key = (bucket_of(anchors.hash, buckets).astype(np.uint64) << U64(32)) | (anchors.hash & U64(0xFFFFFFFF))
-                hit = np.flatnonzero(known[np.minimum(np.searchsorted(known, key), len(known) - 1)] == key)
-                if len(hit):
-                    name, most, least = (x[hit] for x in anchors.surroundings())
-                    doc = ids[anchors.row[hit] + i]
-                    text = window_bytes(anchors.data, anchors.at[hit], most, least)
-                    parts.append(distinct_surroundings([(name, doc, doc, most.astype(np.uint8), least.astype(np.uint8), text)]))
+                anchors.kept(known[np.minimum(np.searchsorted(known, key), len(known) - 1)] == key)
+                anchors.spread(frequent)
+                if len(anchors.at):
+                    name, most, least = anchors.surroundings()
+                    doc = ids[anchors.row + i]
+                    text = window_bytes(anchors.data, anchors.at, most, least)
+                    parts.append(distinct_surroundings([(name, doc, doc, most.astype(np.uint8), least.astype(np.uint8), text, anchors.alone)]))
+            if sum(len(part[0]) for part in parts[1:]) > 100_000:
+                parts = [distinct_surroundings(parts)]
 
     return contexts
 
@@ -399,7 +439,7 @@ def removal_mask(anchors: Anchors, ids: np.ndarray, first: int, table: tuple) ->
     return np.cumsum(mask[:-1]) > 0
 
 
-def _remove(batches):
+def _remove(batches, frequent: np.ndarray, every: bool):
     """(block, kind, number, packed): kind 0 holds runs, kind 1 documents."""
     current, held, table = None, [], None
     for block, kind, _, packed in block_rows(batches):
@@ -418,7 +458,8 @@ def _remove(batches):
         ids, null, data, offsets = unpack_texts(packed)
         compare = np.where(null, np.iinfo(np.int64).min, ids)
         size, gone, spans, digest = [], [], [], []
-        for i, j, anchors in row_groups(data, offsets):
+        for i, j, anchors in row_groups(data, offsets, every):
+            anchors.spread(frequent)
             mask = removal_mask(anchors, compare, i, table)
             rows = anchors.rows
             rise = mask & ~np.concatenate(([False], mask[:-1]))
@@ -436,35 +477,74 @@ def _remove(batches):
         yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64(), mask=null), pa.array(size, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.int64()), pa.array(digest)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
 
-def _sample(batches):
-    for batch in batches:
-        data, offsets = buffers(batch.column(0))
-        for _, _, anchors in row_groups(data, offsets):
-            pick = anchors.at[anchors.hash % U64(16) == 0]
-            yield pa.RecordBatch.from_arrays([pa.array([anchors.data[p : p + GRAM].tobytes() for p in pick], pa.binary())], ["gram"])
+def _sample(rate: float, frequent: np.ndarray | None, every: bool):
+    """(doc_id, text) -> the keys of a share of the anchors, or their grams where the frequent ones aren't known yet."""
 
+    def sample(batches):
+        for batch in batches:
+            ids = batch.column(0).fill_null(0).to_numpy().astype(np.uint64)
+            data, offsets = buffers(batch.column(1))
+            for i, _, anchors in row_groups(data, offsets, every):
+                if frequent is not None:
+                    anchors.spread(frequent)
+                # by document and place, so that no gram is left out everywhere
+                anchors.kept(mix(ids[anchors.row + i] * TAGS[3] + anchors.at.astype(np.uint64)) < U64(min(int(rate * 2.0**64), 2**64 - 1)))
+                found = anchors.keys() if frequent is not None else keys_of(anchors.data[anchors.at[:, None] + np.minimum(np.arange(LENGTH), GRAM - 1)], np.full(len(anchors.at), GRAM))
+                yield pa.RecordBatch.from_arrays([pa.array(found.tolist(), pa.binary()), pa.array(anchors.hash.view(np.int64))], ["key", "hash"])
 
-def deduplicate(docs: DataFrame, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    return sample
+
+
+def _each(step: int):
+    """Every ``step``-th key of a sorted partition."""
+
+    def pick(batches):
+        seen = 0
+        for batch in batches:
+            keys = batch.column(0)
+            yield pa.RecordBatch.from_arrays([keys.take(pa.array(np.arange((-seen - 1) % step, len(keys), step)))], ["key"])
+            seen += len(keys)
+
+    return pick
+
+
+def sampled_splitters(rows: DataFrame, suffixes: float, ranges: int, every: bool) -> tuple[np.ndarray, np.ndarray]:
+    """(splitters, hashes of frequent grams).  The sample holds about SAMPLE suffixes a range and stays on the executors;
+    a gram is frequent if it would fill a range."""
+    rate = min(1.0, SAMPLE * ranges / max(suffixes, 1))
+    share = min(1.0, rate * 16)  # of documents, and of the anchors in them
+    few = rows.filter(F.shiftrightunsigned(F.xxhash64(F.lit(31), "doc_id"), 12) / F.lit(float(1 << 52)) < share).select("doc_id", "text")
+    sampled = lambda frequent: map_arrow(few, _sample(rate / share, frequent, every), "key binary, hash long")
+    frequent = np.zeros(0, np.uint64)
+    if not every:
+        most = sampled(None).groupBy("hash").count().filter(F.col("count") >= 2 * SAMPLE).select("hash").collect()  # fewer than ranges
+        frequent = np.sort(np.array([r[0] for r in most], np.int64).view(np.uint64))
+    keys = sampled(frequent).select("key")
+    parts = 1 + SAMPLE * ranges // 1_000_000
+    picked = map_arrow(keys.repartitionByRange(parts, "key").sortWithinPartitions("key"), _each(SAMPLE), "key binary").collect()  # one a range
+    return np.unique(np.array([bytes(r[0]) for r in picked], dtype=f"S{LENGTH}")), frequent
+
+
+def deduplicate(docs: DataFrame, block_bytes: int = BLOCK_BYTES, every_suffix: bool = False) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
-    total = rows.agg(F.sum(F.octet_length("text")), F.count("*")).first()
-    blocks = int((total[0] or 0) // block_bytes) + 8
+    total = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    blocks = int(total // block_bytes) + 8
     ranges = 4 * blocks
-    share = min(1.0, SAMPLE_DOCS / max(total[1], 1))
-    few = rows.filter(F.shiftrightunsigned(F.xxhash64(F.lit(31), "doc_id"), 12) / F.lit(float(1 << 52)) < share)
-    grams = map_arrow(few.select("text"), _sample, "gram binary")
-    cuts = np.sort(np.array([bytes(r["gram"]) for r in grams.limit(200_000).collect()], dtype=f"S{GRAM}"))
-    splitters = np.unique(cuts[np.linspace(0, len(cuts) - 1, ranges + 1).astype(int)[1:-1]]) if len(cuts) else np.zeros(0, f"S{GRAM}")
-    placed = rows.withColumn("block", F.pmod(F.xxhash64("doc_id"), F.lit(blocks)).cast("int"))
+    splitters, frequent = sampled_splitters(rows, total if every_suffix else total / 14, ranges, every_suffix)
+    ranges = len(splitters) + 1
+    # a null doc_id takes no part, so its block is any
+    number = F.when(F.col("doc_id").isNull(), F.monotonically_increasing_id()).otherwise(F.xxhash64("doc_id"))
+    placed = rows.withColumn("block", F.pmod(number, F.lit(blocks)).cast("int"))
     with_id = placed.filter("doc_id IS NOT NULL")
-    offered = map_arrow(with_id.select("block", "doc_id", "text"), _offer(blocks), "bucket int, packed binary")
-    shared = map_arrow(offered.repartition(blocks, "bucket").sortWithinPartitions("bucket"), _shared, "block int, number int, packed binary")
+    offered = map_arrow(with_id.select("block", "doc_id", "text"), _offer(blocks, every_suffix), "bucket int, packed binary")
+    shared = map_arrow(offered.repartitionById(blocks, F.col("bucket")).sortWithinPartitions("bucket"), _shared, "block int, number int, packed binary")
 
     def beside(packed: DataFrame, texts: DataFrame) -> DataFrame:
         texts = map_arrow(texts.select("block", "doc_id", "text"), pack_texts, "block int, packed binary")
         both = packed.select("block", F.lit(0).alias("kind"), "number", "packed").unionByName(texts.select("block", F.lit(1).alias("kind"), F.lit(0).alias("number"), "packed"))
-        return both.repartition(blocks, "block").sortWithinPartitions("block", "kind")
+        return both.repartitionById(blocks, F.col("block")).sortWithinPartitions("block", "kind")
 
-    entries = map_arrow(beside(shared, with_id), _contexts(blocks, splitters), "range int, block int, packed binary")
-    runs = map_arrow(entries.repartition(ranges, "range").sortWithinPartitions("range"), _resolve, "block int, number int, packed binary")
-    return map_arrow(beside(runs, placed), _remove, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    entries = map_arrow(beside(shared, with_id), _contexts(blocks, splitters, frequent, every_suffix), "range int, block int, packed binary")
+    runs = map_arrow(entries.repartitionById(ranges, F.col("range")).sortWithinPartitions("range"), _resolve, "block int, number int, packed binary")
+    return map_arrow(beside(runs, placed), lambda batches: _remove(batches, frequent, every_suffix), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")

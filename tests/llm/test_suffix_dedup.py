@@ -42,11 +42,51 @@ def corpus(seed):
     return rows
 
 
+def result(frame, **options):
+    return {r["doc_id"]: tuple(r)[1:] for r in sd.deduplicate(frame, **options).collect()}
+
+
+@pytest.mark.parametrize("every", [False, True])
 @pytest.mark.parametrize("seed", [1, 2, 3])
-def test_equals_brute_force(make, seed):
+def test_equals_brute_force(make, seed, every):
     rows = corpus(seed)
-    got = {r["doc_id"]: tuple(r)[1:] for r in sd.deduplicate(make(rows), block_bytes=4000).collect()}
-    assert got == reference(rows)
+    assert result(make(rows), block_bytes=4000, every_suffix=every) == reference(rows)
+
+
+def line_everywhere(n=150):
+    rng = random.Random(9)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 9)))
+    line = "Licensed to whom it may concern, without any warranty, as the law of the land allows it today."
+    return line, [(i, " ".join([*(word() for _ in range(12)), line, *(word() for _ in range(12))]), "s") for i in rng.sample(range(5000), n)]
+
+
+def test_a_line_in_every_document(make, monkeypatch):
+    monkeypatch.setattr(sd, "SAMPLE", 8)
+    line, rows = line_everywhere()
+    frame = make(rows)
+    total = sum(len(t) for _, t, _ in rows)
+    splitters, frequent = sd.sampled_splitters(frame.select("doc_id", "text"), total / 14, 4 * 16, False)
+    assert len(frequent) and len(splitters) < 4 * 16 * 4
+    assert result(frame, block_bytes=3000) == reference(rows)
+    # what one range gets at most: with the gram as key all that holds the line's grams, with windows a part of it
+    data = np.frombuffer("".join(t for _, t, _ in rows).encode(), np.uint8)
+    offsets = np.concatenate(([0], np.cumsum([len(t) for _, t, _ in rows])))
+    most = []
+    for hashes in (np.zeros(0, np.uint64), frequent):
+        anchors = sd.Anchors(data, offsets)
+        anchors.spread(hashes)
+        names, first = np.unique(anchors.surroundings()[0], return_index=True)
+        most.append(np.unique(np.searchsorted(splitters, anchors.keys()[first], side="right"), return_counts=True)[1].max() / len(names))
+    assert most[1] < most[0]
+
+
+def test_spread_anchors_stand_for_the_same_windows():
+    rng = np.random.default_rng(4)
+    data, rows = rng.integers(97, 100, 3000).astype(np.uint8), np.array([0, 30, 129, 2000, 3000])
+    whole, parted = sd.Anchors(data, rows), sd.Anchors(data, rows)
+    parted.spread(np.sort(np.unique(whole.hash)[::3]))
+    windows = lambda x: sorted(p for a, b in zip(x.first, x.last) for p in range(a, b + 1))
+    assert windows(whole) == windows(parted) == sorted(sd.Anchors(data, rows, every=True).at) and len(parted.at) > len(whole.at)
 
 
 def test_anchor_stands_for_every_window():
@@ -80,5 +120,6 @@ def test_odd_rows(odd, make):
     assert len(got) == odd.count() and sd.deduplicate(odd.limit(0)).count() == 0
     text = "0123456789" * 12
     rows = [(None, text, "s"), (7, text, "s"), (7, text, "s"), (9, text, "s"), (8, text[:49], "s")]
+    assert sum(r["n_removed"] for r in sd.deduplicate(make([(None, text, "s")] * 300)).collect()) == 0
     gone = sorted(((r["doc_id"] or -1, r["n_removed"]) for r in sd.deduplicate(make(rows)).collect()))
     assert gone == [(-1, 0), (7, 0), (7, 0), (8, 0), (9, 120)]
