@@ -64,13 +64,14 @@ def groups_of(batches, keys: int):
         yield held_key, pa.Table.from_batches(held)
 
 
-def map_text(docs: DataFrame, transform) -> DataFrame:
+def map_text(docs: DataFrame, transform, beside: str | None = None) -> DataFrame:
     """``docs`` with its texts rewritten or rows left out, other columns untouched whatever their names.
 
     ``transform`` takes the Arrow column of texts and returns (new column or None, boolean mask of rows to keep or None);
-    ``n_chars``, if there, follows a text that changed.
+    ``n_chars``, if there, follows a text that changed.  With ``beside`` it also takes the column of that name.
     """
     names = docs.columns
+    also = None if beside is None else names.index(beside)
     at, size = names.index("text"), names.index("n_chars") if "n_chars" in names else None
     rows = docs.toDF(*[f"c{i}" for i in range(len(names))])
 
@@ -78,7 +79,7 @@ def map_text(docs: DataFrame, transform) -> DataFrame:
         for batch in batches:
             if not batch.num_rows:
                 continue
-            text, keep = transform(batch.column(at))
+            text, keep = transform(batch.column(at), *([] if also is None else [batch.column(also)]))
             columns = list(batch.columns)
             if text is not None:
                 changed = pc.not_equal(pc.fill_null(columns[at], ""), pc.fill_null(text, ""))

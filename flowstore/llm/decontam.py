@@ -9,8 +9,9 @@ occurrence.  What is left is a text over the benchmark's vocabulary: its suffixe
 Burrows-Wheeler transform goes into a wavelet matrix with rank counts for every 64 bits, all windows are searched
 backward together, and occurrences are located by walking to sampled suffix positions.  Hit words are merged to spans.
 
-The benchmark is a stated query set.  Its words are counted first; it is read in blocks of about BLOCK_WORDS words, each
-of which every shard searches in turn, so that no task holds more than a block.
+The benchmark is a stated query set.  Its words are counted first; it is read in blocks of about BLOCK_WORDS words, one
+at a time: the driver and a task hold a block, no more.  Each block is a pass over the documents that adds its hits to
+those before, written to the shared folder between passes; a benchmark of one block takes a single pass.
 
 Edge cases: a null or empty text has no words; items without words (or null) have no windows; a null item_id takes part
 in the hits but is no entry of the list of items; repeated items or item_ids count once; an empty benchmark hits
@@ -20,18 +21,21 @@ cuts hit spans out of the text and leaves out a document of which no word is lef
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import map_arrow
-from ._common import map_text
+from ._common import map_text, materialise
 from ._text import ALNUM, buffers, texts_words
 
 WINDOW = 10
 SHARD_WORDS = 1 << 18
-BLOCK_WORDS = 1 << 20
+BLOCK_WORDS = 1 << 18
 SAMPLE = 16
 U64 = np.uint64
 
@@ -210,19 +214,25 @@ class QuerySet:
             items[d].update(self.items[w])
 
 
-def query_blocks(benchmark: DataFrame, block_words: int = BLOCK_WORDS) -> list[QuerySet]:
-    """The benchmark as query sets of about ``block_words`` words each, read one after the other."""
+def query_blocks(benchmark: DataFrame, block_words: int = BLOCK_WORDS) -> Iterator[tuple[QuerySet, bool]]:
+    """The benchmark as query sets of about ``block_words`` words each, read one after the other, and whether one is the
+    last."""
     size = F.coalesce(F.length("text"), F.lit(0)) / 2 + 1
     items = benchmark.select(F.col("item_id").cast("string").alias("item_id"), F.col("text").cast("string").alias("text")).distinct()
     blocks = int((items.agg(F.sum(size)).first()[0] or 0) // block_words) + 1
     part = F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks))
-    return [QuerySet([tuple(r) for r in items.filter(part == b).orderBy("item_id", "text").collect()]) for b in range(blocks)]
+    for b in range(blocks):
+        yield QuerySet([tuple(r) for r in items.filter(part == b).orderBy("item_id", "text").collect()]), b == blocks - 1
+
+
+FOUND = "struct<words: binary, items: array<string>>"
 
 
-def shard_hits(column: pa.Array, blocks: list[QuerySet]):
+def shard_hits(column: pa.Array, block: QuerySet, found: pa.Array):
     """For each shard of documents: first row, end row, words in each, word spans (bytes from the shard's first), hit
-    words, items of each document."""
+    words, items of each document.  ``found`` holds what earlier blocks hit: runs of words and items."""
     data, offsets = buffers(column)
+    runs, names = found.field(0), found.field(1)
     held: list[tuple] = []
 
     def flush():
@@ -231,8 +241,14 @@ def shard_hits(column: pa.Array, blocks: list[QuerySet]):
         starts = np.concatenate([x[4] + (offsets[x[0]] - base) for x in held])
         ends = np.concatenate([x[5] + (offsets[x[0]] - base) for x in held])
         hit, items = np.zeros(len(words), dtype=bool), [set() for _ in range(len(count))]
-        for block in blocks:
-            block.find(words, count, hit, items)
+        first = np.cumsum(count) - count
+        for d in range(len(count)):
+            row = held[0][0] + d
+            if runs[row].is_valid:
+                for s, e in np.frombuffer(runs[row].as_py(), np.int64).reshape(-1, 2):
+                    hit[first[d] + s : first[d] + e] = True
+                items[d].update(names[row].as_py())
+        block.find(words, count, hit, items)
         return held[0][0], held[-1][1], count, starts, ends, hit, items
 
     total = 0
@@ -257,12 +273,40 @@ def spans_of(count: np.ndarray, starts: np.ndarray, ends: np.ndarray, hit: np.nd
     yield from zip(doc[at[new]].tolist(), starts[at[new]].tolist(), ends[at[last]].tolist())
 
 
-def _report(blocks: list[QuerySet]):
+def _mark(block: QuerySet):
+    """Rows that end in a text and in what is found so far, with the hits of one more block."""
+
+    def mark(batches):
+        for batch in batches:
+            words, names = [], []
+            for _, _, count, _, _, hit, items in shard_hits(batch.column(batch.num_columns - 2), block, batch.column(batch.num_columns - 1)):
+                runs: list[list] = [[] for _ in count]
+                first = np.cumsum(count) - count
+                for d, s, e in spans_of(count, np.arange(len(hit)), np.arange(len(hit)) + 1, hit):
+                    runs[d] += [s - first[d], e - first[d]]
+                words += [np.array(r, np.int64).tobytes() if r else None for r in runs]
+                names += [sorted(x) for x in items]
+            found = pa.StructArray.from_arrays([pa.array(words, pa.binary()), pa.array(names, pa.list_(pa.string()))], ["words", "items"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], found], batch.schema.names)
+
+    return mark
+
+
+def passes(rows: DataFrame, benchmark: DataFrame, block_words: int) -> tuple[DataFrame, QuerySet]:
+    """``rows`` (its last column a text) with what all blocks but the last find, and the last block."""
+    found = rows.withColumn(f"found_{uuid.uuid4().hex}", F.lit(None).cast(FOUND))
+    for block, last in query_blocks(benchmark, block_words):
+        if last:
+            return found, block
+        found = materialise(map_arrow(found, _mark(block), found.schema), "hits")
+
+
+def _report(block: QuerySet):
     def scan_batches(batches):
         for batch in batches:
             data, offsets = buffers(batch.column(1))
             n_words, n_hit, names, spans = [], [], [], []
-            for i, j, count, starts, ends, hit, items in shard_hits(batch.column(1), blocks):
+            for i, j, count, starts, ends, hit, items in shard_hits(batch.column(1), block, batch.column(2)):
                 run = np.concatenate(([0], np.cumsum(hit)))
                 stop = np.cumsum(count)
                 n_words += count.tolist()
@@ -285,19 +329,20 @@ def _report(blocks: list[QuerySet]):
 
 def scan(docs: DataFrame, benchmark: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     """doc_id, n_words, n_hit, items (sorted item_ids with an occurrence), spans (merged, in characters)."""
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    rows, block = passes(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), benchmark, block_words)
     schema = "doc_id long, n_words long, n_hit long, items array<string>, spans array<struct<start: long, end: long>>"
-    return map_arrow(rows, _report(query_blocks(benchmark, block_words)), schema)
+    return map_arrow(rows, _report(block), schema)
 
 
 def cleaned(docs: DataFrame, benchmark: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     """``docs`` with every hit span cut out; a document of which no word is left goes."""
-    blocks = query_blocks(benchmark, block_words)
+    order = [*(c for c in docs.columns if c != "text"), "text"]
+    rows, block = passes(docs.select(*(docs[f"`{c}`"] for c in order)), benchmark, block_words)
 
-    def cut(column: pa.Array):
+    def cut(column: pa.Array, found: pa.Array):
         data, offsets = buffers(column)
         texts, keep = column.to_pylist(), np.ones(len(column), dtype=bool)
-        for i, _, count, starts, ends, hit, _ in shard_hits(column, blocks):
+        for i, _, count, starts, ends, hit, _ in shard_hits(column, block, found):
             spans: dict[int, list] = {}
             for d, s, e in spans_of(count, starts, ends, hit):
                 spans.setdefault(d, []).append((s, e))
@@ -312,5 +357,4 @@ def cleaned(docs: DataFrame, benchmark: DataFrame, block_words: int = BLOCK_WORD
                 texts[i + d] = b"".join(pieces).decode("utf-8")
         return pa.array(texts, column.type), keep
 
-    return map_text(docs, cut)
-
+    return map_text(rows, cut, beside=rows.columns[-1]).select(*(f"`{c}`" for c in docs.columns))

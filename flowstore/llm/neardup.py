@@ -12,7 +12,8 @@ Plan, all tables, nothing on the driver but counts and convergence tests:
 3. Every node links its members to its smallest member, after a check of the full sets.  Copies of one text so become a
    star of M - 1 edges, not M^2 pairs.
 4. What is left are pairs in one node but in different components.  Nodes of at most LEAF members are compared
-   exhaustively; larger ones branch again on BRANCH further tokens (a pair is lost with probability 0.25^6), and a node
+   exhaustively; larger ones branch again on BRANCH further tokens that the node chooses, so that trees stay independent
+   below their roots (a pair is lost with probability 0.25^6 a level and tree), and a node
    that branching doesn't halve, or that is still large at MAX_DEPTH, is cut in blocks compared pair by pair, which is
    exact whatever the size.  A large node with one dominant component compares only the others with it, in blocks.
    The comparison has two parts, both vectorised inside a task: minwise tokens tell which members have a partner in
@@ -21,8 +22,8 @@ Plan, all tables, nothing on the driver but counts and convergence tests:
    spanning forest of the exact links, never the pairs.
 5. Components by alternating large-star and small-star steps on tables in the shared folder.
 
-Skew: a root node may hold a third of all rows: its pivot comes from a partial aggregate, the joins back are plain
-equi-joins (split by adaptive execution), checks are dealt in chunks of about CHUNK partners a task.
+Skew: a root node may hold a third of all rows: its pivot comes from a partial aggregate, nodes with 1/1024 of all rows
+are joined back by a broadcast of these (1024 at most), checks are dealt in chunks of about CHUNK partners a task.
 
 Edge cases: null or empty text, or no word, gives an empty set: n_shingles 0, linked with nothing, its own component;
 rows with the same doc_id count as one document (linked with each other through the id); null doc_id: never linked,
@@ -38,7 +39,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..session import map_arrow
-from ._common import BROADCAST_ROWS, groups_of, materialise
+from ._common import BROADCAST_ROWS, groups_of, join_by_key, materialise
 from ._text import _odd, buffers, distinct_rows, mix, shingles, texts_words
 
 TOKENS = 64
@@ -101,30 +102,32 @@ def token_matrix(column: pa.Array) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint32).reshape(len(column), TOKENS)
 
 
-def node_keys(tokens: np.ndarray, coordinate: int, parents: np.ndarray | int = 0) -> np.ndarray:
-    return mix(tokens[:, coordinate].astype(np.uint64) * NODE[coordinate] + np.uint64(coordinate) + np.asarray(parents).astype(np.uint64) * NODE[TOKENS]).view(np.int64)
+def node_keys(tokens: np.ndarray, coordinate: np.ndarray, parents: np.ndarray | int = 0) -> np.ndarray:
+    own = tokens[np.arange(len(tokens)), coordinate].astype(np.uint64)
+    return mix(own * NODE[coordinate] + coordinate.astype(np.uint64) + np.asarray(parents).astype(np.uint64) * NODE[TOKENS]).view(np.int64)
+
+
+def branching(parents: np.ndarray, k: int) -> np.ndarray:
+    """The ``k``-th of BRANCH further tokens by which each node branches: consecutive ones from a place that it chooses."""
+    further = TOKENS - TREES
+    return TREES + ((mix(parents.copy()) % np.uint64(further)).astype(np.int64) + k) % further
 
 
 def _roots(batches):
     for batch in batches:
         if batch.num_rows:
             m = token_matrix(batch.column(1))
-            keys = np.concatenate([node_keys(m, t) for t in range(TREES)])
+            keys = np.concatenate([node_keys(m, np.full(len(m), t)) for t in range(TREES)])
             yield pa.RecordBatch.from_arrays([pa.array(keys), pa.concat_arrays([batch.column(0)] * TREES)], ["node", "rep"])
 
 
-def _children(depth: int):
+def _children(batches):
     """Members of large nodes (node, rep, comp, m, tokens) dealt to their children by BRANCH further tokens."""
-    first = TREES + BRANCH * depth
-
-    def branch(batches):
-        for batch in batches:
-            if batch.num_rows:
-                m, parents = token_matrix(batch.column(4)), batch.column(0).to_numpy().view(np.uint64)
-                for c in range(first, first + BRANCH):
-                    yield pa.RecordBatch.from_arrays([pa.array(node_keys(m, c, parents)), *batch.columns[1:4]], ["node", "rep", "comp", "parent"])
-
-    return branch
+    for batch in batches:
+        if batch.num_rows:
+            m, parents = token_matrix(batch.column(4)), batch.column(0).to_numpy().view(np.uint64)
+            for k in range(BRANCH):
+                yield pa.RecordBatch.from_arrays([pa.array(node_keys(m, branching(parents, k), parents)), *batch.columns[1:4]], ["node", "rep", "comp", "parent"])
 
 
 def _plausible(batches):
@@ -267,8 +270,8 @@ def _cells_of(nodes: DataFrame, reps: DataFrame, comps: DataFrame) -> DataFrame
     for depth in range(MAX_DEPTH + 1):
         by_comp = rows.groupBy("node", "comp").agg(F.count("*").alias("k"))
         stats = by_comp.groupBy("node").agg(F.sum("k").alias("m"), F.max(F.struct("k", F.col("comp").alias("c"))).alias("top"), F.count("*").alias("comps")).filter("comps > 1")
-        stats = stats.select("node", "m", F.col("top.c").alias("main"), (F.col("m") - F.col("top.k")).alias("others"))
-        kept = materialise(rows.join(stats, "node"), f"nodes-{depth}")
+        stats = stats.select("node", "m", F.col("m").alias("weight"), F.col("top.c").alias("main"), (F.col("m") - F.col("top.k")).alias("others"))
+        kept = materialise(join_by_key(rows, materialise(stats, f"stats-{depth}"), "node", "weight"), f"nodes-{depth}")
         if kept.isEmpty():
             break
         leaf = kept.filter(F.col("m") <= LEAF).withColumn("part", F.lit(0).cast("long")).select(*columns)
@@ -288,7 +291,7 @@ def _cells_of(nodes: DataFrame, reps: DataFrame, comps: DataFrame) -> DataFrame
         if depth == MAX_DEPTH or large.isEmpty():
             break
         tokens = large.join(reps.select("rep", "tokens"), "rep").select("node", "rep", "comp", "m", "tokens")
-        rows = map_arrow(tokens, _children(depth), "node long, rep long, comp long, parent long").distinct()
+        rows = map_arrow(tokens, _children, "node long, rep long, comp long, parent long").distinct()
     return out
 
 
@@ -302,8 +305,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     by_id = linkable.join(shared, "doc_id").join(classes, ["low", "high", "n"]).select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).filter("a <> b")
     reps = materialise(classes.join(signed.select("doc_id", "low", "high", "n", "tokens"), ["low", "high", "n"]).filter("doc_id = rep").select("rep", "n", "tokens").dropDuplicates(["rep", "tokens"]), "reps")
     roots = map_arrow(reps.select("rep", "tokens"), _roots, "node long, rep long").distinct()
-    pivots = roots.groupBy("node").agg(F.min("rep").alias("pivot"), F.count("*").alias("m")).filter("m > 1")
-    nodes = materialise(roots.join(pivots, "node").select("node", "rep", "pivot"), "roots")
+    pivots = materialise(roots.groupBy("node").agg(F.min("rep").alias("pivot"), F.count("*").alias("m")).filter("m > 1"), "pivots")
+    nodes = materialise(join_by_key(roots, pivots, "node", "m").select("node", "rep", "pivot"), "roots")
     stars = nodes.filter("rep <> pivot").select(F.col("pivot").alias("a"), F.col("rep").alias("b")).distinct()
     one, two = reps.toDF("a", "n_a", "tokens_a"), reps.toDF("b", "n_b", "tokens_b")
     stars = map_arrow(stars.join(one, "a").join(two, "b").select("a", "b", "tokens_a", "tokens_b", "n_a", "n_b"), _plausible, "a long, b long").distinct()

@@ -57,6 +57,16 @@ def test_equals_brute_force(spark, make):
             assert got == reference(rows, items)
 
 
+def test_a_task_holds_one_block(spark, make):
+    rows, items = case(2)
+    benchmark = spark.createDataFrame(items, "item_id string, text string")
+    blocks = list(decontam.query_blocks(benchmark, 60))
+    assert [last for _, last in blocks] == [False] * (len(blocks) - 1) + [True] and len(blocks) > 2
+    assert max(len(b.windows) for b, _ in blocks) < sum(len(b.windows) for b, _ in blocks)
+    whole, parted = (sorted(map(tuple, decontam.cleaned(make(rows), benchmark, n).collect())) for n in (decontam.BLOCK_WORDS, 60))
+    assert whole == parted and len(whole)
+
+
 def test_cleaned_texts_have_no_windows_of_long_items(spark, make):
     rows, items = case(1)
     items = [(i, t) for i, t in items if t and len(words(t)) >= 10]

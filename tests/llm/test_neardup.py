@@ -114,3 +114,10 @@ def test_shingles_of_short_and_long_texts():
     for _, _, words, count, _, _ in texts_words(data, offsets):
         values, number = shingles(words, count)
     assert number.tolist() == [0, 1, 1, 1, 2, 1, 0] and values[2] == values[3] == values[5]
+
+
+def test_nodes_branch_by_tokens_of_their_own():
+    parents = np.random.default_rng(2).integers(0, 1 << 63, 500, dtype=np.uint64)
+    chosen = np.stack([neardup.branching(parents, k) for k in range(neardup.BRANCH)], axis=1)
+    assert chosen.min() >= neardup.TREES and chosen.max() < neardup.TOKENS
+    assert all(len(set(row)) == neardup.BRANCH for row in chosen.tolist()) and len({tuple(row) for row in chosen.tolist()}) > 40
