@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -30,21 +31,55 @@ def work(packets: DataFrame, ns_per_byte: int, per_packet_ns: int, hash_cost: st
     return packets.withColumn("work_ns", (cost + hash_nanos(hash_cost, hash_ns_per_byte)).cast("long"))
 
 
+def _stretches(speedups: list[int]):
+    """Packets sorted by (shard, time): for each speed and each run of one shard in the task, what the packets before it
+    need to know: work, packets, largest A, least B, largest backlog inside (A and B as in ``backlog``)."""
+
+    def summarise(batches):
+        held: dict[int, list] = {}
+        order: dict[int, tuple] = {}
+        for batch in batches:
+            shards, at, work, *key = (batch.column(k).to_numpy() for k in range(5))
+            for shard in np.unique(shards):
+                mine = shards == shard
+                t, w = at[mine], work[mine]
+                if shard not in order:
+                    order[int(shard)] = (int(t[0]), int(key[0][mine][0]), int(key[1][mine][0]))
+                state = held.setdefault(int(shard), [[0, 0, None, None, None] for _ in speedups])
+                total = np.cumsum(w)
+                for k, speed in enumerate(speedups):
+                    done, n, most, least, inside = state[k]
+                    a = done + total - (t * 1000) // speed
+                    low = np.minimum.accumulate(a - w)
+                    if least is not None:
+                        low = np.minimum(low, least)
+                    here = int((a - low).max())
+                    state[k] = [done + int(total[-1]), n + len(w), int(a.max()) if most is None else max(most, int(a.max())), int(low[-1]), here if inside is None else max(inside, here)]
+        rows = [(shard, *order[shard], speed, *state) for shard, states in held.items() for speed, state in zip(speedups, states)]
+        if rows:
+            kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), *[pa.int64()] * 5]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], ["shard", "at", "flow_id", "pkt_no", "speedup", "work", "n", "most", "least", "inside"])
+
+    return summarise
+
+
 def backlog(worked: DataFrame, speedups: list[int]) -> DataFrame:
     """speedup, shard, max_backlog_ns, packets: a grid of replay speeds in one job.
 
     With A_i the work up to and with packet i less its arrival, and B_i the same without its own work, the backlog after
-    packet i is A_i - min over j <= i of B_j.
+    packet i is A_i - min over j <= i of B_j.  Packets are range-partitioned by engine and time, so that no task holds an
+    engine; a task sums its stretch up for all speeds, and windows run over the stretches, one a task and engine.
     """
-    spark = worked.sparkSession
-    grid = spark.createDataFrame([(int(s),) for s in speedups], "speedup int")
     start = worked.groupBy("shard").agg(F.min(micros(F.col("ts"))).alias("t0"))
-    rows = worked.select("shard", "ts", "flow_id", "pkt_no", "work_ns").join(start, "shard").crossJoin(F.broadcast(grid))
-    rows = rows.withColumn("at_ns", F.floor((micros(F.col("ts")) - F.col("t0")) * 1000 / F.col("speedup")).cast("long"))
-    w = Window.partitionBy("shard", "speedup").orderBy("ts", "flow_id", "pkt_no").rowsBetween(Window.unboundedPreceding, 0)
-    rows = rows.withColumn("a", F.sum("work_ns").over(w) - F.col("at_ns")).withColumn("b", F.col("a") - F.col("work_ns"))
-    rows = rows.withColumn("backlog_ns", F.col("a") - F.min("b").over(w))
-    return rows.groupBy("speedup", "shard").agg(F.max("backlog_ns").alias("max_backlog_ns"), F.count("*").alias("packets"))
+    rows = worked.select("shard", "ts", "flow_id", "pkt_no", "work_ns").join(F.broadcast(start), "shard")  # a row an engine
+    rows = rows.select(F.col("shard").cast("int").alias("shard"), (micros(F.col("ts")) - F.col("t0")).alias("at"), "work_ns", F.col("flow_id").cast("long").alias("flow_id"), F.col("pkt_no").cast("long").alias("pkt_no"))
+    order = ("shard", "at", "flow_id", "pkt_no")
+    parts = rows.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_stretches([int(s) for s in speedups]), "shard int, at long, flow_id long, pkt_no long, speedup int, work long, n long, most long, least long, inside long")
+    before = Window.partitionBy("shard", "speedup").orderBy("at", "flow_id", "pkt_no").rowsBetween(Window.unboundedPreceding, -1)
+    parts = parts.withColumn("base", F.coalesce(F.sum("work").over(before), F.lit(0)))
+    parts = parts.withColumn("earlier", F.min(F.col("base") + F.col("least")).over(before))
+    worst = F.greatest("inside", F.col("base") + F.col("most") - F.col("earlier"))  # null of the first stretch is skipped
+    return parts.groupBy("speedup", "shard").agg(F.max(worst).alias("max_backlog_ns"), F.sum("n").alias("packets"))
 
 
 def zero_drop(grid: DataFrame, buffer_ns: int) -> DataFrame:

@@ -4,9 +4,8 @@ from __future__ import annotations
 
 from collections import OrderedDict
 
-import numpy as np
-import pandas as pd
-from pyspark.sql import DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .layout import cut_chunks
@@ -37,38 +36,48 @@ def unbounded(hashes: DataFrame) -> DataFrame:
 
 
 def _simulate(policy: str, capacity: int):
-    def run(rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values("seq")
-        table: OrderedDict = OrderedDict()
-        dup, src = [], []
-        for seq, key in zip(rows["seq"], zip(rows["hash"], rows["length"])):
-            hit = key in table
-            dup.append(hit)
-            src.append(table[key] if hit else seq)
-            if hit and policy == "lru":
-                table.move_to_end(key)
-            elif not hit:
-                table[key] = seq
-                if len(table) > capacity:
-                    table.popitem(last=False)
-        return rows.assign(is_dup=np.array(dup, dtype=bool), src_seq=np.array(src, dtype=np.int64))
-
-    return run
+    """Rows (table_no, seq, hash, length) sorted by the first two -> + is_dup, src_seq.  They stream through; what is held
+    is a table of ``capacity`` entries."""
+
+    def simulate(batches):
+        current, table = None, OrderedDict()
+        for batch in batches:
+            dup, src = [], []
+            for part, seq, digest, length in zip(*(c.to_pylist() for c in batch.columns)):
+                if part != current:
+                    current, table = part, OrderedDict()
+                key = (digest, length)
+                hit = key in table
+                dup.append(hit)
+                src.append(table[key] if hit else seq)
+                if hit and policy == "lru":
+                    table.move_to_end(key)
+                elif not hit:
+                    table[key] = seq
+                    if len(table) > capacity:
+                        table.popitem(last=False)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(dup, pa.bool_()), pa.array(src, pa.int64())], [*batch.schema.names, "is_dup", "src_seq"])
+
+    return simulate
+
+
+def in_tables(rows: DataFrame, part: Column, policy: str, capacity: int) -> DataFrame:
+    """seq, hash, length, table_no, is_dup, src_seq: each table is served in order, one task at a time."""
+    rows = rows.select(part.cast("int").alias("table_no"), F.col("seq").cast("long").alias("seq"), "hash", F.col("length").cast("long").alias("length"))
+    return rows.repartition("table_no").sortWithinPartitions("table_no", "seq").mapInArrow(_simulate(policy, capacity), "table_no int, seq long, hash string, length long, is_dup boolean, src_seq long")
 
 
 def run(hashes: DataFrame, policy: str = "fifo", capacity: int = 1024, n_tables: int = 1) -> DataFrame:
     """seq, hash, length, is_dup, src_seq under a bounded table.
 
     ``unbounded`` needs no order.  ``fifo`` and ``lru`` are sequential in a table: with one table the whole sequence is one
-    task, exact; ``n_tables`` splits the hashes by their first digits and the capacity evenly, which scales out and
+    task, exact, through which rows stream; ``n_tables`` splits the hashes by their first digits and the capacity evenly, which scales out and
     differs slightly from one global table.
     """
     if policy == "unbounded":
         return unbounded(hashes)
     part = F.pmod(F.conv(F.substring("hash", 1, 6), 16, 10).cast("long"), F.lit(n_tables)).cast("int")
-    rows = hashes.select("seq", "hash", "length", part.alias("table_no"))
-    out = rows.groupBy("table_no").applyInPandas(_simulate(policy, max(1, capacity // n_tables)), "seq long, hash string, length long, table_no int, is_dup boolean, src_seq long")
-    return out
+    return in_tables(hashes, part, policy, max(1, capacity // n_tables))
 
 
 def lru(hashes: DataFrame, capacity: int) -> DataFrame:
@@ -113,6 +122,8 @@ def fifo_fixpoint(hashes: DataFrame, capacity: int, rounds: int = 100) -> tuple[
         state = new.select("seq", "hash", "length", "bin", F.col("now").alias("miss"))
         if not changed:
             break
+    else:
+        raise RuntimeError(f"no fixed point after {rounds} rounds: {changed} uses still change")
     return state.select("seq", "hash", "length", (~F.col("miss")).alias("is_dup")), turn
 
 

@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import baselines, capacity, dedup, flows, metrics, query
+from . import balance, baselines, capacity, dedup, flows, metrics, query
 from .plans.common import build_store, placed_meta, sharded, store, trade
 from .query import FlowQuery
 from .schema import CONFIG
@@ -51,18 +51,21 @@ SYSTEMS = {"store": (200, 0), "packet_index": (205, 0), "single_reader": (250, 1
 
 
 def w2_fixed_size(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (64, 128, 256, 512, 1024, 1500), rate: int = 40) -> DataFrame:
-    """Packets of one size at 40 Gbps: frames and bytes offered in a second, and the modelled rate of each system."""
-    rows = []
+    """Packets of one size at 40 Gbps, a frame for each line item, through balancing and flow metadata: frames, flows and
+    bytes captured, arrival of the last frame, and the modelled rate of each system."""
+    n, frames = adapters.table(spark, sf_dir, "lineitem").count(), []
     for size in sizes:
-        frames = rate * 10**9 // (8 * (size + metrics.FRAME_OVERHEAD))
-        for name, (per_byte, per_packet) in SYSTEMS.items():
-            served = min(frames, 10**12 // (per_byte * size + per_packet * 1000))
-            rows.append((size, name, frames, frames * size, served * size * 8 // 10**6))
-    return spark.createDataFrame(rows, "packet_len int, system string, frames long, bytes long, modelled_mbps long")
+        packets = balance.symmetric_shard(generator.synthetic(spark, size, rate, n), CONFIG.n_disks)
+        meta = flows.flow_metadata(packets.withColumn("flow_seq", F.lit(1)))
+        row = meta.agg(F.sum("n_packets").alias("frames"), F.count("*").alias("flows"), F.sum("n_bytes").cast("long").alias("bytes"))
+        frames.append(row.crossJoin(packets.agg(F.max("at_ns").alias("last_ns"))).withColumn("packet_len", F.lit(size)))  # single rows
+    offered = lambda size: rate * 10**9 // (8 * (size + metrics.FRAME_OVERHEAD))
+    rates = [(size, name, min(offered(size), 10**12 // (per_byte * size + per_packet * 1000)) * size * 8 // 10**6) for size in sizes for name, (per_byte, per_packet) in SYSTEMS.items()]
+    return _rows(frames).join(F.broadcast(spark.createDataFrame(rates, "packet_len int, system string, modelled_mbps long")), "packet_len")
 
 
 #: modelled nanoseconds for a packet of the replayed trace, by configuration
-REPLAY = {"capture": 800_000, "flows": 900_000, "flows_index": 1_000_000, "packet_index": 1_500_000}
+REPLAY = {"capture": 800_000, "flows": 900_000, "flows_index": 1_000_000, "packet_capture": 800_000, "packet_index": 1_500_000}
 
 
 def w3_replay(spark: SparkSession, sf_dir: str, speeds: tuple[int, ...] = (10_000, 30_000, 60_000, 100_000)) -> DataFrame:
@@ -84,12 +87,16 @@ def pair_counts(spark: SparkSession, sf_dir: str, src: str, dst: str, take: int)
     return by.orderBy(F.desc("flows"), "src_ip", "dst_ip").limit(take)
 
 
-def w4_pair_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
+#: packets of a trade flow lie within a second; so much apart, a flow lasts most of a day and flows interleave
+STRETCH = 86_400
+
+
+def w4_pair_queries(spark: SparkSession, sf_dir: str, stretch: int = 1) -> DataFrame:
     """All flows between two addresses, ten pairs from few to many matches: seeks and bytes of the flow store and of the
-    packet log."""
+    packet log.  ``stretch`` spaces the packets of each flow, so that flows interleave."""
     frames = []
     for src, dst, take in PAIR_LEVELS:
-        packets = sharded(spark, sf_dir, src, dst)
+        packets = generator.stretch(sharded(spark, sf_dir, src, dst), stretch)
         pairs = F.broadcast(pair_counts(spark, sf_dir, src, dst, take))  # ``take`` rows
         meta = placed_meta(packets.drop("shard")).join(pairs, ["src_ip", "dst_ip"])
         log = baselines.time_layout(packets, CONFIG).join(pairs, ["src_ip", "dst_ip"])

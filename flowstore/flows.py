@@ -55,7 +55,7 @@ def reassemble(packets: DataFrame, on_gap: str = "skip", limit: int | None = Non
     piece = F.struct(F.greatest("seq", "expected").alias("at"), F.expr("substring(payload, cast(greatest(expected - seq, 0) as int) + 1)").alias("piece"))
     kept = F.when(~F.col("broken"), piece) if on_gap == "stop" else piece
     out = rows.groupBy(*keys).agg(F.array_sort(F.collect_list(kept)).alias("pieces"), F.max("gap").alias("holed"))
-    joined = F.aggregate("pieces", F.unhex(F.lit("")), lambda acc, x: F.concat(acc, x["piece"]))
+    joined = F.unhex(F.array_join(F.transform("pieces", lambda x: F.hex(x["piece"])), ""))  # one pass over the bytes
     content = joined if limit is None else F.substring(joined, F.lit(1), F.lit(limit))
     return out.select(*keys, content.alias("content"), (~F.col("holed")).alias("complete"))
 

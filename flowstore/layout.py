@@ -11,17 +11,17 @@ from .schema import StoreConfig
 def place(units: DataFrame, config: StoreConfig, order: tuple[str, ...] = ("end_ts", "flow_id"), length: str = "n_bytes", bin_ts: str = "end_ts") -> DataFrame:
     """units + offset, wbuf_id, dump_id: running bytes of a shard in closing order.
 
-    Two levels, so that no task holds a disk's whole log: bytes of each (shard, day) are summed first and run over days;
-    inside a day the window runs over one day's units only.
+    Two levels, so that no task holds a disk's whole log: bytes of each (shard, minute) are summed first and run over
+    the minutes, 0.5 million a year; inside a minute the window runs over that minute's units only.
     """
-    rows = units.withColumn("_day", F.date_trunc("day", F.col(bin_ts).cast("timestamp")))
-    days = rows.groupBy("shard", "_day").agg(F.sum(length).alias("_bytes"))
-    before = Window.partitionBy("shard").orderBy("_day").rowsBetween(Window.unboundedPreceding, -1)
-    days = days.withColumn("_base", F.coalesce(F.sum("_bytes").over(before), F.lit(0))).select("shard", "_day", "_base")
-    inside = Window.partitionBy("shard", "_day").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
-    rows = rows.join(days, ["shard", "_day"])
+    rows = units.withColumn("_minute", F.date_trunc("minute", F.col(bin_ts).cast("timestamp")))
+    minutes = rows.groupBy("shard", "_minute").agg(F.sum(length).alias("_bytes"))
+    before = Window.partitionBy("shard").orderBy("_minute").rowsBetween(Window.unboundedPreceding, -1)
+    minutes = minutes.withColumn("_base", F.coalesce(F.sum("_bytes").over(before), F.lit(0))).select("shard", "_minute", "_base")
+    inside = Window.partitionBy("shard", "_minute").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.join(minutes, ["shard", "_minute"])
     rows = rows.withColumn("offset", (F.col("_base") + F.coalesce(F.sum(length).over(inside), F.lit(0))).cast("long"))
-    return locate(rows.drop("_day", "_base"), config)
+    return locate(rows.drop("_minute", "_base"), config)
 
 
 def locate(rows: DataFrame, config: StoreConfig) -> DataFrame:
@@ -50,7 +50,7 @@ def flow_pieces(maps: DataFrame, chunks: DataFrame) -> DataFrame:
     at = maps.select("flow_id", F.explode("entries").alias("e")).select("flow_id", "e.*")
     rows = at.join(chunks.select("shard", "dump_id", "offset", "payload"), ["shard", "dump_id", "offset"])
     out = rows.groupBy("flow_id", "part").agg(F.array_sort(F.collect_list(F.struct("chunk_no", "payload"))).alias("list"))
-    return out.select("flow_id", "part", F.aggregate("list", F.unhex(F.lit("")), lambda acc, x: F.concat(acc, x["payload"])).alias("content"), F.size("list").alias("pieces"))
+    return out.select("flow_id", "part", F.unhex(F.array_join(F.transform("list", lambda x: F.hex(x["payload"])), "")).alias("content"), F.size("list").alias("pieces"))
 
 
 def check_map(maps: DataFrame, chunks: DataFrame) -> DataFrame:

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import os
 import time
+from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -105,6 +107,33 @@ def cpu_share(cpu_nanos: float, run_millis: float) -> float:
     return cpu_nanos / 1e6 / run_millis if run_millis else 0.0
 
 
+class CpuMeter:
+    """CPU seconds of this process and all below it (JVM, Python workers) since the meter was made, from /proc."""
+
+    def __init__(self) -> None:
+        self.began, self.before = time.perf_counter(), self.used()
+
+    @staticmethod
+    def used() -> float:
+        ticks, below = os.sysconf("SC_CLK_TCK"), {}
+        for stat in Path("/proc").glob("[0-9]*/stat"):
+            try:
+                fields = stat.read_text().rsplit(") ", 1)[1].split()
+            except OSError:  # ended meanwhile
+                continue
+            below[int(stat.parent.name)] = (int(fields[1]), sum(map(int, fields[11:15])))
+        own, total, grew = {os.getpid()}, 0, True
+        while grew:
+            more = {p for p, (parent, _) in below.items() if parent in own} - own
+            own, grew = own | more, bool(more)
+        total = sum(below[p][1] for p in own if p in below)
+        return total / ticks
+
+    def share(self, cores: int) -> float:
+        busy, wall = self.used() - self.before, time.perf_counter() - self.began
+        return cpu_share(busy * 1e9, wall * 1e3 * cores)
+
+
 class StageTimer:
     """Seconds by stage, each ended by a materialised result."""
 

@@ -213,7 +213,15 @@ def c2(spark, sf_dir):
     return capacity.zero_drop(grid(spark, sf_dir), BUFFER_NS).filter("zero_drop").agg(F.max("speedup").alias("best_speedup"))
 
 
-@register("m24b_finite_queue")
+@register(
+    "m24b_finite_queue",
+    f"""WITH {backlog_sql("0", (300_000,))},
+l AS (SELECT shard, list({{'t': at_ns, 'w': CAST(w AS BIGINT), 'q': 0::BIGINT, 'd': 0::BIGINT}} ORDER BY d, flow_id, pkt_no) AS p FROM t GROUP BY shard),
+r AS (SELECT shard, len(p) AS packets, list_reduce(p, lambda acc, x: {{'t': x.t, 'w': 0::BIGINT,
+        'q': greatest(0, acc.q - (x.t - acc.t)) + CASE WHEN greatest(0, acc.q - (x.t - acc.t)) + x.w > {BUFFER_NS} THEN 0 ELSE x.w END,
+        'd': acc.d + CASE WHEN greatest(0, acc.q - (x.t - acc.t)) + x.w > {BUFFER_NS} THEN 1 ELSE 0 END}}, {{'t': 0::BIGINT, 'w': 0::BIGINT, 'q': 0::BIGINT, 'd': 0::BIGINT}}) AS z FROM l)
+SELECT shard, packets, z.d AS dropped FROM r""",
+)
 def m24c(spark, sf_dir):
     return capacity.finite_queue(capacity.work(sharded(spark, sf_dir), NS_BYTE, NS_PACKET), 300_000, BUFFER_NS)
 

@@ -8,9 +8,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .. import baselines, dedup, flows, http, layout, metrics, query
+from .. import store as disk
 from ..schema import CONFIG
 from ..sources import adapters
-from .common import build_store
+from .common import build_store, written
 from .registry import register
 
 EMPTY = "encode('', 'utf-8')"
@@ -87,7 +88,7 @@ def chunks(spark, sf_dir) -> DataFrame:
     """Chunks of at most a write buffer, placed on their disk; ``seq`` orders them by flow, then chunk."""
     rows = layout.cut_chunks(bodies(spark, sf_dir), CONFIG.wbuf_bytes).withColumn("part", F.lit("body"))
     rows = layout.place(rows, CONFIG, ("end_ts", "flow_id", "chunk_no"), "length")
-    return rows.withColumn("hash", F.sha1("payload")).withColumn("seq", F.col("flow_id") * 4096 + F.col("chunk_no"))
+    return rows.withColumn("hash", F.sha1("payload")).withColumn("seq", F.col("flow_id") * (1 << 20) + F.col("chunk_no"))
 
 
 W = CONFIG.wbuf_bytes
@@ -96,7 +97,7 @@ b AS (SELECT doc_id AS flow_id, encode(text) AS content, octet_length(encode(tex
 ch0 AS (SELECT flow_id, shard, unnest(range(0, (n + {W - 1}) // {W})) AS chunk_no, content, n FROM b WHERE n > 0),
 ch1 AS (SELECT flow_id, shard, CAST(chunk_no AS INT) AS chunk_no, CAST(least({W}, n - chunk_no * {W}) AS BIGINT) AS length, sha1(content[chunk_no * {W} + 1 : chunk_no * {W} + {W}]) AS hash FROM ch0),
 ch2 AS (SELECT *, CAST(sum(length) OVER (PARTITION BY shard ORDER BY flow_id, chunk_no ROWS UNBOUNDED PRECEDING) - length AS BIGINT) AS "offset" FROM ch1),
-ch AS (SELECT *, CAST("offset" // {CONFIG.dump_bytes} AS BIGINT) AS dump_id, flow_id * 4096 + chunk_no AS seq FROM ch2)"""
+ch AS (SELECT *, CAST("offset" // {CONFIG.dump_bytes} AS BIGINT) AS dump_id, flow_id * 1048576 + chunk_no AS seq FROM ch2)"""
 # DuckDB slices blobs by position only through text; hexadecimal text is sliced instead
 CHUNKS_SQL = CHUNKS_SQL.replace(f"sha1(content[chunk_no * {W} + 1 : chunk_no * {W} + {W}])", f"sha1(unhex(substr(hex(content), CAST(chunk_no * {2 * W} + 1 AS BIGINT), {2 * W})))")
 
@@ -116,11 +117,11 @@ def m7b(spark, sf_dir):
     return maps.select("flow_id", F.size("entries").cast("long").alias("entries"), F.aggregate("entries", F.lit(0).cast("long"), lambda a, e: a + e["length"]).alias("bytes"), places.alias("places"))
 
 
-@register("m16_fetch_content", "SELECT doc_id AS flow_id, sha1(text) AS hash FROM documents WHERE octet_length(encode(text)) > 0 AND doc_id % 10 = 3")
+@register("m16_fetch_content", "SELECT doc_id AS flow_id, sha1(text) AS hash FROM documents WHERE octet_length(encode(text)) > 0 AND CAST(regexp_extract(source, '([0-9]+)', 1) AS BIGINT) IN (1, 2)")
 def m16(spark, sf_dir):
-    """Bytes of every tenth flow, the answer of a query, through map and chunks."""
+    """Bytes of the flows of two servers, the answer of a query, through map and chunks."""
     s = content_store(spark, sf_dir)
-    return query.fetch(s, s.meta.filter(F.col("flow_id") % 10 == 3)).select("flow_id", F.sha1("content").alias("hash"))
+    return query.fetch(s, query.search(s, query.FlowQuery.parse(dst_ip="172.16.0.1-172.16.0.2"))).select("flow_id", F.sha1("content").alias("hash"))
 
 
 def content_store(spark, sf_dir) -> query.FlowStore:
@@ -136,6 +137,25 @@ def m16a(spark, sf_dir):
     return query.fetch(s, query.search(s, query.FlowQuery())).select("flow_id", F.sha1("content").alias("hash"))
 
 
+@register("m7d_store_contents", f"SELECT flow_id, CASE dir WHEN 'U' THEN 'up' ELSE 'down' END AS part, sha1(content) AS hash FROM ({_DIALOG}) WHERE octet_length(encode(content)) > 0")
+def m7d(spark, sf_dir):
+    """Contents written at ingest, fetched from the opened store by a search without bounds."""
+    s = disk.open_store(spark, written(spark, "dialog", sf_dir, lambda path: disk.create(adapters.dialog_packets(spark, sf_dir), path, CONFIG)), CONFIG)
+    return query.fetch(s, query.search(s, query.FlowQuery())).select("flow_id", "part", F.sha1("content").alias("hash"))
+
+
+def deduplicated(spark, sf_dir) -> query.FlowStore:
+    """Web pages ingested with deduplication: pages that repeat are stored once."""
+    return disk.open_store(spark, written(spark, "pages-once", sf_dir, lambda path: disk.create(adapters.page_packets(spark, sf_dir), path, CONFIG, dedup_policy="unbounded")), CONFIG)
+
+
+@register("m22c_store_deduplicated", "SELECT page_id AS flow_id, sha1(html) AS hash FROM pages")
+def m22c(spark, sf_dir):
+    s = deduplicated(spark, sf_dir)
+    down = query.fetch(s, query.search(s, query.FlowQuery())).filter("part = 'down'").withColumnRenamed("content", "down")
+    return http.split_response(down).select("flow_id", F.sha1("down_body").alias("hash"))
+
+
 @register("m27_multi_buffer", f"SELECT doc_id AS flow_id, CAST((octet_length(encode(text)) + {W - 1}) // {W} AS BIGINT) AS pieces, sha1(text) AS hash FROM documents WHERE octet_length(encode(text)) > {W}")
 def m27(spark, sf_dir):
     rows = chunks(spark, sf_dir)
@@ -230,8 +250,7 @@ def m21d(spark, sf_dir):
 def m21e(spark, sf_dir):
     """One shared table against a table of a quarter's size for each engine."""
     rows = sequence(spark, sf_dir)
-    own = rows.withColumn("hash_", F.col("hash")).withColumn("engine", F.pmod("seq", F.lit(4)))
-    split = own.groupBy("engine").applyInPandas(dedup._simulate("fifo", 64), "seq long, hash string, length long, hash_ string, engine long, is_dup boolean, src_seq long")
+    split = dedup.in_tables(rows, F.pmod("seq", F.lit(4)), "fifo", 64)
     one = metrics.dedup_rate(dedup.run(rows, "fifo", 256)).withColumn("scope", F.lit("global"))
     return one.unionByName(metrics.dedup_rate(split).withColumn("scope", F.lit("engine"))).select("scope", "bytes", "saved")
 
@@ -271,7 +290,21 @@ def b6(spark, sf_dir):
     return out
 
 
-@register("b7_content_chunks")
+#: weights of the rolling sum, as 64-bit products shifted
+_WEIGHT = "((((b + 1)::HUGEINT * 11400714819323198485) % 18446744073709551616) >> 40)"
+
+
+@register(
+    "b7_content_chunks",
+    f"""WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, ''))) AS n FROM documents),
+c AS (SELECT doc_id, a, substr(h, 2 * a + 1, 1000) AS part FROM (SELECT doc_id, h, unnest(range(0, n, 500)) AS a FROM d WHERE n > 0)),
+y AS (SELECT doc_id, a + i AS i, CAST('0x' || substr(part, 2 * i + 1, 2) AS INT) AS b FROM (SELECT doc_id, a, part, unnest(range(0, len(part) // 2)) AS i FROM c)),
+s AS (SELECT doc_id, i, sum({_WEIGHT}) OVER (PARTITION BY doc_id ORDER BY i ROWS 15 PRECEDING) AS r FROM y),
+e AS (SELECT doc_id, i + 1 AS pos FROM s JOIN d USING (doc_id) WHERE i >= 15 AND r % 256 = 0 AND i + 1 < n UNION ALL SELECT doc_id, 0 FROM d WHERE n > 0),
+p AS (SELECT doc_id, pos, coalesce(lead(pos) OVER (PARTITION BY doc_id ORDER BY pos), n) - pos AS length, h FROM e JOIN d USING (doc_id)),
+g AS (SELECT sha1(substr(h, 2 * pos + 1, 2 * length)) AS hash, length, count(*) AS n FROM p GROUP BY 1, 2)
+SELECT CAST(sum(n * length) AS BIGINT) AS bytes, CAST(sum((n - 1) * length) AS BIGINT) AS saved FROM g""",
+)
 def b7(spark, sf_dir):
     return baselines.content_chunks(bodies(spark, sf_dir).select("content"))
 

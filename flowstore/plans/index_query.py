@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import functions as F
 
 from .. import bloom, index, pktfilter, query
+from .. import store as disk
 from ..query import FlowQuery
 from ..schema import CONFIG
+from ..sources import adapters
 from . import sql
-from .common import META, placed_meta, store, trade
+from .common import META, placed_meta, store, stored, trade, written
 from .registry import register
 
 
@@ -103,7 +107,7 @@ WILD = FlowQuery.parse(src_ip="*", dst_port="*", t_from="1997-08-23", t_to="1997
 def _search(name: str, q: FlowQuery, **how) -> None:
     @register(name, flows_sql(q))
     def run(spark, sf_dir):
-        return query.search(store(spark, sf_dir), q, **how).select(*META)
+        return query.search(stored(spark, sf_dir), q, round_trip=True, **how).select(*META)
 
 
 _search("m13_singleton", SINGLE)
@@ -113,7 +117,8 @@ _search("m13_wildcard", WILD)
 _search("m15_lookup_group", RANGE, lookup_mode="group")
 _search("m15_lookup_semi", RANGE, lookup_mode="semi")
 _search("m15_lookup_intersect", RANGE, lookup_mode="intersect")
-_search("m15c_lazy_metadata", PREFIX, metadata="eager")
+_search("m15c_lazy_metadata", PREFIX, metadata="lazy")
+_search("m15c_eager_metadata", PREFIX, metadata="eager")
 _search("m18_search", FlowQuery.parse(src_ip="10.0.0.0/12", dst_ip="192.168.1.3"))
 _search("m17a_whole_flow", FlowQuery.parse(dst_port=22, src_port="1024-6000", **WEEK))
 for _name, _stages in (("b11_interval_only", ("interval",)), ("b11_bloom_only", ("bloom",)), ("b11_array_only", ("array",))):
@@ -122,7 +127,7 @@ for _name, _stages in (("b11_interval_only", ("interval",)), ("b11_bloom_only",
 
 @register("m13a_mirrored", flows_sql(SINGLE))
 def m13a(spark, sf_dir):
-    s, q = store(spark, sf_dir), SINGLE.mirrored()  # given the wrong way round; the mirror finds the flows
+    s, q = stored(spark, sf_dir), SINGLE.mirrored()  # given the wrong way round; the mirror finds the flows
     return query.search(s, q).unionByName(query.search(s, q.mirrored())).dropDuplicates(["flow_id", "flow_seq"]).select(*META)
 
 
@@ -181,7 +186,7 @@ MANY = [("one", SINGLE), ("prefix", PREFIX), ("range", RANGE), ("none", FlowQuer
 
 @register("m18a_search_many", f"WITH {sql.placed()} " + " UNION ALL ".join(f"SELECT '{n}' AS query_id, {sql.META} FROM fm WHERE {_where(q)}" for n, q in MANY))
 def m18a(spark, sf_dir):
-    return query.search_many(store(spark, sf_dir), MANY).select("query_id", *META)
+    return query.search_many(stored(spark, sf_dir), MANY).select("query_id", *META)
 
 
 # fixed predicates and what they mean in SQL
@@ -209,11 +214,44 @@ FORENSIC = FlowQuery.parse(t_from="1997-08-23", t_to="1997-08-23 23:59:59", src_
 
 @register("w6_forensic_query", f"WITH {sql.placed()} SELECT pk.flow_id, pkt_no, ts, pk.flags FROM pk JOIN fm ON pk.flow_id = fm.flow_id WHERE {_where(FORENSIC, 'fm.start_ts', 'fm.end_ts').replace('src_', 'fm.src_').replace('dst_', 'fm.dst_')} AND (pk.flags & 2) != 0")
 def w6(spark, sf_dir):
-    return query.search_packets(store(spark, sf_dir), FORENSIC).select("flow_id", "pkt_no", "ts", "flags")
+    return query.search_packets(stored(spark, sf_dir), FORENSIC, round_trip=True).select("flow_id", "pkt_no", "ts", "flags")
 
 
 @register("m26_export_rows", f"WITH {sql.placed()} SELECT pk.flow_id, pkt_no, ts, dir, seq, wire_len FROM pk JOIN fm ON pk.flow_id = fm.flow_id WHERE {_where(SINGLE).replace('dst_', 'fm.dst_')}")
 def m26(spark, sf_dir):
     """Packets of whole flows in arrival order, as they go to the pcap sink."""
-    s = store(spark, sf_dir)
-    return s.packets.join(query.search(s, SINGLE).select("flow_id"), "flow_id", "left_semi").select("flow_id", "pkt_no", "ts", "dir", "seq", "wire_len")
+    return query.search_packets(stored(spark, sf_dir), SINGLE, round_trip=True).select("flow_id", "pkt_no", "ts", "dir", "seq", "wire_len")
+
+
+@register("catalog_views", f"WITH {sql.placed()} SELECT shard, count(DISTINCT dump_id) AS dumps, count(*) AS flows, CAST(sum(n_bytes) AS BIGINT) AS bytes FROM fm GROUP BY shard")
+def catalog_views(spark, sf_dir):
+    """The store's frames as views, for SQL users."""
+    stored(spark, sf_dir).register("opened_")
+    return spark.sql("SELECT m.shard, count(DISTINCT c.dump_id) AS dumps, count(*) AS flows, CAST(sum(m.n_bytes) AS BIGINT) AS bytes FROM opened_flow_meta m JOIN opened_dump_catalog c ON m.shard = c.shard AND m.dump_id = c.dump_id GROUP BY m.shard")
+
+
+@register("plan_hints", f"WITH {sql.placed()} SELECT shard, count(*) AS flows FROM fm GROUP BY shard")
+def plan_hints(spark, sf_dir):
+    """The join of flows with their dumps under hints that choose its strategy; the rows are the same."""
+    s = stored(spark, sf_dir)
+    dumps = s.catalog.select("shard", "dump_id")
+    ways = [s.meta.join(dumps.hint(h), ["shard", "dump_id"]).groupBy("shard").agg(F.count("*").alias("flows")) for h in ("broadcast", "merge", "shuffle_hash")]
+    return ways[0].intersect(ways[1]).intersect(ways[2])
+
+
+# a store whose flows are found at ingest
+EVENT_IDLE = 86_400_000_000
+
+
+@register(
+    "m2_store_assembled",
+    f"""WITH ev AS (SELECT user_id, event_type, event_id, ts, lag(ts) OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) AS pts FROM events),
+es AS (SELECT *, sum(CASE WHEN pts IS NULL OR epoch_us(ts) - epoch_us(pts) > {EVENT_IDLE} THEN 1 ELSE 0 END) OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) AS s FROM ev)
+SELECT user_id, min(ts) AS start_ts, max(ts) AS end_ts, count(*) AS n_packets FROM es GROUP BY user_id, event_type, s""",
+)
+def m2_store(spark, sf_dir):
+    """Events as they arrive, ingested with assembly; sessions found by a search without bounds."""
+    config = replace(CONFIG, idle_timeout_us=EVENT_IDLE)
+    path = written(spark, "events", sf_dir, lambda path: disk.create(adapters.event_packets(spark, sf_dir), path, config, assemble=True))
+    found = query.search(disk.open_store(spark, path, config), FlowQuery())
+    return found.select((F.col("src_ip") - (adapters.CLIENT_NET + 65536)).alias("user_id"), "start_ts", "end_ts", "n_packets")

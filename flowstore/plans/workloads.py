@@ -19,9 +19,10 @@ SELECT w AS wbuf_bytes, buffers, bytes, CAST(floor(bytes * 1000000.0 / (buffers
 
 register(
     "w2_fixed_size",
-    """WITH z AS (SELECT unnest([64, 128, 256, 512, 1024, 1500])::INT AS packet_len), y AS (SELECT unnest(['store', 'packet_index', 'single_reader', 'single_reader_fast']) AS system, unnest([200, 205, 250, 250])::BIGINT AS pb, unnest([0, 0, 1600, 1100])::BIGINT AS pp),
-f AS (SELECT *, (40000000000 // (8 * (packet_len + 24)))::BIGINT AS frames FROM z, y)
-SELECT packet_len, system, frames, frames * packet_len AS bytes, (least(frames, 1000000000000 // (pb * packet_len + pp * 1000)) * packet_len * 8) // 1000000 AS modelled_mbps FROM f""",
+    """WITH z AS (SELECT unnest([64, 128, 256, 512, 1024, 1500])::BIGINT AS size), n AS (SELECT count(*) AS frames FROM lineitem),
+y AS (SELECT unnest(['store', 'packet_index', 'single_reader', 'single_reader_fast']) AS system, unnest([200, 205, 250, 250])::BIGINT AS pb, unnest([0, 0, 1600, 1100])::BIGINT AS pp),
+f AS (SELECT *, (frames - 1) * (size + 24) * 8 // 40 AS last_ns, (40000000000 // (8 * (size + 24)))::BIGINT AS offered FROM z, n, y)
+SELECT CAST(size AS INT) AS packet_len, system, frames, least(frames, 1000) AS flows, frames * size AS bytes, last_ns, (least(offered, 1000000000000 // (pb * size + pp * 1000)) * size * 8) // 1000000 AS modelled_mbps FROM f""",
 )(experiments.w2_fixed_size)
 
 
@@ -36,12 +37,12 @@ m AS (SELECT *, a - min(a - w) OVER (PARTITION BY {'name, ' if settings else ''}
 
 register(
     "w3_replay",
-    f"""WITH {_model('[10000, 30000, 60000, 100000]', 'nanos', " CROSS JOIN (SELECT unnest(['capture', 'flows', 'flows_index', 'packet_index']) AS name, unnest([800000, 900000, 1000000, 1500000])::BIGINT AS nanos)")}
+    f"""WITH {_model('[10000, 30000, 60000, 100000]', 'nanos', " CROSS JOIN (SELECT unnest(['capture', 'flows', 'flows_index', 'packet_capture', 'packet_index']) AS name, unnest([800000, 900000, 1000000, 800000, 1500000])::BIGINT AS nanos)")}
 SELECT name AS configuration, speedup, CAST(max(b) AS BIGINT) AS max_backlog_ns, max(b) <= {BUFFER_NS} AS zero_drop FROM m GROUP BY name, speedup""",
 )(experiments.w3_replay)
 
 
-def _pairs_sql() -> str:
+def _pairs_sql(stretch: int = 1) -> str:
     parts = []
     for src, dst, take in experiments.PAIR_LEVELS:
         parts.append(
@@ -53,10 +54,13 @@ f AS (SELECT src_ip, dst_ip, max(flows) AS flows, CAST(sum(size) AS BIGINT) AS b
 p AS (SELECT src_ip, dst_ip, count(*) FILTER (prev IS NULL OR prev != "offset") AS packet_seeks FROM ps GROUP BY 1, 2)
 SELECT '{src}-{dst}' AS level, src_ip, dst_ip, flows, bytes, flow_seeks, packet_seeks FROM f JOIN p USING (src_ip, dst_ip))"""
         )
-    return " UNION ALL ".join(parts)
+    text = " UNION ALL ".join(parts)
+    first = "min(ts) OVER (PARTITION BY flow_id)"
+    return text if stretch == 1 else text.replace("SELECT flow_id, ts, dir", f"SELECT flow_id, {first} + (ts - {first}) * {stretch} AS ts, dir")
 
 
 register("w4_pair_queries", _pairs_sql())(experiments.w4_pair_queries)
+register("w4_interleaved", _pairs_sql(experiments.STRETCH))(lambda spark, sf_dir: experiments.w4_pair_queries(spark, sf_dir, experiments.STRETCH))
 
 _SHIFT = 3000
 _FILLED = f"""{sql.packets()},
@@ -109,7 +113,11 @@ register(
 UNION ALL SELECT 'published', 72000::BIGINT * 4 * 131072, 72000::BIGINT * 32768 * 32, 72000::BIGINT * 32768 * 32, 72000000000000""",
 )(experiments.w10_space)
 
-register("w11_stream_batch_equal")(experiments.w11_stream_batch_equal)
+register(
+    "w11_stream_batch_equal",
+    """WITH ev AS (SELECT user_id, event_type, event_id, ts, lag(ts) OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) AS pts FROM events)
+SELECT count(*) FILTER (pts IS NULL OR epoch_us(ts) - epoch_us(pts) > 86400000000) AS both, 0 AS stream_only, 0 AS batch_only FROM ev""",
+)(experiments.w11_stream_batch_equal)
 
 register(
     "w12_alert_flows",

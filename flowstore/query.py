@@ -165,28 +165,78 @@ def search(store: FlowStore, q: FlowQuery, stages: tuple[str, ...] = ("interval"
     return store.meta.join(found, ["shard", "dump_id", "flow_id"], "left_semi").filter(recheck)
 
 
-def search_packets(store: FlowStore, q: FlowQuery) -> DataFrame:
-    """Step 3: packets of the matching flows that fulfil the predicate."""
-    flows = search(store, q).select("flow_id")
-    return store.packets.join(flows, "flow_id", "left_semi").filter(pktfilter.compile(q.packet_filter))
+def timed_search(store: FlowStore, q: FlowQuery, timer) -> list:
+    """A search whose steps end in results of their own, for ``timer`` (``metrics.StageTimer``): catalog and filters,
+    sorted arrays, metadata.  Every answer comes to the driver, so only for queries with few candidates and flows."""
+    spark = store.meta.sparkSession
+    dumps = timer.run("filters", candidate_dumps(store, q))
+    if not dumps:
+        return []
+    found = timer.run("arrays", lookup(store.entries, F.broadcast(spark.createDataFrame(dumps, "shard int, dump_id long")), q))
+    if not found:
+        return []
+    keys = spark.createDataFrame(found, "shard int, dump_id long, flow_id long")
+    return timer.run("flows", in_dumps(store.meta, keys).join(F.broadcast(keys), ["shard", "dump_id", "flow_id"], "left_semi").filter(q.overlaps("start_ts", "end_ts")))
+
+
+def in_dumps(frame: DataFrame, dumps: DataFrame) -> DataFrame:
+    """Rows of a stored frame that lie in ``dumps`` (shard, dump_id).  Up to LITERAL_DUMPS they become literals, so that
+    only their directories and row groups are read; beyond, a semi-join."""
+    rows = dumps.distinct().limit(LITERAL_DUMPS + 1).collect()
+    if len(rows) > LITERAL_DUMPS:
+        return frame.join(dumps.distinct(), ["shard", "dump_id"], "left_semi")
+    if "span" in frame.columns:
+        from .store import SPAN_DUMPS
+
+        frame = frame.filter(F.col("span").isin(sorted({r["dump_id"] // SPAN_DUMPS for r in rows})))
+    return frame.filter(F.col("shard").isin(sorted({r["shard"] for r in rows})) & F.col("dump_id").isin(sorted({r["dump_id"] for r in rows})))
+
+
+def search_packets(store: FlowStore, q: FlowQuery, round_trip: bool = False) -> DataFrame:
+    """Step 3: packets of the matching flows that fulfil the predicate.  In a store on disk only the dumps of these flows
+    are read."""
+    stored, predicate = "dump_id" in store.packets.columns, pktfilter.compile(q.packet_filter)
+    keys = ["shard", "dump_id", "flow_id"] if stored else ["flow_id"]
+    flows = search(store, q, round_trip=round_trip).select(*keys)
+    packets = in_dumps(store.packets, flows.select("shard", "dump_id")).drop("span") if stored else store.packets
+    return packets.join(flows, keys, "left_semi").filter(predicate)
 
 
 def fetch(store: FlowStore, flows: DataFrame) -> DataFrame:
-    """flow_id, part, content, pieces: the bytes of flows by their maps, wherever an entry points."""
+    """flow_id, part, content, pieces: the bytes of flows by their maps, wherever an entry points.  ``flows`` with shard
+    and dump_id read only the maps and chunks of their dumps."""
     from .layout import flow_pieces
 
-    return flow_pieces(store.maps.join(flows.select("flow_id"), "flow_id", "left_semi"), store.chunks)
+    maps, chunks = store.maps, store.chunks
+    if "span" in maps.columns and {"shard", "dump_id"} <= set(flows.columns):
+        maps = in_dumps(maps, flows.select("shard", "dump_id"))
+    maps = maps.join(flows.select("flow_id"), "flow_id", "left_semi").select("flow_id", "entries")
+    if "span" in chunks.columns:
+        chunks = in_dumps(chunks, maps.select(F.explode("entries").alias("e")).select("e.shard", "e.dump_id"))
+    return flow_pieces(maps, chunks)
 
 
 def search_many(store: FlowStore, queries: list[tuple[str, FlowQuery]]) -> DataFrame:
-    """Several queries in one job: (query_id, flow metadata).  The table of queries, one row each, is broadcast and
-    meets the catalog, then the candidates' metadata, in nested-loop joins of bounded width."""
-    spark = store.meta.sparkSession
-    bound = lambda r: r if r else (-(1 << 62), 1 << 62)
-    rows = [(name, q.t_from or dt.datetime(1, 1, 2), q.t_to or dt.datetime(9999, 12, 30), *(x for f in TUPLE_FIELDS for x in bound(getattr(q, f)))) for name, q in queries]
-    schema = "query_id string, t_from timestamp_ntz, t_to timestamp_ntz, " + ", ".join(f"{f}_lo long, {f}_hi long" for f in TUPLE_FIELDS)
-    table = F.broadcast(spark.createDataFrame(rows, schema))
-    dumps = store.catalog.join(table, (F.col("first_ts") <= F.col("t_to")) & (F.col("last_ts") >= F.col("t_from")))
-    inside = reduce(Column.__and__, [F.col(f).between(F.col(f"{f}_lo"), F.col(f"{f}_hi")) for f in TUPLE_FIELDS])
-    rows = store.meta.join(dumps.drop("n_flows", "n_bytes", "first_ts", "last_ts"), ["shard", "dump_id"])
-    return rows.filter(inside & (F.col("start_ts") <= F.col("t_to")) & (F.col("end_ts") >= F.col("t_from"))).select("query_id", *store.meta.columns)
+    """Several queries in one job: (query_id, flow metadata).
+
+    The queries and their constrained fields are small tables that are broadcast: to the catalog by time, to the filters
+    by field and bucket of the positions of single values, to the sorted arrays by field and value.  Only pointers that
+    have all fields of a query reach the metadata.
+    """
+    spark, config = store.meta.sparkSession, store.config
+    times = [(name, q.t_from or dt.datetime(1, 1, 2), q.t_to or dt.datetime(9999, 12, 30), (1 << len(q.fields())) - 1, sum(a == b for a, b in q.fields().values())) for name, q in queries]
+    table = F.broadcast(spark.createDataFrame(times, "query_id string, t_from timestamp_ntz, t_to timestamp_ntz, mask int, singles int"))
+    rows = [(name, f, a, b, 1 << k) for name, q in queries for k, (f, (a, b)) in enumerate(q.fields().items())]
+    fields = F.broadcast(spark.createDataFrame(rows, "query_id string, field string, low long, high long, bit int"))
+    dumps = store.catalog.join(table, (F.col("first_ts") <= F.col("t_to")) & (F.col("last_ts") >= F.col("t_from"))).select("query_id", "shard", "dump_id", "mask", "singles", "t_from", "t_to")
+    pos = F.array_distinct(blooms.positions(F.col("low"), config.bloom_bits, config.bloom_k))
+    probes = fields.filter("low = high").withColumn("need", F.size(pos)).withColumn("pos", F.explode(pos)).withColumn("bucket", F.bitmap_bucket_number(F.col("pos") + 1).cast("int"))
+    hits = store.bloom.join(F.broadcast(probes.select("query_id", "field", "need", "pos", "bucket")), ["field", "bucket"]).filter(blooms.bit_set(F.col("bits"), F.col("pos")))
+    passed = hits.groupBy("query_id", "field", "shard", "dump_id").agg(F.count("*").alias("hit"), F.max("need").alias("need")).filter("hit = need").groupBy("query_id", "shard", "dump_id").agg(F.count("*").alias("passed"))
+    left = dumps.join(passed, ["query_id", "shard", "dump_id"], "left").filter(F.coalesce("passed", F.lit(0)) == F.col("singles"))
+    left = left.select("query_id", "shard", "dump_id", "mask", "t_from", "t_to")
+    inside = store.entries.join(fields, (store.entries["field"] == fields["field"]) & F.col("value").between(F.col("low"), F.col("high"))).select("query_id", "shard", "dump_id", "ptr", "bit")
+    found = inside.join(left, ["query_id", "shard", "dump_id"]).groupBy("query_id", "shard", "dump_id", F.col("ptr").alias("flow_id"), "mask", "t_from", "t_to").agg(F.bit_or("bit").alias("seen"))
+    found = found.filter("seen = mask").drop("seen", "mask")
+    answer = store.meta.join(found, ["shard", "dump_id", "flow_id"]).unionByName(store.meta.join(left.filter("mask = 0").drop("mask"), ["shard", "dump_id"]))
+    return answer.filter((F.col("start_ts") <= F.col("t_to")) & (F.col("end_ts") >= F.col("t_from"))).select("query_id", *store.meta.columns)

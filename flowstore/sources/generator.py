@@ -4,10 +4,11 @@ from __future__ import annotations
 
 import datetime as dt
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..balance import connection_key
+from ..flows import micros
 from ..hashing import bounded
 from ..schema import ACK
 from .adapters import plus_micros
@@ -20,7 +21,16 @@ FRAME_OVERHEAD = 24
 
 def synthetic(spark: SparkSession, packet_len: int, rate_gbps: int, n: int, flows: int = 1000) -> DataFrame:
     """``n`` packets of one size, paced so that size and overhead offer ``rate_gbps`` whatever the size."""
-    rows = spark.range(n)
+    return paced(spark.range(n), packet_len, rate_gbps, flows)
+
+
+def synthetic_stream(spark: SparkSession, packet_len: int, rate_gbps: int, per_batch: int, flows: int = 1000) -> DataFrame:
+    """The same packets without end, ``per_batch`` of them a micro-batch."""
+    ticks = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", per_batch).load()
+    return paced(ticks.select(F.col("value").alias("id")), packet_len, rate_gbps, flows)
+
+
+def paced(rows: DataFrame, packet_len: int, rate_gbps: int, flows: int) -> DataFrame:
     nanos = F.floor(F.col("id") * (packet_len + FRAME_OVERHEAD) * 8 / rate_gbps).cast("long")
     flow = F.pmod("id", F.lit(flows))
     return rows.select(
@@ -30,6 +40,14 @@ def synthetic(spark: SparkSession, packet_len: int, rate_gbps: int, n: int, flow
     )
 
 
+def stretch(packets: DataFrame, factor: int) -> DataFrame:
+    """The packets of each flow ``factor`` times as far apart, from its first one on."""
+    if factor == 1:
+        return packets
+    first = F.min("ts").over(Window.partitionBy("trace", "flow_id"))
+    return packets.withColumn("ts", plus_micros(first, (micros(F.col("ts")) - micros(first)) * factor))
+
+
 def replay(packets: DataFrame, speedup: int, n_ports: int) -> DataFrame:
     """packets + at_us (offset in the replay) + port: order inside a flow is kept and a flow stays on one port."""
     start = packets.agg(F.min(F.unix_micros(F.col("ts").cast("timestamp"))).alias("_t0"))

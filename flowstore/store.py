@@ -1,41 +1,109 @@
 """A store on disk: the frames of ``query.FlowStore`` as Parquet, laid out for the three query steps.
 
 meta: a directory a disk, sorted by dump; index: a directory a field, sorted by (disk, dump, value), so that a value range
-reads few row groups; bloom: a directory a field and bucket, so that a probe reads the buckets of its positions only.
+reads few row groups; bloom: a directory a field and bucket, so that a probe reads the buckets of its positions only;
+headers: packet headers of a flow side by side in the order of the log; chunks and maps: contents and where they lie.
+Files hold SPAN_DUMPS dumps of a disk each, so that their number grows with the data and an answer reads the spans of its
+dumps only (directories ``shard`` and ``span``).
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+import json
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from . import balance, bloom, flows, index, layout
+from . import balance, bloom, dedup, flows, index, layout
 from .query import FlowStore
 from .schema import StoreConfig
+from .scratch import discard, materialise
 
 #: small pages and row groups, so that sorted arrays can be searched by their statistics
 INDEX_OPTIONS = {"parquet.page.size": str(64 << 10), "parquet.block.size": str(8 << 20)}
+#: dumps of a disk in one file
+SPAN_DUMPS = 64
+FRAMES = ("meta", "catalog", "bloom", "index", "headers", "chunks", "maps")
+
+
+def span_of(dump_id: str = "dump_id") -> Column:
+    return F.floor(F.col(dump_id) / SPAN_DUMPS).cast("long")
+
+
+def _write(frame: DataFrame, path: str, name: str, order: tuple[str, ...], by: tuple[str, ...] = ("shard", "span"), **options: str) -> None:
+    """A file for each value of ``by``, sorted inside."""
+    frame = frame.withColumn("span", span_of())
+    frame.repartition(*dict.fromkeys((*by, "shard", "span"))).sortWithinPartitions(*by, *order).write.options(**options).partitionBy(*by).parquet(f"{path}/{name}")
+    _keep_schema(frame, path, name)
+
+
+def _keep_schema(frame: DataFrame, path: str, name: str) -> None:
+    """Beside a frame, since a trace without contents leaves no file to read a schema from."""
+    frame.sparkSession.createDataFrame([(frame.schema.json(),)], "schema string").coalesce(1).write.parquet(f"{path}/schemas/{name}")
+
+
+def _read(spark: SparkSession, path: str, name: str) -> DataFrame:
+    kept = spark.read.schema("schema string").parquet(f"{path}/schemas/{name}").first()[0]
+    return spark.read.schema(T.StructType.fromJson(json.loads(kept))).parquet(f"{path}/{name}")
+
+
+def assembled(packets: DataFrame, config: StoreConfig) -> DataFrame:
+    """Packets whose flows are found here: by connection, idle time, FIN and RST.  ``flow_id`` becomes a hash of the
+    connection and the number of the flow in it, whatever the source called it."""
+    rows = flows.assign_flows(balance.symmetric_shard(packets, config.n_disks), config.idle_timeout_us).drop("closed_by")
+    return rows.withColumn("flow_id", F.xxhash64(*flows.CONNECTION, "flow_seq"))
+
+
+def contents(packets: DataFrame, home: DataFrame, config: StoreConfig, policy: str | None) -> tuple[DataFrame, DataFrame]:
+    """(chunks, maps) of the reassembled directions: chunks of a write buffer at most, in the order of the log.  With
+    ``policy`` (``unbounded``) only first copies are kept and maps point to them."""
+    sides = flows.reassemble(packets).withColumn("part", F.when(F.col("dir") == "U", "up").otherwise("down")).drop("dir", "complete")
+    rows = layout.cut_chunks(sides.join(home.select("flow_id", "shard", "end_ts"), "flow_id"), config.wbuf_bytes)
+    rows = layout.place(rows, config, ("end_ts", "flow_id", "part", "chunk_no"), "length").drop("trace", "end_ts", "wbuf_id")
+    if policy is None:
+        return rows, layout.flow_map(rows)
+    # the order of arrival at the table: by disk and place in its log
+    rows = materialise(rows.withColumn("hash", F.sha1("payload")).withColumn("seq", F.col("offset") * config.n_disks + F.col("shard")), "chunks")
+    decided = dedup.run(rows.select("seq", "hash", "length"), policy)
+    kept = rows.join(decided.filter(~F.col("is_dup")).select("seq"), "seq", "left_semi").drop("seq", "hash")
+    return kept, layout.flow_map(dedup.rewrite_map(rows, decided))
+
 
+def create(packets: DataFrame, path: str, config: StoreConfig = StoreConfig(), assemble: bool = False, dedup_policy: str | None = None) -> FlowStore:
+    """Ingest a trace: flows, their metadata and placement first, then from the written metadata catalog, filters and
+    sorted arrays, packet headers and contents contiguous by flow.
 
-def create(packets: DataFrame, path: str, config: StoreConfig = StoreConfig()) -> FlowStore:
-    """Ingest a trace: metadata and placement first, then catalog, filters and sorted arrays from the written metadata."""
-    path = path.rstrip("/")
-    meta = flows.flow_metadata(packets).withColumn("dir", F.lit("U"))
+    ``assemble`` finds the flows instead of trusting ``flow_id``; ``dedup_policy`` stores repeated contents once.
+    """
+    path, spark = path.rstrip("/"), packets.sparkSession
+    rows = materialise(assembled(packets, config), "assembled") if assemble else packets
+    meta = flows.flow_metadata(rows).withColumn("dir", F.lit("U"))
     meta = layout.place(balance.symmetric_shard(meta, config.n_disks).drop("dir"), config)
-    meta.repartition("shard").sortWithinPartitions("shard", "dump_id", "offset").write.partitionBy("shard").parquet(f"{path}/meta")
-    spark = packets.sparkSession
-    written = spark.read.parquet(f"{path}/meta")
-    index.dump_intervals(written).coalesce(1).write.parquet(f"{path}/catalog")
-    build_filters(written, config).write.partitionBy("field", "bucket").parquet(f"{path}/bloom")
-    entries = index.unsorted_entries(written)
-    entries.repartition("field", "shard").sortWithinPartitions("field", "shard", "dump_id", "value", "ptr").write.options(**INDEX_OPTIONS).partitionBy("field").parquet(f"{path}/index")
-    return open_store(spark, path, config, packets)
+    _write(meta, path, "meta", ("dump_id", "offset"))
+    written = _read(spark, path, "meta")
+    catalog, filters = index.dump_intervals(written), build_filters(written, config)
+    catalog.repartition("shard").sortWithinPartitions("shard", "dump_id").write.parquet(f"{path}/catalog")
+    filters.write.partitionBy("field", "bucket").parquet(f"{path}/bloom")
+    _keep_schema(catalog, path, "catalog")
+    _keep_schema(filters, path, "bloom")
+    _write(index.unsorted_entries(written), path, "index", ("shard", "dump_id", "value", "ptr"), ("field",), **INDEX_OPTIONS)
+    home = written.select("trace", "flow_id", "flow_seq", "shard", "dump_id", "offset", "end_ts")
+    keys = ["trace", "flow_id", *(["flow_seq"] if "flow_seq" in rows.columns else [])]
+    headers = rows.drop("payload", "shard").join(home.select(*keys, "shard", "dump_id", F.col("offset").alias("flow_offset")), keys)
+    _write(headers, path, "headers", ("dump_id", "flow_offset", "ts", "pkt_no"), **INDEX_OPTIONS)
+    pieces, maps = contents(rows, home, config, dedup_policy)
+    _write(pieces, path, "chunks", ("dump_id", "offset"))
+    _write(maps.join(home.select("flow_id", "shard", "dump_id"), "flow_id"), path, "maps", ("dump_id", "flow_id"))
+    if assemble:
+        discard(rows)
+    return open_store(spark, path, config)
 
 
 def build_filters(meta: DataFrame, config: StoreConfig) -> DataFrame:
     return bloom.build(meta, config.bloom_bits, config.bloom_k).repartition("field", "bucket").sortWithinPartitions("field", "bucket", "shard", "dump_id")
 
 
-def open_store(spark: SparkSession, path: str, config: StoreConfig = StoreConfig(), packets: DataFrame | None = None) -> FlowStore:
-    read = lambda name: spark.read.parquet(f"{path.rstrip('/')}/{name}")
-    return FlowStore(config, read("meta"), read("catalog"), read("bloom"), read("index"), packets)
+def open_store(spark: SparkSession, path: str, config: StoreConfig = StoreConfig()) -> FlowStore:
+    meta, catalog, filters, entries, headers, pieces, maps = (_read(spark, path.rstrip("/"), name) for name in FRAMES)
+    return FlowStore(config, meta.drop("span"), catalog, filters, entries.drop("span"), headers, pieces, maps)
