@@ -31,21 +31,11 @@ def span_of(dump_id: str = "dump_id") -> Column:
     return F.floor(F.col(dump_id) / SPAN_DUMPS).cast("long")
 
 
-def _write(frame: DataFrame, path: str, name: str, order: tuple[str, ...], by: tuple[str, ...] = ("shard", "span"), **options: str) -> None:
-    """A file for each value of ``by``, sorted inside."""
+def _write(frame: DataFrame, path: str, order: tuple[str, ...], by: tuple[str, ...] = ("shard", "span"), **options: str) -> DataFrame:
+    """A file for each value of ``by``, sorted inside; the frame as it is on disk."""
     frame = frame.withColumn("span", span_of())
-    frame.repartition(*dict.fromkeys((*by, "shard", "span"))).sortWithinPartitions(*by, *order).write.options(**options).partitionBy(*by).parquet(f"{path}/{name}")
-    _keep_schema(frame, path, name)
-
-
-def _keep_schema(frame: DataFrame, path: str, name: str) -> None:
-    """Beside a frame, since a trace without contents leaves no file to read a schema from."""
-    frame.sparkSession.createDataFrame([(frame.schema.json(),)], "schema string").coalesce(1).write.parquet(f"{path}/schemas/{name}")
-
-
-def _read(spark: SparkSession, path: str, name: str) -> DataFrame:
-    kept = spark.read.schema("schema string").parquet(f"{path}/schemas/{name}").first()[0]
-    return spark.read.schema(T.StructType.fromJson(json.loads(kept))).parquet(f"{path}/{name}")
+    frame.repartition(*dict.fromkeys((*by, "shard", "span"))).sortWithinPartitions(*by, *order).write.options(**options).partitionBy(*by).parquet(path)
+    return frame.sparkSession.read.schema(frame.schema).parquet(path)
 
 
 def assembled(packets: DataFrame, config: StoreConfig) -> DataFrame:
@@ -80,21 +70,21 @@ def create(packets: DataFrame, path: str, config: StoreConfig = StoreConfig(), a
     rows = materialise(assembled(packets, config), "assembled") if assemble else packets
     meta = flows.flow_metadata(rows).withColumn("dir", F.lit("U"))
     meta = layout.place(balance.symmetric_shard(meta, config.n_disks).drop("dir"), config)
-    _write(meta, path, "meta", ("dump_id", "offset"))
-    written = _read(spark, path, "meta")
+    written = _write(meta, f"{path}/meta", ("dump_id", "offset"))
     catalog, filters = index.dump_intervals(written), build_filters(written, config)
     catalog.repartition("shard").sortWithinPartitions("shard", "dump_id").write.parquet(f"{path}/catalog")
     filters.write.partitionBy("field", "bucket").parquet(f"{path}/bloom")
-    _keep_schema(catalog, path, "catalog")
-    _keep_schema(filters, path, "bloom")
-    _write(index.unsorted_entries(written), path, "index", ("shard", "dump_id", "value", "ptr"), ("field",), **INDEX_OPTIONS)
+    entries = _write(index.unsorted_entries(written), f"{path}/index", ("shard", "dump_id", "value", "ptr"), ("field",), **INDEX_OPTIONS)
     home = written.select("trace", "flow_id", "flow_seq", "shard", "dump_id", "offset", "end_ts")
     keys = ["trace", "flow_id", *(["flow_seq"] if "flow_seq" in rows.columns else [])]
     headers = rows.drop("payload", "shard").join(home.select(*keys, "shard", "dump_id", F.col("offset").alias("flow_offset")), keys)
-    _write(headers, path, "headers", ("dump_id", "flow_offset", "ts", "pkt_no"), **INDEX_OPTIONS)
+    headers = _write(headers, f"{path}/headers", ("dump_id", "flow_offset", "ts", "pkt_no"), **INDEX_OPTIONS)
     pieces, maps = contents(rows, home, config, dedup_policy)
-    _write(pieces, path, "chunks", ("dump_id", "offset"))
-    _write(maps.join(home.select("flow_id", "shard", "dump_id"), "flow_id"), path, "maps", ("dump_id", "flow_id"))
+    pieces = _write(pieces, f"{path}/chunks", ("dump_id", "offset"))
+    maps = _write(maps.join(home.select("flow_id", "shard", "dump_id"), "flow_id"), f"{path}/maps", ("dump_id", "flow_id"))
+    # beside the frames, since a trace without contents leaves no file to read a schema from
+    kept = [(name, frame.schema.json()) for name, frame in zip(FRAMES, (written, catalog, filters, entries, headers, pieces, maps))]
+    spark.createDataFrame(kept, "name string, schema string").coalesce(1).write.parquet(f"{path}/schemas")
     if assemble:
         discard(rows)
     return open_store(spark, path, config)
@@ -105,5 +95,7 @@ def build_filters(meta: DataFrame, config: StoreConfig) -> DataFrame:
 
 
 def open_store(spark: SparkSession, path: str, config: StoreConfig = StoreConfig()) -> FlowStore:
-    meta, catalog, filters, entries, headers, pieces, maps = (_read(spark, path.rstrip("/"), name) for name in FRAMES)
+    path = path.rstrip("/")
+    kept = dict(map(tuple, spark.read.schema("name string, schema string").parquet(f"{path}/schemas").collect()))  # seven rows
+    meta, catalog, filters, entries, headers, pieces, maps = (spark.read.schema(T.StructType.fromJson(json.loads(kept[name]))).parquet(f"{path}/{name}") for name in FRAMES)
     return FlowStore(config, meta.drop("span"), catalog, filters, entries.drop("span"), headers, pieces, maps)

@@ -37,7 +37,7 @@ def con(sf_dir):
 
 
 SLOW = ("w3_", "w4_", "w5_", "w8_", "m21c", "c9_")
-NAMES = [n for n in plans.oracle_sql() if not n.startswith(SLOW)][::4]
+NAMES = [n for n in plans.oracle_sql() if not n.startswith(SLOW)][::2]
 
 
 @pytest.mark.parametrize("name", NAMES)
