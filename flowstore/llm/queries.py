@@ -57,7 +57,7 @@ def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     spans = F.array_join(F.transform("found", lambda x: F.concat_ws(":", x["kind"], x["start"].cast("string"), x["end"].cast("string"))), ",")
-    return secrets.scan(documents(spark, sf_dir)).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", spans.alias("spans"), "n_live", "n_copied")
+    return secrets.scan(documents(spark, sf_dir)).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", spans.alias("spans"), "n_live", "n_copied", F.coalesce(F.array_join("classes", ","), F.lit("")).alias("classes"))
 
 
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

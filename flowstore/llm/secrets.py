@@ -102,7 +102,7 @@ def _scan(batches):
 
 
 def scan(docs: DataFrame, repository: Column | None = None, owner: Column | None = None, wide_owners: int = WIDE_OWNERS) -> DataFrame:
-    """doc_id, n_assign, n_access, n_hex, base_sha256, found (kind, start, end, hash, live, class), n_live, n_copied.
+    """doc_id, n_assign, n_access, n_hex, base_sha256, found (kind, start, end, hash, live), classes (one a span), n_live, n_copied.
 
     ``repository`` is doc_id and ``owner`` is source where they are not given.  class: ``copied`` for a value held by
     ``wide_owners`` owners or more, ``live`` for one of a single owner that looks live, else ``unclear``.

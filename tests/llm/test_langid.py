@@ -70,3 +70,24 @@ def test_more_labels_than_can_be_learned_are_refused(make):
     with pytest.raises(ValueError, match="more than 1 labels"):
         langid.fit(rows, max_labels=1)
     assert langid.fit(rows, max_labels=2)["names"] == ["de", "en"]
+
+
+def test_predictions_equal_brute_force(make):
+    """Scores from the fitted weights, gram by gram, against the predictor."""
+    from flowstore.llm import langid
+
+    rng = np.random.default_rng(12)
+    stems = {"en": ["the", "house", "with", "stone"], "de": ["das", "haus", "mit", "stein"]}
+    rows = [(i, " ".join(rng.choice(stems["en" if i % 2 else "de"], 12)), "s") for i in range(120)]
+    docs = make(rows)
+    model = langid.fit(docs.filter(langid.bucket(docs["doc_id"], 4) != 2))
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in langid.identify(docs).collect()}
+    import pyarrow as pa
+
+    for i, text, _ in rows[:30]:
+        _, _, spans, _, features = next(langid.feature_groups(pa.array([text])))
+        f = langid.row_features(spans, features, 0)
+        total = np.array([sum(float(model["weights"][c][x]) for x in f) for c in range(len(model["names"]))]) / len(f)
+        p = np.exp(total / model["temperature"])
+        p /= p.sum()
+        assert got[i][0] == model["names"][int(p.argmax())] and abs(got[i][1] - p.max()) < 1e-4
