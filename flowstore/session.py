@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import sys
 import tempfile
 import zipfile
 from pathlib import Path
@@ -45,7 +46,27 @@ def pieces(batches, size: int = PIECE_BYTES):
                 yield part
 
 
+def give_back() -> None:
+    """Return freed memory to the system: a worker stays after its task, with all that its allocators hold."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    if sys.platform == "linux":
+        libc = ctypes.CDLL(None)
+        if hasattr(libc, "malloc_trim"):
+            libc.malloc_trim(0)
+
+
 def map_arrow(df: DataFrame, function, schema: str) -> DataFrame:
     """``mapInArrow`` in pieces, with the package at hand on the executors."""
     ship_package(df.sparkSession)
-    return df.mapInArrow(lambda batches: function(pieces(batches)), schema)
+
+    def run(batches):
+        yield from function(pieces(batches))
+        give_back()
+
+    return df.mapInArrow(run, schema)
