@@ -32,6 +32,8 @@ FEATURES = 1 << BITS
 SCALE = 20.0
 PREDICTED = ("lang_pred", "score")
 CHUNK = 1024
+#: weights are summed as whole multiples of 1 / FIXED, so that a score doesn't depend on the rows that share a batch
+FIXED = float(1 << 24)
 MULTIPLIER = np.array([0x9E3779B1, 0x85EBCA6B, 0xC2B2AE35, 0x27D4EB2F], dtype=np.uint32)
 SALT = np.array([0x165667B1, 0x2545F491, 0x3C6EF372, 0x1B873593], dtype=np.uint32)
 
@@ -215,7 +217,8 @@ def fit(training: DataFrame, max_docs: int = 3000, epochs: int = 3, max_labels:
     sample = training.filter(F.shiftrightunsigned(h, 12) / F.lit(float(1 << 52)) < share)
     sample = sample.select("text", "lang", F.pmod(h, F.lit(5)).cast("int").alias("fold"))
     rows = materialise(map_arrow(sample, _sparse_rows, "label string, fold int, index binary, count binary"), "langid-sample")
-    rows = rows.repartition(1).sortWithinPartitions("label", "index", "count")
+    # the fold is part of the order: equal texts of different folds would otherwise be learned in any order
+    rows = rows.repartition(1).sortWithinPartitions("label", "index", "count", "fold")
     model = map_arrow(rows, _trainer(names, idf, epochs), "temperature double, weights binary").first()
     return {"names": names, "temperature": model["temperature"], "weights": np.frombuffer(model["weights"], np.float32).reshape(len(names), FEATURES)}
 
@@ -225,6 +228,7 @@ def _predictor(model: dict | None, text: int, keep: list[int]):
     names = model["names"] if model else []
 
     def predict(batches):
+        weights = np.rint(model["weights"].astype(np.float64) * FIXED).astype(np.int64) if model else None
         for batch in batches:
             lang, score = ["und"] * batch.num_rows, np.zeros(batch.num_rows)
             if model:
@@ -237,10 +241,10 @@ def _predictor(model: dict | None, text: int, keep: list[int]):
                         ends = np.maximum(rows[:-1], rows[1:] - k + 1)
                         grams += ends - rows[:-1]
                         for c in range(len(names)):
-                            run = np.concatenate(([0.0], np.cumsum(model["weights"][c][f], dtype=np.float64)))
+                            run = np.concatenate(([0], np.cumsum(weights[c][f])))
                             run = np.concatenate((run, np.full(max(0, int(rows[-1]) + 1 - len(run)), run[-1])))
                             total[:, c] += run[ends] - run[rows[:-1]]
-                    p = softmax(total / np.maximum(grams, 1)[:, None] / model["temperature"])
+                    p = softmax(total / FIXED / np.maximum(grams, 1)[:, None] / model["temperature"])
                     best = p.argmax(axis=1)
                     for r in np.flatnonzero(lettered):
                         lang[i + r] = names[best[r]]

@@ -91,3 +91,15 @@ def test_predictions_equal_brute_force(make):
         p = np.exp(total / model["temperature"])
         p /= p.sum()
         assert got[i][0] == model["names"][int(p.argmax())] and abs(got[i][1] - p.max()) < 1e-4
+
+
+def test_order_of_rows_changes_nothing(spark):
+    """Repeated texts in both folds of the sample, dealt in other orders and partitions: same model, same scores."""
+    rows = [(i, t, lang) for i, (_, t, lang) in enumerate(corpus(60) * 4)]
+    runs = []
+    for seed, parts in ((1, 1), (2, 5), (3, 3)):
+        random.Random(seed).shuffle(rows)
+        docs = table(spark, rows).repartition(parts)
+        model = langid.fit(docs)
+        runs.append((model["temperature"], model["weights"].tobytes(), sorted(map(tuple, langid.identify(docs).collect()))))
+    assert runs[0] == runs[1] == runs[2]
