@@ -120,8 +120,15 @@ def folding() -> dict[int, str | None]:
 
 
 @cache
-def odd_characters() -> re.Pattern:
-    return re.compile("[" + "".join(re.escape(chr(c)) for c in folding()) + "]")
+def odd_characters() -> np.ndarray:
+    """For each code point, whether ``fold`` changes it."""
+    odd = np.zeros(0x110000, dtype=bool)
+    odd[list(folding())] = True
+    return odd
+
+
+def odd_places(text: str) -> np.ndarray:
+    return np.flatnonzero(odd_characters()[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)])
 
 
 def emails(text: str) -> list[tuple[int, int]]:
@@ -191,7 +198,7 @@ class Traced:
 
 def fold(traced: Traced) -> None:
     table = folding()
-    traced.rewrite([(m.start(), m.end(), table[ord(m[0])] or "") for m in odd_characters().finditer(traced.text)])
+    traced.rewrite([(k, k + 1, table[ord(traced.text[k])] or "") for k in odd_places(traced.text).tolist()])
 
 
 def disguises(traced: Traced) -> None:
@@ -267,7 +274,7 @@ def screened(column: pa.Array):
     for r in np.flatnonzero(np.logical_or.reduce([*may.values(), words, ~ascii_only])):
         text = column[int(r)].as_py()
         plain = plain_spans(text, [k for k in KINDS if may[k][r]])
-        if words[r] or not ascii_only[r] and odd_characters().search(text):
+        if words[r] or not ascii_only[r] and len(odd_places(text)):
             added = added_spans(text, plain)
         else:
             added = {kind: [] for kind in KINDS}
