@@ -9,11 +9,13 @@ import pytest
 from flowstore import plans
 from test_registry import TABLES, rows_of
 
-NAMES = ["c15_footprint"]
+NAMES = ["c15_footprint", "c16_retention"]
 ODD = {
     # none, empty, copies, a character across a cut at 4096, exactly a piece and two
     "documents": """SELECT * FROM t UNION ALL SELECT 900000 + i, x, 'en', 'web1', 0 FROM (SELECT unnest(range(0, 7)) AS i,
   unnest([NULL, '', 'a', 'a', repeat('a', 4095) || 'é' || repeat('b', 40000), repeat('c', 4096), repeat('c', 8192)]) AS x)""",
+    # lengths that are missing, rows that repeat
+    "lineitem": "SELECT * REPLACE (CASE WHEN l_linenumber = 2 THEN NULL ELSE l_quantity END AS l_quantity) FROM t UNION ALL SELECT * FROM t WHERE l_orderkey % 10 = 0",
 }
 
 
@@ -57,3 +59,13 @@ def test_entries_of_a_table(spark, folders):
     more = {size: found["odd"][size]["entries"] - r["entries"] for size, r in found["given"].items()}
     assert more == {0: 4, 4096: 1 + 1 + 1 + 1 + 1 + 1, 32768: 1 + 2 + 1 + 1}
     assert all(r["field_bytes"] == 44 * r["entries"] and r["reported_bytes"] == 64 * r["entries"] for r in found["odd"].values())
+
+
+def test_retention_of_disks(spark, sf_dir, tmp_path):
+    """Saving a part of the bytes keeps the rest longer in proportion; a disk whose packets share one instant has no rate."""
+    given = {(r["shard"], r["saving_pct"]): r["milli_hours"] for r in plans.queries()["c16_retention"](spark, sf_dir).collect()}
+    assert sorted(given) == [(d, s) for d in range(4) for s in (0, 14, 34, 59)]
+    for (disk, saving), kept in given.items():
+        assert kept == pytest.approx(given[disk, 0] / (1 - saving / 100), rel=1e-9)
+    one = folder(sf_dir, tmp_path, {"lineitem": "SELECT * FROM t LIMIT 1"})
+    assert [r["milli_hours"] for r in plans.queries()["c16_retention"](spark, one).collect()] == [None] * 4
