@@ -13,7 +13,7 @@ from flowstore.schema import TUPLE_FIELDS
 from flowstore.sources import adapters
 from test_registry import TABLES, rows_of
 
-NAMES = ["c15_footprint", "c16_retention", "c20_seal_period", "m10b_fpr_table", "m25_synthetic"]
+NAMES = ["c15_footprint", "c16_retention", "c20_seal_period", "m10b_fpr_table", "m25_synthetic", "op_recursive"]
 ODD = {
     # none, empty, copies, a character across a cut at 4096, exactly a piece and two
     "documents": """SELECT * FROM t UNION ALL SELECT 900000 + i, x, 'en', 'web1', 0 FROM (SELECT unnest(range(0, 7)) AS i,
@@ -103,3 +103,10 @@ def test_a_packet_for_every_event(spark, folders):
         keys = [r[0] for r in spark.read.parquet(f"{folders[kind]}/events.parquet").select("event_id").collect()]
         assert [r["event_id"] for r in rows] == sorted(keys, key=lambda k: (k is None, k or 0))
         assert [(r["pkt_no"], r["at_ns"], r["flow_id"]) for r in rows] == [(i, i * 536 * 8 // 40, i % 1000) for i in range(len(keys))]
+
+
+def test_dumps_double_until_they_hold_a_disk(spark, sf_dir):
+    disks = common.sharded(spark, sf_dir).groupBy("shard").agg({"wire_len": "sum"}).collect()
+    want = {(d, 1 << i, 262144 << i, n) for d, n in disks for i in range(max(0, math.ceil(math.log2(n / 262144))) + 1)}
+    rows = plans.queries()["op_recursive"](spark, sf_dir).collect()
+    assert {(r["shard"], r["dumps"], r["bytes"], r["stored"]) for r in rows} == want and len(rows) == len(want) > len(disks)
